@@ -2,15 +2,17 @@
 
 from __future__ import annotations
 
-from . import exact_dedup, mixing
+from . import decontaminate, exact_dedup, mixing
 
 QUERIES = {
     "op2_exact_dedup": exact_dedup.op2,
     "op7_fair_mixing": mixing.op7,
+    "op10_decontamination": decontaminate.op10,
 }
 SQL = {
     "op2_exact_dedup": exact_dedup.OP2_SQL,
     "op7_fair_mixing": mixing.OP7_SQL,
+    "op10_decontamination": decontaminate.OP10_SQL,
 }
 
 
