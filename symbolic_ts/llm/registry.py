@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
-from . import decontaminate, exact_dedup, mixing
+from . import decontaminate, exact_dedup, mixing, pii, secrets_scan
 
 QUERIES = {
     "op2_exact_dedup": exact_dedup.op2,
+    "op3_personal_data": pii.op3,
+    "op6_secret_scan": secrets_scan.op6,
     "op7_fair_mixing": mixing.op7,
     "op10_decontamination": decontaminate.op10,
 }
