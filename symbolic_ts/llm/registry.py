@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from . import decontaminate, exact_dedup, mixing, pii, secrets_scan
+from . import decontaminate, exact_dedup, mixing, pii, secrets_scan, toxicity
 
 QUERIES = {
+    "op1_toxicity": toxicity.op1,
     "op2_exact_dedup": exact_dedup.op2,
     "op3_personal_data": pii.op3,
     "op6_secret_scan": secrets_scan.op6,
