@@ -2,17 +2,19 @@
 
 from __future__ import annotations
 
-from . import decontaminate, exact_dedup, mixing, pii, secrets_scan, toxicity
+from . import decontaminate, exact_dedup, mixing, ngram_join, pii, secrets_scan, toxicity
 
 QUERIES = {
     "op1_toxicity": toxicity.op1,
     "op2_exact_dedup": exact_dedup.op2,
     "op3_personal_data": pii.op3,
+    "op5_ngram_join": ngram_join.op5,
     "op6_secret_scan": secrets_scan.op6,
     "op7_fair_mixing": mixing.op7,
     "op10_decontamination": decontaminate.op10,
 }
 SQL = {
+    "op5_ngram_join": ngram_join.OP5_SQL,
     "op2_exact_dedup": exact_dedup.OP2_SQL,
     "op7_fair_mixing": mixing.OP7_SQL,
     "op10_decontamination": decontaminate.OP10_SQL,
