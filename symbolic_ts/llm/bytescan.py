@@ -51,6 +51,10 @@ class Rolling:
         self.sums = np.zeros(len(data) + 1, dtype=U)
         np.cumsum(TABLE[data] * self.powers.up[: len(data)], out=self.sums[1:])
 
+    def each(self, n: int) -> np.ndarray:
+        """Hashes of all stretches of n bytes."""
+        return mix((self.sums[n:] - self.sums[:-n]) * self.powers.down[: len(self.sums) - n] + U(n))
+
     def of(self, s: np.ndarray, e: np.ndarray) -> np.ndarray:
         return mix((self.sums[e] - self.sums[s]) * self.powers.down[s] + (e - s).astype(U))
 

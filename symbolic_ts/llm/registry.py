@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import decontaminate, exact_dedup, mixing, ngram_join, pii, secrets_scan, toxicity
+from . import decontaminate, exact_dedup, mixing, ngram_join, pii, secrets_scan, suffix_dedup, toxicity
 
 QUERIES = {
     "op1_toxicity": toxicity.op1,
@@ -11,6 +11,7 @@ QUERIES = {
     "op5_ngram_join": ngram_join.op5,
     "op6_secret_scan": secrets_scan.op6,
     "op7_fair_mixing": mixing.op7,
+    "op9_repeated_passages": suffix_dedup.op9,
     "op10_decontamination": decontaminate.op10,
 }
 SQL = {
