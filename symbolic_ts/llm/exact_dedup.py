@@ -17,6 +17,14 @@ from .work import HOT_KEYS, documents, join_grouped, settle
 
 #: Bits of filter for each entry of a run.
 FILTER_BITS = 16
+#: The most words of the filter that is sent to all executors.
+SENT_WORDS = 1 << 18
+
+
+def _places(words: int) -> dict:
+    """Columns word and bits: where a filter of so many words of 64 bits holds an entry."""
+    bit = lambda k: f"shiftleft(1L, cast(pmod(shiftright(fp, {k}), 64) as int))"
+    return {"word": F.pmod(F.xxhash64("digest"), F.lit(words)), "bits": F.expr(f"{bit(0)} | {bit(17)}")}
 
 
 class DigestIndex:
@@ -39,9 +47,7 @@ class DigestIndex:
         self.runs = settle(
             self.entries.groupBy(table, "digest", "fp").agg(self.pick("id").alias("keep"), F.count("*").alias("n")).sortWithinPartitions("run", "digest")
         )
-        words = max(self.total * FILTER_BITS // 64, 64)
-        bit = lambda k: f"shiftleft(1L, cast(pmod(shiftright(fp, {k}), 64) as int))"
-        self.keyed = self.runs.withColumns({"word": F.pmod(F.xxhash64("digest"), F.lit(words)), "bits": F.expr(f"{bit(0)} | {bit(17)}")})
+        self.keyed = self.runs.withColumns(_places(max(self.total * FILTER_BITS // 64, 64)))
         self.filters = self.keyed.groupBy("run", "word").agg(F.bit_or("bits").alias("held"))
 
     def compact(self) -> DataFrame:
@@ -58,7 +64,10 @@ class DigestIndex:
         keys = hits.select("digest", "fp", "n")
         hot = F.broadcast(keys.where(F.col("n") > bar).drop("n"))
         cold = keys.where(F.col("n") <= bar).drop("n")
-        texts = self.source.drop("id")
+        # A filter of the hits, of bounded size, keeps nearly all other texts out of the shuffle.
+        places = _places(min(max(self.total * FILTER_BITS // 64, 64), SENT_WORDS))
+        held = hits.withColumns(places).groupBy("word").agg(F.bit_or("bits").alias("held"))
+        texts = self.source.drop("id").withColumns(places).join(F.broadcast(held), "word").where(F.col("held").bitwiseAND(F.col("bits")) == F.col("bits")).drop("word", "bits", "held")
         rows = texts.join(hot, ["digest", "fp"]).unionByName(texts.join(hot, ["digest", "fp"], "left_anti").join(cold, ["digest", "fp"]))
         texts_of = rows.groupBy("digest", "fp", "text").agg(F.count("*").alias("n")).groupBy("digest", "fp").agg(F.count("*").alias("texts"), F.sum("n").alias("seen"))
         checked = hits.join(texts_of, ["digest", "fp"]).withColumn(
