@@ -227,7 +227,7 @@ class Model:
         return spark.createDataFrame(self.trace, TRACE)
 
     def to_json(self) -> str:
-        return json.dumps({"classes": self.classes, "betas": self.betas, "settings": asdict(self.settings), "alphabet": self.alphabet, "order": self.order}, sort_keys=True)
+        return json.dumps({"classes": self.classes, "betas": self.betas, "settings": asdict(self.settings), "alphabet": self.alphabet, "order": self.order})
 
     @staticmethod
     def from_json(text: str) -> Model:
