@@ -4,6 +4,7 @@
 2. In an order that all documents share (shingles that are frequent last, else by hash) two linked sets have one of
    their first n - ceil(SHARE n) + 1 shingles in common. A tile holds the classes of one such shingle; in it, only
    classes of the same or the next band of sizes meet.
+   The places of that shingle in either order bound the overlap too.
 3. A class also has a bitmap, the parity of its shingles' hashes modulo the width. Bits in which two bitmaps differ are at most
    as many as shingles in one set only, which bounds the overlap from above; pairs that cannot reach SHARE go.
 4. The rest intersect their sorted arrays.
@@ -26,14 +27,16 @@ from pyspark.sql import functions as F
 
 from .bytescan import Powers, Rolling, blocks, columns, mix
 from .components import components
-from .work import documents, join_grouped, settle
+from .work import documents, join_grouped, likely, settle
 
 U = np.uint64
 WORDS = 5
 #: Link when SHARE_NUM / SHARE_DEN of the union is shared.
 SHARE_NUM, SHARE_DEN = 80, 100
-#: A shingle in one of so many documents of a batch is looked at as frequent; so many frequent ones are sent to executors.
-FREQUENT, SENT = 400, 200_000
+#: A shingle that more documents have is frequent; of frequent ones so many at most are sent to executors.
+FREQUENT, SENT = 24, 300_000
+#: Counted are so many times the shingles that the prefix takes.
+EXTRA = 1.25
 SKETCHES = 4
 SEPARATOR = np.zeros(256, dtype=bool)
 SEPARATOR[[0x20, 0x09, 0x0A, 0x0B, 0x0C, 0x0D]] = True
@@ -93,20 +96,46 @@ def differing(a: bytes, b: bytes) -> int:
     return int(np.bitwise_count(x ^ y).sum())
 
 
+def _ordered_tokens(h: np.ndarray, last: np.ndarray, extra: float = 1.0) -> np.ndarray:
+    """The first shingles of a set in the common order, as many as the prefix needs (times extra)."""
+    n = len(h)
+    take = int((n - (SHARE_NUM * n + SHARE_DEN - 1) // SHARE_DEN) * extra) + 1 if n else 0
+    if len(last) and n:
+        at = np.minimum(np.searchsorted(last, h), len(last) - 1)
+        often = last[at] == h
+        if often.any():
+            h = np.concatenate([h[~often], h[often]])
+    return h[:take]
+
+
 def _frequent(docs: DataFrame) -> np.ndarray:
-    """Hashes of shingles that many documents of some batch hold. Which these are never matters for what links."""
+    """Hashes of shingles that more than FREQUENT documents have among their first ones: the SENT most frequent of them.
 
-    def count(batches):
-        powers = Powers()
-        for batch in batches:
-            sets = [s for s in shingle_sets(batch, 0, powers) if len(s)]
-            h, n = np.unique(np.concatenate(sets), return_counts=True) if sets else (np.zeros(0, U), np.zeros(0, np.int64))
-            many = n >= max(16, batch.num_rows // FREQUENT)
-            yield pa.RecordBatch.from_arrays([pa.array(h[many].view(np.int64)), pa.array(n[many])], names=["h", "n"])
+    Which these are never matters for what links, only for the size of tiles."""
 
-    counted = docs.select("text").mapInArrow(count, "h long, n long").groupBy("h").agg(F.sum("n").alias("n"))
-    top = counted.orderBy(F.desc("n"), "h").limit(SENT).select("h").collect()
-    return np.sort(np.array([r[0] for r in top], dtype=np.int64).view(U))
+    def rows(batches, last):
+        powers, none = Powers(), np.zeros(0, dtype=U)
+        for batch in batches:
+            tokens = []
+            for h in shingle_sets(batch, 0, powers):
+                first = _ordered_tokens(h, none, EXTRA)
+                if last is None:
+                    tokens.append(first)
+                # Where so many are frequent that the order's first ones were not counted, the others are.
+                elif len(first) and len(last) and (last[np.minimum(np.searchsorted(last, first), len(last) - 1)] == first).sum() > len(first) - len(_ordered_tokens(h, none)):
+                    tokens.append(h[len(first) :])
+            h, n = np.unique(np.concatenate(tokens), return_counts=True) if tokens else (none, np.zeros(0, np.int64))
+            yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(n.astype(np.int32))], names=["h", "n"])
+
+    found = None
+    for _ in range(2):
+        sent = docs.sparkSession.sparkContext.broadcast(found)
+        counted = docs.select("text").mapInArrow(lambda batches, sent=sent: rows(batches, sent.value), "h long, n int").repartition("h")
+        counted = counted.groupBy("h").agg(F.sum("n").alias("n")).where(F.col("n") > FREQUENT)
+        top = [r[0] for r in counted.orderBy(F.desc("n"), "h").limit(SENT).select("h").collect()]
+        more = np.array(top, dtype=np.int64).view(U)
+        found = np.sort(more if found is None else np.union1d(found, more))
+    return found
 
 
 def _features(docs: DataFrame, frequent: np.ndarray) -> DataFrame:
@@ -121,14 +150,7 @@ def _features(docs: DataFrame, frequent: np.ndarray) -> DataFrame:
                 out["n"].append(n)
                 out["k1"].append(int(mix(h).sum(dtype=U).view(np.int64)) if n else 0)
                 out["k2"].append(int(mix(h ^ U(0xA5A5A5A5A5A5A5A5)).sum(dtype=U).view(np.int64)) if n else 0)
-                take = n - (SHARE_NUM * n + SHARE_DEN - 1) // SHARE_DEN + 1 if n else 0
-                if len(last) and n:
-                    at = np.minimum(np.searchsorted(last, h), len(last) - 1)
-                    often = last[at] == h
-                    ordered = np.concatenate([h[~often], h[often]]) if often.any() else h
-                else:
-                    ordered = h
-                out["prefix"].append(ordered[:take].view(np.int64))
+                out["prefix"].append(_ordered_tokens(h, last).view(np.int64))
                 out["sketch"].append([int(mix(mix(h ^ mix(np.array([2 * k + 1], dtype=U))).min(keepdims=True) + mix(h ^ mix(np.array([2 * k + 2], dtype=U))).min(keepdims=True))[0].view(np.int64)) for k in range(SKETCHES)] if n else [])
                 out["bits"].append(bitmap(h))
             yield pa.RecordBatch.from_arrays(
@@ -140,7 +162,10 @@ def _features(docs: DataFrame, frequent: np.ndarray) -> DataFrame:
 
 
 def _tile_pairs(rows: DataFrame) -> DataFrame:
-    """rows: (token, id, n, c), a class in a tile; pairs (a, b) of one tile, of neighbouring sizes, that c does not join."""
+    """rows: (token, i, id, n, c), a class in a tile at place i of its order; pairs (a, b) of one tile that c does not join.
+
+    Up to the first shared shingle the order holds no other, so no more than n - i can be shared. The smaller of a
+    pair must have it in its first ninth, so the larger classes of a tile do not meet each other."""
 
     def pairs(batches):
         # A partition of tiles as a whole: its size is the shuffle's.
@@ -148,27 +173,29 @@ def _tile_pairs(rows: DataFrame) -> DataFrame:
         if not parts:
             return
         t = pa.Table.from_batches(parts)
-        token, id_, n, c = (t.column(k).to_numpy() for k in ("token", "id", "n", "c"))
+        token, place, id_, n, c = (t.column(k).to_numpy() for k in ("token", "i", "id", "n", "c"))
         order = np.lexsort((id_, n, token))
-        token, id_, n, c = token[order], id_[order], n[order], c[order]
+        token, place, id_, n, c = token[order], place[order], id_[order], n[order].astype(np.int64), c[order]
+        rest, both = (SHARE_NUM + SHARE_DEN) * (n - place), 2 * SHARE_NUM * n
         del t, parts, order
         size, k = len(token), 1
         left, right, held = [], [], 0
         # The k-th neighbour in the tile, as long as any tile has one within the size bound.
-        alive = np.arange(size)
+        alive = np.flatnonzero(rest >= both)
         while len(alive):
             alive = alive[alive + k < size]
             other = alive + k
-            alive = alive[(token[alive] == token[other]) & (SHARE_DEN * n[alive].astype(np.int64) >= SHARE_NUM * n[other].astype(np.int64))]
-            take = alive[c[alive] != c[alive + k]]
+            alive = alive[(token[alive] == token[other]) & (2 * rest[alive] >= both[alive] + both[other])]
+            other = alive + k
+            take = alive[(c[alive] != c[other]) & (2 * rest[other] >= both[alive] + both[other])]
             left.append(id_[take])
             right.append(id_[take + k])
             held += len(take)
             k += 1
             if held > 2_000_000 or not len(alive):
                 a, b = np.concatenate(left), np.concatenate(right)
-                both = np.unique(np.stack([np.minimum(a, b), np.maximum(a, b)]), axis=1) if len(a) else np.zeros((2, 0), np.int64)
-                yield pa.RecordBatch.from_arrays([pa.array(both[0]), pa.array(both[1])], names=["a", "b"])
+                met = np.unique(np.stack([np.minimum(a, b), np.maximum(a, b)]), axis=1) if len(a) else np.zeros((2, 0), np.int64)
+                yield pa.RecordBatch.from_arrays([pa.array(met[0]), pa.array(met[1])], names=["a", "b"])
                 left, right, held = [], [], 0
 
     return rows.repartition("token").mapInArrow(pairs, "a long, b long").distinct()
@@ -190,7 +217,7 @@ def _bounded(pairs: DataFrame, features: DataFrame) -> DataFrame:
 
 def verified(pairs: DataFrame, features: DataFrame, docs: DataFrame) -> DataFrame:
     """Pairs (a, b) of classes that link: bound by bitmaps, then intersection of the arrays of those that are left."""
-    left = settle(_bounded(pairs, features), gc=True)
+    left = settle(_bounded(pairs, features), after=True)
     needed = left.select(F.col("a").alias("id")).unionByName(left.select(F.col("b").alias("id"))).distinct()
 
     def sets(batches):
@@ -199,7 +226,8 @@ def verified(pairs: DataFrame, features: DataFrame, docs: DataFrame) -> DataFram
             made = [s.tobytes() for s in shingle_sets(batch, 1, powers)]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(made, pa.binary())], names=["id", "hashes"])
 
-    arrays = settle(docs.select("id", "text").join(needed, "id", "left_semi").dropDuplicates(["id"]).mapInArrow(sets, "id long, hashes binary"), gc=True)
+    needed = settle(needed)
+    arrays = settle(likely(docs.select("id", "text"), needed, "id").join(needed, "id", "left_semi").dropDuplicates(["id"]).mapInArrow(sets, "id long, hashes binary"), after=True)
     side = lambda x: arrays.select(F.col("id").alias(x), F.col("hashes").alias(f"hashes{x}"))
 
     def link(batches):
@@ -213,7 +241,7 @@ def verified(pairs: DataFrame, features: DataFrame, docs: DataFrame) -> DataFram
                 mask.append(both > 0 and SHARE_DEN * both >= SHARE_NUM * (len(p) + len(q) - both))
             yield batch.select([0, 1]).filter(pa.array(mask, pa.bool_()))
 
-    return settle(left.join(side("a"), "a").join(side("b"), "b").select("a", "b", "hashesa", "hashesb").mapInArrow(link, "a long, b long"), gc=True)
+    return settle(left.join(side("a"), "a").join(side("b"), "b").select("a", "b", "hashesa", "hashesb").mapInArrow(link, "a long, b long"), after=True)
 
 
 def similarity_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -222,15 +250,15 @@ def similarity_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     every = _features(docs, _frequent(docs))
     total = every.count()
     classes = settle(every.where("n > 0").groupBy("k1", "k2").agg(F.min("id").alias("rep"), F.count("*").alias("members")))
-    reps = settle(every.where("n > 0").join(classes.select(F.col("rep").alias("id")), "id", "left_semi").dropDuplicates(["id"]), gc=True)
+    reps = settle(every.where("n > 0").join(classes.select(F.col("rep").alias("id")), "id", "left_semi").dropDuplicates(["id"]), after=True)
     # Near copies agree in a sketch, mostly; each links to the least of its sketch.
     sketched = reps.select("id", F.explode("sketch").alias("key"))
     least = sketched.groupBy("key").agg(F.min("id").alias("a"), F.count("*").alias("members")).where("members > 1")
     stars = join_grouped(sketched, least, ["key"], "members", SKETCHES * total).where("a < id").select("a", F.col("id").alias("b")).distinct()
     sure = verified(stars, reps.select("id", "n", "bits"), docs)
     joined = settle(components(sure))
-    tiles = reps.select("id", "n", "prefix").join(joined, "id", "left").select("id", "n", F.coalesce("component", "id").alias("c"), F.explode("prefix").alias("token"))
-    more = verified(settle(_tile_pairs(tiles.select("token", "id", "n", "c")), gc=True), reps.select("id", "n", "bits"), docs)
+    tiles = reps.select("id", "n", "prefix").join(joined, "id", "left").select("id", "n", F.coalesce("component", "id").alias("c"), F.posexplode("prefix").alias("i", "token"))
+    more = verified(settle(_tile_pairs(tiles), after=True), reps.select("id", "n", "bits"), docs)
     found = settle(components(sure.unionByName(more)))
     named = classes.join(found, classes["rep"] == found["id"], "left").select("k1", "k2", "members", F.coalesce("component", "rep").alias("component"))
     rows = join_grouped(every.select("id", "n", "k1", "k2"), named, ["k1", "k2"], "members", total)

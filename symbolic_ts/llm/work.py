@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import tempfile
 import uuid
 
@@ -10,6 +11,8 @@ from pyspark.sql import functions as F
 
 #: A key is hot when it holds more than one row in so many; there are at most so many hot keys.
 HOT_KEYS = 1000
+#: Words of 64 bits of a filter that is sent to all executors.
+FILTER_WORDS = 1 << 18
 
 
 def scratch(spark: SparkSession) -> str:
@@ -22,22 +25,43 @@ def scratch(spark: SparkSession) -> str:
     return f"{base.rstrip('/')}/llm/{uuid.uuid4().hex}"
 
 
-def settle(df: DataFrame, gc: bool = False) -> DataFrame:
+def settle(df: DataFrame, after: bool = False) -> DataFrame:
     """Write df to the shared scratch folder and read it back, so lost executors recompute nothing before it.
 
-    gc: let the driver drop what it no longer refers to, so that Spark deletes shuffle files of finished steps."""
+    after: first let the driver drop what it no longer refers to."""
     spark = df.sparkSession
+    if after:
+        release(spark)
     path = scratch(spark)
     df.write.parquet(path)
-    if gc:
-        spark.sparkContext._jvm.System.gc()
     return spark.read.schema(df.schema).parquet(path)
 
 
+def release(spark: SparkSession) -> None:
+    """Have Spark delete the shuffle files of steps that nothing refers to any more."""
+    spark.range(1).collect()  # the scheduler holds on to its last job
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/documents.parquet")
 
 
+def likely(left: DataFrame, right: DataFrame, key: str, others: bool = False) -> DataFrame:
+    """The rows of left whose key may be in right, by a filter of FILTER_WORDS words that is broadcast, before an exact join.
+
+    However large right is, no row with its key is lost; the filter only keeps fewer of the others out as it fills.
+    others: the rest of left's rows instead, whose key is not in right for certain."""
+    h = F.xxhash64(key)
+    bit = lambda k: F.expr(f"shiftleft(1L, cast(pmod(shiftright(xxhash64({key}), {k}), 64) as int))")
+    places = {"_word": F.pmod(h, F.lit(FILTER_WORDS)), "_bits": bit(20).bitwiseOR(bit(33))}
+    held = right.select(key).withColumns(places).groupBy("_word").agg(F.bit_or("_bits").alias("_held"))
+    kept = F.coalesce(F.col("_held").bitwiseAND(F.col("_bits")) == F.col("_bits"), F.lit(False))
+    met = left.withColumns(places).join(F.broadcast(held), "_word", "left").where(~kept if others else kept)
+    return met.drop("_word", "_bits", "_held")
+
+
 def join_grouped(left: DataFrame, groups: DataFrame, keys: list[str], weight: str, total: int) -> DataFrame:
     """left join of rows with one row per key, where a key may hold any share of the rows of left.
 
