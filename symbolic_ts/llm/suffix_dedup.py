@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .bytescan import Powers, Rolling, blocks, columns, mix
-from .work import documents, settle
+from .work import documents, likely, release, settle
 
 U = np.uint64
 LENGTH, GRAM = 100, 32
@@ -33,8 +33,10 @@ LENGTH, GRAM = 100, 32
 MANY = 16
 #: Kinds of rows: an anchor that has to meet others; a repeat; a run to be ranked string by string.
 MEET, REPEAT, STRINGS = 0, 1, 2
-ANCHORS = {"deal": "long", "gram": "long", "whole": "long", "id": "long", "row": "long", "first": "int", "last": "int", "kind": "int"}
-SPANS = {"deal": "long", "id": "long", "row": "long", "s": "int", "e": "int"}
+#: deal is the gram's hash where anchors meet. run and span pack small numbers: first, strings and kind; s and e.
+ANCHORS = {"deal": "long", "whole": "long", "id": "long", "row": "long", "run": "long"}
+MET = {"row": "long", "first": "int", "last": "int", "kind": "int"}
+SPANS = {"deal": "long", "id": "long", "row": "long", "span": "long"}
 
 
 def _ddl(schema: dict) -> str:
@@ -84,6 +86,10 @@ def _later(*keys: np.ndarray) -> np.ndarray:
     return out
 
 
+def _run(first: np.ndarray, strings: np.ndarray, kind: np.ndarray) -> np.ndarray:
+    return first << 18 | strings << 2 | kind
+
+
 def _each_block(batch: pa.RecordBatch, powers: Powers):
     """(rolling, block, cuts, ids, rows, first row) of blocks of the batch's texts, which are column 2."""
     ids, rows = (batch.column(i).fill_null(-1).to_numpy(zero_copy_only=False).astype(np.int64) for i in (0, 1))
@@ -111,13 +117,13 @@ def _scan(docs: DataFrame, length: int, gram: int) -> DataFrame:
                 _, of, n = np.unique(g[open_], return_inverse=True, return_counts=True)
                 kind[open_[n[of] >= MANY]] = STRINGS
                 deal = np.where(kind == MEET, g, mix(rows[doc].view(U)))
-                out = {"deal": deal, "gram": g, "whole": whole, "id": ids[doc], "row": rows[doc], "first": first - cuts[doc], "last": last - cuts[doc], "kind": kind}
+                out = {"deal": deal, "whole": whole, "id": ids[doc], "row": rows[doc], "run": _run(first - cuts[doc], last - first + 1, kind)}
                 yield _batch(ANCHORS, **out)
                 if (n >= MANY).any():
                     # One row for each such gram, of an empty run, brings round two to send the others on as well.
                     _, one = np.unique(g[open_[n[of] >= MANY]], return_index=True)
                     one = open_[n[of] >= MANY][one]
-                    told = {k: v[one] for k, v in out.items()} | {"deal": g[one], "kind": np.full(len(one), MEET), "last": np.full(len(one), -1), "whole": mix(g[one])}
+                    told = {k: v[one] for k, v in out.items()} | {"deal": g[one], "run": np.full(len(one), MEET), "whole": mix(g[one])}
                     yield _batch(ANCHORS, **told)
 
     return docs.mapInArrow(build, _ddl(ANCHORS))
@@ -139,21 +145,21 @@ def _meet(anchors: DataFrame) -> DataFrame:
         col = _tasks_rows(batches, ANCHORS)
         if col is None:
             return
-        kind = col["kind"].copy()
+        kind, count, start = col["run"] & 3, (col["run"] >> 2) & 0xFFFF, col["run"] >> 18
         open_ = np.flatnonzero(kind == MEET)
-        _, of, n = np.unique(col["gram"][open_], return_inverse=True, return_counts=True)
+        _, of, n = np.unique(col["deal"][open_], return_inverse=True, return_counts=True)
         open_ = open_[n[of] > 1]
-        by = [col[k][open_] for k in ("gram", "whole", "id", "row", "first")]
+        by = [x[open_] for x in (col["deal"], col["whole"], col["id"], col["row"], start)]
         open_ = open_[np.lexsort(by[::-1])]
-        again = _later(col["gram"][open_], col["whole"][open_])
+        again = _later(col["deal"][open_], col["whole"][open_])
         kind[open_[again]] = REPEAT
         firsts = open_[~again]
-        _, of, n = np.unique(col["gram"][firsts], return_inverse=True, return_counts=True)
+        _, of, n = np.unique(col["deal"][firsts], return_inverse=True, return_counts=True)
         kind[firsts[n[of] > 1]] = STRINGS
-        keep = (kind != MEET) & (col["last"] >= 0)
-        yield _batch(ANCHORS, **{k: (kind if k == "kind" else v)[keep] for k, v in col.items()})
+        keep = (kind != MEET) & (count > 0)
+        yield _batch(MET, row=col["row"][keep], first=start[keep], last=(start + count - 1)[keep], kind=kind[keep])
 
-    return anchors.repartition("deal").mapInArrow(meet, _ddl(ANCHORS))
+    return anchors.repartition("deal").mapInArrow(meet, _ddl(MET))
 
 
 def _strings(asked: DataFrame, length: int) -> DataFrame:
@@ -179,22 +185,23 @@ def _strings(asked: DataFrame, length: int) -> DataFrame:
                 h = rolling.of(at, at + length)
                 again = _later(h)
                 s = at - cuts[doc]
-                yield _batch(SPANS, deal=h[~again], id=ids[doc][~again], row=rows[doc][~again], s=s[~again], e=np.full(int((~again).sum()), -1))
+                yield _batch(SPANS, deal=h[~again], id=ids[doc][~again], row=rows[doc][~again], span=s[~again])
                 s, e, own = _merged(doc[again], s[again], s[again] + length)
-                yield _batch(SPANS, deal=mix(rows[own].view(U)), id=ids[own], row=rows[own], s=s, e=e)
+                yield _batch(SPANS, deal=mix(rows[own].view(U)), id=ids[own], row=rows[own], span=e << 31 | s)
 
     def meet(batches):
         col = _tasks_rows(batches, SPANS)
         if col is None:
             return
-        open_ = np.flatnonzero(col["e"] < 0)
+        start, stop = col["span"] & 0x7FFFFFFF, col["span"] >> 31
+        open_ = np.flatnonzero(stop == 0)
         _, of, n = np.unique(col["deal"][open_], return_inverse=True, return_counts=True)
         open_ = open_[n[of] > 1]
-        by = [col[k][open_] for k in ("deal", "id", "row", "s")]
+        by = [x[open_] for x in (col["deal"], col["id"], col["row"], start)]
         open_ = open_[np.lexsort(by[::-1])]
         later = open_[_later(col["deal"][open_])]
-        done = np.flatnonzero(col["e"] >= 0)
-        rows, s, e = (np.r_[col[k][done], x] for k, x in (("row", col["row"][later]), ("s", col["s"][later]), ("e", col["s"][later] + length)))
+        done = np.flatnonzero(stop > 0)
+        rows, s, e = np.r_[col["row"][done], col["row"][later]], np.r_[start[done], start[later]], np.r_[stop[done], start[later] + length]
         s, e, rows = _merged(rows, s, e)
         yield pa.RecordBatch.from_arrays([pa.array(rows), pa.array(s.astype(np.int32)), pa.array(e.astype(np.int32))], names=["row", "s", "e"])
 
@@ -233,16 +240,20 @@ def _packed(spans: DataFrame, s: str, e: str, out: str) -> DataFrame:
 
 def repeats(docs: DataFrame, length: int = LENGTH, gram: int = GRAM) -> DataFrame:
     """docs: id, row, text (binary). Spans (row, s, e) of bytes under strings that earlier ones equal; they may overlap."""
-    met = settle(_meet(_scan(docs, length, gram)).select("row", "first", "last", "kind"), gc=True)
-    runs = _packed(met.where(f"kind = {STRINGS}"), "first", "last", "runs")
-    strings = settle(_strings(docs.join(runs, "row").select("id", "row", "text", "runs"), length), gc=True)
+    met = settle(_meet(_scan(docs, length, gram)), after=True)
+    some = met.where(f"kind = {STRINGS}")
+    runs = _packed(some, "first", "last", "runs")
+    strings = settle(_strings(likely(docs, some, "row").join(runs, "row").select("id", "row", "text", "runs"), length), after=True)
+    del runs
+    release(docs.sparkSession)
     return met.where(f"kind = {REPEAT}").select("row", F.col("first").alias("s"), (F.col("last") + length).alias("e")).unionByName(strings)
 
 
 def remove_repeats(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """A row per text: id_col, n_bytes, n_removed, n_spans, kept (the bytes that stay)."""
     numbered = _numbered(docs, id_col, text_col)
-    spans = _packed(repeats(numbered, length, gram), "s", "e", "spans")
+    found = repeats(numbered, length, gram)
+    spans = _packed(found, "s", "e", "spans")
 
     def cut(batches):
         for batch in batches:
@@ -263,7 +274,9 @@ def remove_repeats(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, id_c
                     out[k].append(v)
             yield pa.RecordBatch.from_arrays([batch.column(0), *[pa.array(out[k], pa.int64()) for k in ("n_bytes", "n_removed", "n_spans")], pa.array(out["kept"], pa.binary())], names=["id", *out])
 
-    rows = numbered.join(spans, "row", "left").select("id", "text", "spans")
+    # Texts without a repeat need not move to meet their spans.
+    whole = likely(numbered, found, "row", others=True).select("id", "text", F.lit(None).cast("binary").alias("spans"))
+    rows = likely(numbered, found, "row").join(spans, "row", "left").select("id", "text", "spans").unionByName(whole)
     return rows.mapInArrow(cut, "id long, n_bytes long, n_removed long, n_spans long, kept binary").withColumnRenamed("id", id_col)
 
 
