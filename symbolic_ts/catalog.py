@@ -15,6 +15,7 @@ from .operators import learner as L
 from .operators import measures as M
 from .operators.loss import Logistic, Settings, SquaredHinge
 from .plans import relational
+from .plans import surface
 from .sources import datasets as S
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -698,6 +699,22 @@ def _(spark, d):
     return E.shared_top_words(counts, 5)
 
 
+# --- functions from SQL text, and files -----------------------------------------------------------------------------
+
+RUNS_AT = " UNION ALL ".join(f"SELECT series_id, '{run}' AS run, i::INT AS pos FROM q, range(0, 8) t(i) WHERE seq[i + 1:i + {len(run)}] = '{run}'" for run in ("bc", "aa", "d"))
+ROUNDED = "list_transform(v, lambda x: round(x, 6)) AS v"
+for name, sql in {
+    "q_udf_min_distance": MIND + " SELECT series_id, CAST(d AS INTEGER) AS d FROM m",
+    "q_udaf_centroid": f"WITH {EMB}, {z_()}, t AS (SELECT cls, unnest(range(0, len(z))) AS t, unnest(z) AS x FROM z), m AS (SELECT cls, t, sum(x) / count(*) AS m FROM t GROUP BY ALL) SELECT cls, list(round(m, 6) ORDER BY t) AS center FROM m GROUP BY cls",
+    "q_udtf_windows": f"WITH {EMB} SELECT series_id, p::INT AS pos_first, (p + 11)::INT AS pos_last, round(list_sum(v[p + 1:p + 12]) / 12, 6) AS level FROM s, range(0, 53) t(p)",
+    "q_udtf_runs": f"{CHARS} {RUNS_AT}",
+    "q_sql_surface": MIND + " SELECT seq, count(*) AS n, CAST(min(d) AS INTEGER) AS d FROM q JOIN m USING (series_id) GROUP BY seq",
+    "q_roundtrip_tsv": f"WITH {EMB} SELECT cls, {ROUNDED} FROM s",
+    "q_roundtrip_parquet": f"WITH {EMB} SELECT series_id, cls, {ROUNDED} FROM s WHERE series_id % 10 < 7",
+}.items():
+    query(name, sql)(surface.QUERIES[name])
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return QUERIES | relational.QUERIES
 

@@ -24,7 +24,7 @@ def test_names_of_twins_are_queries():
 
 
 @pytest.mark.skipif(not os.path.isdir(D), reason="no tables here")
-@pytest.mark.parametrize("name", ["q_znorm_user", "q_xslice_upsample", "q_sax_chars", "q_neighbours", "q_mean_rank", "q_asof_events", "q_errors_cube", "q_win_session"])
+@pytest.mark.parametrize("name", ["q_znorm_user", "q_xslice_upsample", "q_sax_chars", "q_neighbours", "q_mean_rank", "q_asof_events", "q_errors_cube", "q_win_session", "q_udf_min_distance", "q_udaf_centroid", "q_udtf_windows", "q_sql_surface", "q_roundtrip_tsv"])
 def test_twin(spark, con, name):
     df = catalog.queries()[name](spark, D)
     cols = sorted(df.columns)
@@ -32,3 +32,19 @@ def test_twin(spark, con, name):
     rel = con.sql(catalog.oracle_sql()[name])
     at = [rel.columns.index(c) for c in cols]
     assert got == sorted(str([r[i] for i in at]) for r in rel.fetchall())
+
+
+def test_functions_of_sql_text_take_null_and_empty_series(spark):
+    from symbolic_ts.functions import surface
+
+    surface.register(spark)
+    df = spark.createDataFrame([(1, [1.0, 2.0, 3.0], "abca"), (2, [], ""), (3, None, None), (4, [5.0], "a")], "id long, v array<double>, t string")
+    df.createOrReplaceTempView("odd_series")
+    got = {r["id"]: (r["w"], r["d"]) for r in spark.sql("SELECT id, series_letters(v, 3, 4) AS w, least_distance(t, 'bd') AS d FROM odd_series").collect()}
+    assert {k: len(w) for k, (w, _) in got.items()} == {1: 3, 2: 0, 3: 0, 4: 3}
+    # "bc" is one step from "bd".
+    assert {k: d for k, (_, d) in got.items()} == {1: 1, 2: None, 3: None, 4: None}
+    rows = spark.sql("SELECT id, w.* FROM odd_series, LATERAL windows_of(v, 2) w").collect()
+    assert sorted((r["id"], r["pos_first"], r["pos_last"], r["level"]) for r in rows) == [(1, 0, 1, 1.5), (1, 1, 2, 2.5), (4, 0, 0, 5.0)]
+    rows = spark.sql("SELECT id, r.* FROM odd_series, LATERAL locate_runs(t, array('a', 'bc', 'a')) r").collect()
+    assert sorted((r["id"], r["run"], r["pos"]) for r in rows) == [(1, "a", 0), (1, "a", 3), (1, "bc", 1), (4, "a", 0)]
