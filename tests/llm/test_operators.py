@@ -209,14 +209,80 @@ def test_url_filter(spark):
     assert url_filter.drop_blocked(pages, changes).columns == pages.columns
 
 
+def benchmark_words(t):
+    return re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", re.sub("[A-Z]", lambda m: m.group().lower(), t or ""))
+
+
 def test_pipeline_stages(spark):
+    """Each stage against brute force on what the stage before it kept."""
     import corpus_pipeline as c
 
-    d = "/root/testdata/sf0.001"
+    d = "/root/testdata/sf0.01"
     docs = spark.read.parquet(f"{d}/documents.parquet")
-    n = docs.count()
-    for name, stage in c.STAGES[:-1]:
+    left = {r["doc_id"]: r["text"] for r in docs.collect()}
+    scores = {r["doc_id"]: r["predicted"] for r in toxicity.op1(spark, d).collect()}
+    windows = {tuple(w[i : i + min(len(w), 10)]) for w in (benchmark_words(r["text"]) for r in spark.read.parquet(f"{d}/benchmark.parquet").collect()) if w for i in range(max(len(w) - 10, 0) + 1)}
+
+    def leaked(text):
+        w = benchmark_words(text)
+        return any(tuple(w[i : i + m]) in windows for m in {len(x) for x in windows} for i in range(len(w) - m + 1))
+
+    def first_of_text(texts):
+        least = {}
+        for i in sorted(texts):
+            least.setdefault(texts[i] or "", i)
+        return set(least.values())
+
+    def first_of_group(texts):
+        sets, root = {i: shingles(t) for i, t in texts.items()}, {i: i for i in texts}
+        for i, a in sets.items():
+            for j, b in sets.items():
+                if j < i and a and b and 80 * max(len(a), len(b)) <= 100 * min(len(a), len(b)) and 100 * len(a & b) >= 80 * len(a | b):
+                    x, y = root[i], root[j]
+                    root = {k: min(x, y) if r in (x, y) else r for k, r in root.items()}
+        return set(root.values())
+
+    want = [lambda texts: {i for i in texts if not scores[i]}, first_of_text, first_of_group, lambda texts: {i for i, t in texts.items() if not leaked(t)}]
+    for (name, stage), keep in zip(c.STAGES[:-1], want, strict=True):
         docs = stage(spark, docs, d)
         assert docs.columns == ["doc_id", "text", "lang", "source", "n_chars"]
-    left = docs.collect()
-    assert 0 < len(left) < n and len({hashlib.sha256(r["text"].encode()).digest() for r in left}) == len(left)
+        kept = keep(left)
+        assert 0 < len(kept) < len(left), name
+        assert sorted(r["doc_id"] for r in docs.collect()) == sorted(kept), name
+        left = {i: left[i] for i in kept}
+        docs = spark.createDataFrame(docs.collect(), docs.schema)
+    con = duckdb.connect()
+    con.register("documents", docs.toPandas())
+    taken = {r[0]: r[1] // r[2] for r in con.sql(f"SELECT doc_id, taken, size FROM ({mixing.OP7_SQL}) WHERE taken > 0").fetchall()}
+    mixed = c.STAGES[-1][1](spark, docs, d).collect()
+    assert [r["mix_finish"] for r in mixed] == sorted(r["mix_finish"] for r in mixed)
+    got = {}
+    for r in mixed:
+        got[r["doc_id"]] = got.get(r["doc_id"], 0) + 1
+    assert got == taken
+
+
+def test_pipeline_of_an_empty_table(spark):
+    import corpus_pipeline as c
+
+    d = "/root/testdata/sf0.001"
+    docs = spark.read.parquet(f"{d}/documents.parquet").limit(0)
+    for _, stage in c.STAGES:
+        docs = stage(spark, docs, d)
+    assert docs.count() == 0
+
+
+def test_url_filter_of_empty_tables_and_more_columns(spark):
+    changes = spark.createDataFrame([("host", "a.example.com", "add", 5, "x")], "kind string, pattern string, action string, day int, id string")
+    pages = spark.createDataFrame([(1, "http://a.example.com/q", 5, "c", "k"), (1, "http://a.example.com/q", 5, "c", "k"), (2, "", 5, None, None)], "page_id long, url string, day int, kind string, pattern string")
+    blocked = sorted((r["page_id"], r["blocked"]) for r in url_filter.evaluate(pages, changes).collect())
+    assert blocked == [(1, True), (1, True), (2, False)]
+    assert url_filter.evaluate(pages, changes.limit(0)).where("blocked").count() == 0
+    assert url_filter.evaluate(pages.limit(0), changes).count() == 0
+
+
+def test_tool_calls_of_empty_tables(spark):
+    calls = spark.createDataFrame([(1, 1, "a", "say", "{}", None)], "conv_id long, turn long, call_id string, name string, arguments string, after string")
+    results = spark.createDataFrame([(1, 2, "a", "ok")], "conv_id long, turn long, call_id string, content string")
+    assert tool_calls.link(calls.limit(0), results, tool_calls.SCHEMAS).count() == 0
+    assert [r["status"] for r in tool_calls.link(calls, results.limit(0), tool_calls.SCHEMAS).collect()] == ["orphan"]
