@@ -13,7 +13,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .work import documents, settle
+from .work import documents, settle, without
 
 WORD = r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+"
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
@@ -123,8 +123,7 @@ class Decontamination:
 
 def remove_documents(docs: DataFrame, items: DataFrame, n: int = 10, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The documents in which no window of the benchmark occurs, with all their columns."""
-    hits = Decontamination(docs, items, n, id_col, text_col).hit_ids().select(F.col("id").alias("_hit"))
-    return docs.join(hits, docs[id_col] == hits["_hit"], "left_anti")
+    return without(docs, settle(Decontamination(docs, items, n, id_col, text_col).hit_ids()), id_col)
 
 
 def remove_spans(docs: DataFrame, items: DataFrame, n: int = 10, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

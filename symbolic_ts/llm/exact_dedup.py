@@ -13,7 +13,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .work import HOT_KEYS, documents, join_grouped, settle
+from .work import HOT_KEYS, documents, join_grouped, settle, without
 
 #: Bits of filter for each entry of a run.
 FILTER_BITS = 16
@@ -91,8 +91,7 @@ def exact_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
 
 def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", keep: str = "smallest") -> DataFrame:
     """The documents whose text no other of smaller (or larger) id has, with all their columns; rows that repeat an id stay together."""
-    gone = exact_dedup(docs, id_col, text_col, keep).where("not kept").select(F.col(id_col).alias("_gone")).distinct()
-    return docs.join(gone, docs[id_col] == gone["_gone"], "left_anti")
+    return without(docs, settle(exact_dedup(docs, id_col, text_col, keep).where("not kept").select(id_col)), id_col)
 
 
 def op2(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -27,7 +27,7 @@ from pyspark.sql import functions as F
 
 from .bytescan import Powers, Rolling, blocks, columns, mix
 from .components import components
-from .work import documents, join_grouped, likely, settle
+from .work import documents, join_grouped, likely, settle, without
 
 U = np.uint64
 WORDS = 5
@@ -267,8 +267,7 @@ def similarity_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str =
 
 def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The documents without those that reach a document of smaller id, with all their columns."""
-    others = similarity_classes(docs, id_col, text_col).where(F.col("component_id") != F.col(id_col)).select(F.col(id_col).alias("_other")).distinct()
-    return docs.join(others, docs[id_col] == others["_other"], "left_anti")
+    return without(docs, settle(similarity_classes(docs, id_col, text_col).where(F.col("component_id") != F.col(id_col)).select(id_col)), id_col)
 
 
 def op5(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -55,11 +55,19 @@ def likely(left: DataFrame, right: DataFrame, key: str, others: bool = False) ->
     others: the rest of left's rows instead, whose key is not in right for certain."""
     h = F.xxhash64(key)
     bit = lambda k: F.expr(f"shiftleft(1L, cast(pmod(shiftright(xxhash64({key}), {k}), 64) as int))")
-    places = {"_word": F.pmod(h, F.lit(FILTER_WORDS)), "_bits": bit(20).bitwiseOR(bit(33))}
-    held = right.select(key).withColumns(places).groupBy("_word").agg(F.bit_or("_bits").alias("_held"))
-    kept = F.coalesce(F.col("_held").bitwiseAND(F.col("_bits")) == F.col("_bits"), F.lit(False))
-    met = left.withColumns(places).join(F.broadcast(held), "_word", "left").where(~kept if others else kept)
-    return met.drop("_word", "_bits", "_held")
+    places = {"_filter_word": F.pmod(h, F.lit(FILTER_WORDS)), "_filter_bits": bit(20).bitwiseOR(bit(33))}
+    held = right.select(key).withColumns(places).groupBy("_filter_word").agg(F.bit_or("_filter_bits").alias("_filter_held"))
+    kept = F.coalesce(F.col("_filter_held").bitwiseAND(F.col("_filter_bits")) == F.col("_filter_bits"), F.lit(False))
+    met = left.withColumns(places).join(F.broadcast(held), "_filter_word", "left").where(~kept if others else kept)
+    return met.drop("_filter_word", "_filter_bits", "_filter_held")
+
+
+def without(docs: DataFrame, gone: DataFrame, id_col: str) -> DataFrame:
+    """The rows of docs whose id_col is not in gone (one column), with all their columns; a null id stays.
+
+    Only rows that the filter of likely() cannot clear are shuffled, so texts that stay mostly do not move."""
+    gone = gone.select(F.col(gone.columns[0]).alias(id_col)).distinct()
+    return likely(docs, gone, id_col, others=True).unionByName(likely(docs, gone, id_col).join(gone, id_col, "left_anti").select(*docs.columns))
 
 
 def join_grouped(left: DataFrame, groups: DataFrame, keys: list[str], weight: str, total: int) -> DataFrame:
