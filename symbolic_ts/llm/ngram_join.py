@@ -61,7 +61,7 @@ def shingle_sets(batch: pa.RecordBatch, text: int, powers: Powers, words: int =
         w = rolling.of(starts, ends)
         n = len(w)
         joined = np.zeros(n, dtype=U)
-        for k in range(words):
+        for k in range(min(words, n)):
             joined[: n - k] = mix(joined[: n - k] * U(0x100000001B3) + w[k:]) if k else w
         of_row = np.searchsorted(starts, cuts)
         for i in range(last - first):

@@ -150,6 +150,15 @@ def test_similarity_classes(docs):
     assert ngram_join.similarity_classes(docs.limit(0)).count() == 0
 
 
+def test_similarity_classes_of_few_words_in_a_partition(spark):
+    """Partitions whose only text has 1 to 4 words."""
+    few = [(i, " ".join(["one", "two", "three", "four"][:i])) for i in range(1, 5)]
+    docs = spark.createDataFrame(spark.sparkContext.parallelize([*few, (5, few[2][1])], 5), "doc_id long, text string")
+    got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in ngram_join.similarity_classes(docs).collect()}
+    assert got == {1: (1, 1), 2: (1, 2), 3: (1, 3), 4: (1, 4), 5: (1, 3)}
+    assert ngram_join.keep_one(docs).count() == 4
+
+
 def test_repeated_passages(docs):
     seen, want = set(), {}
     for i, t in enumerate(texts()):
