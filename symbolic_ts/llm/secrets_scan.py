@@ -2,7 +2,8 @@
 
 Parts have a role: identifier, secret or endpoint. A weak part is reported when a part of another role lies in the same
 document within SCOPE characters. Parts are dealt to ranges of SCOPE characters, each to those it may reach into, and a
-weak part meets its complements by document, range and distance: an interval join without all pairs of a document.
+weak part asks in every range that it lies in, so it meets its complements by document, range and distance: an interval
+join without all pairs of a document. Parts go through it without their text, as a long one is in many ranges.
 
 Defined cases: a null text is empty and has no spans; repeated rows are handled each on its own; an empty table gives
 an empty result; other columns are not looked at.
@@ -47,16 +48,17 @@ def parts(text: Column) -> tuple[Column, Column]:
 
 
 def linked(scanned: DataFrame, scope: int = SCOPE) -> DataFrame:
-    """Weak parts that have a complement in scope: row, x."""
+    """Weak parts that have a complement in scope: row, at (place in the row's weak parts); a part may come more than once."""
     role = F.create_map(*[F.lit(v) for kv in ROLE.items() for v in kv])
     weak = scanned.where(F.size("weak") > 0)
     every = weak.select("row", F.explode(F.concat("base", "weak")).alias("x")).select("row", role[F.col("x.kind")].alias("role"), F.col("x.s").alias("s"), F.col("x.e").alias("e"))
     reach = F.sequence(F.floor((F.col("s") - scope) / scope), F.floor((F.col("e") + scope) / scope))
     covers = every.withColumn("range", F.explode(reach)).distinct().alias("c")
-    asked = weak.select("row", F.explode("weak").alias("x")).withColumns({"role": role[F.col("x.kind")], "range": F.floor(F.col("x.s") / scope)}).alias("w")
+    asked = weak.select("row", F.posexplode("weak").alias("at", "x")).select("row", "at", role[F.col("x.kind")].alias("role"), F.col("x.s").alias("s"), F.col("x.e").alias("e"))
+    asked = asked.withColumn("range", F.explode(F.sequence(F.floor(F.col("s") / scope), F.floor(F.col("e") / scope)))).alias("w")
     near = (F.col("w.row") == F.col("c.row")) & (F.col("w.range") == F.col("c.range")) & (F.col("w.role") != F.col("c.role"))
-    near = near & (F.col("c.s") <= F.col("w.x.e") + scope) & (F.col("c.e") >= F.col("w.x.s") - scope)
-    return asked.join(covers, near, "left_semi").select("row", "x")
+    near = near & (F.col("c.s") <= F.col("w.e") + scope) & (F.col("c.e") >= F.col("w.s") - scope)
+    return asked.join(covers, near, "left_semi").select("row", "at")
 
 
 def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", scope: int = SCOPE) -> DataFrame:
@@ -65,9 +67,10 @@ def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", scope:
     whole = docs.select(F.monotonically_increasing_id().alias("row"), F.col(id_col).alias("id"), unmarked(F.col(text_col)).alias("text"))
     inside = lambda x: F.exists("base", lambda b: (b["s"] < x["e"]) & (b["e"] > x["s"]))
     scanned = settle(whole.select("row", "id", strict.alias("base"), weak.alias("weak")).withColumn("weak", F.filter("weak", lambda x: ~inside(x))))
-    added = linked(scanned, scope).groupBy("row").agg(F.collect_set("x").alias("added"))
+    places = linked(scanned, scope).groupBy("row").agg(F.array_sort(F.collect_set("at")).alias("places"))
     none = F.from_json(F.lit("[]"), SPAN)
-    return scanned.select("row", "id", "base").join(added, "row", "left").select("id", "base", F.coalesce("added", none).alias("added"))
+    added = F.transform("places", lambda at: F.get("weak", at))
+    return scanned.join(places, "row", "left").select("id", "base", F.coalesce(added, none).alias("added"))
 
 
 def op6(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -126,6 +126,13 @@ def test_weak_parts_need_a_complement(spark):
     assert got == {1: [], 2: ["key_id"], 3: []}
 
 
+def test_long_weak_parts_meet_complements_on_either_side(spark):
+    token, name = "aZ3/" * 150, "user: admin77"
+    texts = [f"{token} {name}", f"{name} {token}", token + " " * 256 + name, token + " " * 257 + name, "aZ3/" * 128 + " " * 256 + name]
+    got = {r["id"]: sorted(x["kind"] for x in r["added"]) for r in secrets_scan.scan(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()}
+    assert got == {i: [] if i == 3 else ["key_id", "opaque"] for i in range(5)}
+
+
 def test_redaction(docs):
     clean = {r["doc_id"]: r["text"] for r in pii.redact(docs).collect()}
     assert len(clean) == docs.count() and any("[email]" in (t or "") and "@" not in t for t in clean.values())
