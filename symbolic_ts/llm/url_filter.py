@@ -3,11 +3,11 @@
 A list is a table of dated changes: (kind, pattern, action, day), where kind is host, domain or prefix and action is add
 or remove. The changes of a pattern become validity intervals [from, to); a capture is evaluated against the intervals
 that hold its fetch day. Captures' keys are first reduced to distinct (key, day) pairs, so a host that holds any share of
-the captures meets the list once a day.
+the captures meets the list once a day. A capture's path prefixes are made at the depths that the list's prefixes have.
 
 Defined cases: a null url or day matches nothing; a change repeated counts once; of changes of one pattern on one day, a
-removal is the last; a removal without an entry has no effect; entries without a removal hold for good; empty tables
-give no matches; other columns are not looked at.
+removal is the last; a removal without an entry has no effect; entries without a removal hold for good; a domain entry of
+one label names only the host of that name, as in the SQL; empty tables give no matches; other columns are not looked at.
 """
 
 from __future__ import annotations
@@ -15,22 +15,18 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-#: Path segments of a url that prefix patterns may name.
-DEPTH = 3
-
 
 def host_of(url: Column) -> Column:
     return F.lower(F.regexp_extract(url, r"^[A-Za-z][A-Za-z0-9+.-]*://(?:[^/?#@]*@)?([^/?#:]+)", 1))
 
 
-def keys_of(url: Column) -> Column:
-    """Every (kind, pattern) that would name the url: its host, the host's parent domains, the host with path prefixes."""
+def keys_of(url: Column, depths: Column) -> Column:
+    """Every (kind, pattern) that would name the url: its host, the host's parent domains, the host with path prefixes of so many segments."""
     host = host_of(url)
     labels = F.split(host, r"\.")
     domains = F.transform(F.sequence(F.lit(1), F.greatest(F.size(labels) - 1, F.lit(1))), lambda i: F.array_join(F.slice(labels, i, F.size(labels)), "."))
     path = F.filter(F.split(F.regexp_extract(url, r"^[A-Za-z][A-Za-z0-9+.-]*://[^/?#]+(/[^?#]*)?", 1), "/"), lambda p: p != "")
-    depth = F.least(F.size(path), F.lit(DEPTH))
-    prefixes = F.when(depth > 0, F.transform(F.sequence(F.lit(1), F.greatest(depth, F.lit(1))), lambda i: F.concat(host, F.lit("/"), F.array_join(F.slice(path, 1, i), "/")))).otherwise(F.from_json(F.lit("[]"), "array<string>"))
+    prefixes = F.transform(F.filter(depths, lambda n: n <= F.size(path)), lambda n: F.concat(host, F.lit("/"), F.array_join(F.slice(path, F.lit(1), n), "/")))
     named = lambda kind, xs: F.transform(xs, lambda x: F.struct(F.lit(kind).alias("kind"), x.alias("pattern")))
     found = F.concat(F.array(F.struct(F.lit("host").alias("kind"), host.alias("pattern"))), named("domain", domains), named("prefix", prefixes))
     return F.when(F.length(host) > 0, F.array_distinct(found))
@@ -46,7 +42,10 @@ def intervals(changes: DataFrame) -> DataFrame:
 
 def matches(captures: DataFrame, changes: DataFrame, id_col: str, url_col: str, day_col: str) -> DataFrame:
     """(id, kind, pattern) of every entry active at a capture's fetch day."""
-    keyed = captures.select(F.col(id_col).alias("id"), F.col(day_col).alias("day"), F.explode(keys_of(F.col(url_col))).alias("k")).select("id", "day", "k.*")
+    segments = F.size(F.split("pattern", "/")) - 1
+    depths = changes.where("kind = 'prefix'").agg(F.collect_set(F.when(segments > 0, segments)).alias("depths"))
+    fetched = captures.select(F.col(id_col).alias("id"), F.col(day_col).alias("day"), F.col(url_col).alias("url")).crossJoin(F.broadcast(depths))
+    keyed = fetched.select("id", "day", F.explode(keys_of(F.col("url"), F.col("depths"))).alias("k")).select("id", "day", "k.*")
     asked = keyed.select("kind", "pattern", "day").distinct()
     held = intervals(changes).withColumnsRenamed({"kind": "_kind", "pattern": "_pattern"})
     on = (asked["kind"] == held["_kind"]) & (asked["pattern"] == held["_pattern"]) & (asked["day"] >= held["since"]) & (held["until"].isNull() | (asked["day"] < held["until"]))

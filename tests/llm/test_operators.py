@@ -225,6 +225,15 @@ def test_url_filter(spark):
     assert url_filter.drop_blocked(pages, changes).columns == pages.columns
 
 
+def test_url_filter_prefixes_of_any_depth(spark):
+    deep = "h.example.com/" + "/".join("abcdefgh")
+    changes = spark.createDataFrame([("prefix", "h.example.com/a/b/c/d", "add", 1), ("prefix", deep, "add", 1), ("prefix", "h.example.com/a", "add", 9), ("prefix", None, "add", 1)], "kind string, pattern string, action string, day int")
+    pages = spark.createDataFrame([(1, f"http://{deep}?q", 2), (2, "http://h.example.com/a/b/c/d/x", 2), (3, "http://h.example.com/a/b/c", 2), (4, "http://h.example.com/a/b/c/dd", 2), (5, f"http://{deep}/i/j", 9), (6, "http://h.example.com", 9)], "page_id long, url string, day int")
+    got = {r["page_id"]: r["n_entries"] for r in url_filter.evaluate(pages, changes).collect()}
+    assert got == {1: 2, 2: 1, 3: 0, 4: 0, 5: 3, 6: 0}
+    assert sorted(r["page_id"] for r in url_filter.drop_blocked(pages, changes).collect()) == [3, 4, 6]
+
+
 def benchmark_words(t):
     return re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", re.sub("[A-Z]", lambda m: m.group().lower(), t or ""))
 
