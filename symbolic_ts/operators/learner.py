@@ -20,7 +20,7 @@ from pyspark.sql import types as T
 
 from ..functions.discretize import FIXED, Spec, as_tokens, sax_chars, sax_words, tokens, xslice_tokens, yslice, znorm
 from ..functions import fast
-from ..functions.distance import neighbours
+from ..functions.distance import neighbours, run_distance
 from . import local
 from .loss import LOSSES, SCALE, Settings, better, bound, penalty, slope_at, step_length
 
@@ -68,22 +68,35 @@ def runs_at(segs: Column, k: Column | int) -> Column:
     return F.array_distinct(F.flatten(F.transform(segs, of)))
 
 
-def masses(df: DataFrame, k: int, n_classes: int, survivors: DataFrame | None = None, theta: int = 0, letters: int = 4) -> DataFrame:
-    """run, pos_mass, neg_mass (arrays of long by class) of all runs of k symbols whose prefix survives. df: segs, y, v (scaled weights)."""
-    observed = df.select("y", "v", F.explode(runs_at(F.col("segs"), k)).alias("run"))
-    if theta:
-        plain = F.replace("run", F.lit(SEPARATOR), F.lit(""))
-        near = F.transform(neighbours(plain, letters, theta), lambda r: F.array_join(F.split(r, ""), SEPARATOR))
-        row = df.select("series_id", "y", "v", F.explode(runs_at(F.col("segs"), k)).alias("run"))
-        known = row.select("run").distinct()
-        each = row.select("series_id", "y", "v", F.explode(near).alias("run")).distinct()
-        observed = each.join(known, "run", "left_semi").select("y", "v", "run")
-    if survivors is not None:
+def masses(df: DataFrame, k: int, n_classes: int, survivors: DataFrame | None = None, theta: int = 0, letters: int = 4, settings: Settings = Settings(), word: int = 1) -> DataFrame:
+    """run, pos_mass, neg_mass, pos_top, neg_top (arrays of long by class) of all runs of k symbols whose prefix survives. df: segs, y, v (scaled weights).
+
+    Masses are weighted by similarity where settings say so; the tops are what the bound takes, without weights for similarity_len."""
+
+    def live(runs: DataFrame) -> DataFrame:
         prefix = F.array_join(F.slice(F.split("run", SEPARATOR), 1, k - 1), SEPARATOR)
-        observed = observed.withColumn("prefix", prefix).join(survivors.withColumnRenamed("run", "prefix"), "prefix", "left_semi")
-    side = lambda c, s: F.coalesce(F.sum(F.when(F.get("y", F.lit(c)) == s, F.get("v", F.lit(c)))), F.lit(0)).cast("long")
-    out = observed.groupBy("run").agg(*[side(c, s).alias(f"{name}{c}") for c in range(n_classes) for name, s in (("p", 1), ("q", -1))])
-    return out.select("run", F.array(*[F.col(f"p{c}") for c in range(n_classes)]).alias("pos_mass"), F.array(*[F.col(f"q{c}") for c in range(n_classes)]).alias("neg_mass"))
+        return runs.withColumn("prefix", prefix).join(survivors.withColumnRenamed("run", "prefix"), "prefix", "left_semi") if survivors is not None else runs
+
+    v, top = (lambda c: F.get("v", F.lit(c))), (lambda c: F.get("v", F.lit(c)))
+    if theta:
+        row = df.select("series_id", "y", "v", F.explode(runs_at(F.col("segs"), k)).alias("own"))
+        known = live(row.select(F.col("own").alias("run")).distinct())
+        plain = lambda name: F.replace(name, F.lit(SEPARATOR), F.lit(""))
+        near = F.transform(neighbours(plain("own"), letters, theta), lambda r: F.array_join(F.split(r, ""), SEPARATOR))
+        observed = row.withColumn("run", F.explode(near)).join(known, "run", "left_semi")
+        if settings.weight == "indicator":
+            observed = observed.select("series_id", "y", "v", "run").distinct()
+        else:
+            observed = observed.groupBy("series_id", "y", "v", "run").agg(F.min(run_distance(plain("own"), plain("run"))).alias("distance"))
+            z = (settings.letters - 1) * (word if settings.weight == "similarity" else k)
+            v = lambda c: F.rint(F.get("v", F.lit(c)) * (1.0 - F.col("distance") / float(z))).cast("long")
+            top = v if settings.weight == "similarity" else top
+    else:
+        observed = live(df.select("y", "v", F.explode(runs_at(F.col("segs"), k)).alias("run")))
+    side = lambda x, c, s: F.coalesce(F.sum(F.when(F.get("y", F.lit(c)) == s, x(c))), F.lit(0)).cast("long")
+    columns = [(name, x, s) for name, x, s in (("pos_mass", v, 1), ("neg_mass", v, -1), ("pos_top", top, 1), ("neg_top", top, -1))]
+    out = observed.groupBy("run").agg(*[side(x, c, s).alias(f"{name}{c}") for c in range(n_classes) for name, x, s in columns])
+    return out.select("run", *[F.array(*[F.col(f"{name}{c}") for c in range(n_classes)]).alias(name) for name, _, _ in columns])
 
 
 def weights(loss: str, score: Column, y: Column) -> Column:
@@ -99,6 +112,11 @@ class DistributedFit:
         self.spark, self.classes, self.s = df.sparkSession, classes, settings
         state = one_vs_all(df, classes).select("series_id", "segs", "y", F.array_repeat(F.lit(0.0), len(classes)).alias("score"))
         self.state = state.persist()
+        longest = F.max(F.array_max(F.transform("segs", F.size)))
+        last = F.max(F.array_max(F.transform(F.flatten("segs"), F.ascii))) if settings.theta else F.lit(0)
+        found = self.state.agg(longest, last).first()
+        # As in the local mode: runs go to the longest segment, and a tolerance takes in all letters that occur.
+        self.word, self.letters = max(found[0] or 1, 1), max(settings.letters, (found[1] or 0) - 96)
         self.beta = [{} for _ in classes]
         self.trace: list[tuple] = []
 
@@ -114,9 +132,9 @@ class DistributedFit:
                 for j in range(1, len(parts) + 1):
                     key = SEPARATOR.join(parts[:j])
                     below[c][key] = max(below[c].get(key, 0.0), abs(s.alpha * np.sign(b) + (1 - s.alpha) * b))
-        top = s.max_len or 32
+        top = s.max_len or self.word
         while k <= top:
-            level = masses(df, k, n, survivors, s.theta, s.letters).persist()
+            level = masses(df, k, n, survivors, s.theta, self.letters, s, self.word).persist()
             heads = []
             for c in range(n):
                 p, q = F.get("pos_mass", F.lit(c)), F.get("neg_mass", F.lit(c))
@@ -139,7 +157,7 @@ class DistributedFit:
             keep = F.lit(not s.prune)
             for c in range(n):
                 tau = abs(found[c][0]) if found[c] else 0.0
-                most = F.greatest(F.get("pos_mass", F.lit(c)), F.get("neg_mass", F.lit(c))) / float(SCALE)
+                most = F.greatest(F.get("pos_top", F.lit(c)), F.get("neg_top", F.lit(c))) / float(SCALE)
                 mu = most - F.least(F.lit(s.C * s.alpha), most)
                 for r, size in below[c].items():
                     if r.count(SEPARATOR) == k - 1:
@@ -151,13 +169,19 @@ class DistributedFit:
         return [(f[0], f[1], visited, pruned) if f else None for f in found]
 
     def _x(self, run: str) -> Column:
-        """Whether a row has the run, within the tolerance."""
+        """Whether a row has the run, within the tolerance; its similarity where settings say so."""
         k, s = run.count(SEPARATOR) + 1, self.s
+        runs = runs_at(F.col("segs"), k)
         if not s.theta:
-            return F.array_contains(runs_at(F.col("segs"), k), run).cast("double")
+            return F.array_contains(runs, run).cast("double")
         letters = run.replace(SEPARATOR, "")
-        near = [SEPARATOR.join(r) for r in _around(letters, s.letters, s.theta)]
-        return F.arrays_overlap(runs_at(F.col("segs"), k), F.array(*map(F.lit, near))).cast("double")
+        at = {}
+        for r in _around(letters, self.letters, s.theta):
+            at.setdefault(sum(abs(ord(a) - ord(b)) for a, b in zip(r, letters, strict=True)), []).append(F.lit(SEPARATOR.join(r)))
+        x = F.lit(0.0)
+        for d in sorted(at, reverse=True):
+            x = F.when(F.arrays_overlap(runs, F.array(*at[d])), float(s.x(np.array(d), k, self.word))).otherwise(x)
+        return x
 
     def run(self) -> DistributedFit:
         s, loss = self.s, LOSSES[self.s.loss]
@@ -256,7 +280,7 @@ def fit(df: DataFrame, settings: Settings = Settings(), mode: str = "auto") -> M
         done = DistributedFit(df, targets, settings).run()
         betas = [{r: b for r, b in beta.items() if b} for beta in done.beta]
         order = [{r: i + 1 for i, r in enumerate(b)} for b in betas]
-        trace, alphabet = done.trace, []
+        trace, alphabet = done.trace, [chr(97 + i) for i in range(done.letters)] if settings.theta else []
     else:
         # Every class is a task of its own; the symbols of all come with it, at most LOCAL_SYMBOLS.
         alphabet = [r[0] for r in df.select(F.explode(F.flatten("segs")).alias("s")).distinct().orderBy("s").collect()]

@@ -127,6 +127,23 @@ def test_distributed_mode_is_local_mode(spark):
         assert a.betas[0] == {r: -v for r, v in a.betas[1].items()}
 
 
+@pytest.mark.parametrize("weight", ["similarity", "similarity_len"])
+def test_distributed_mode_is_local_mode_with_similarity_and_more_letters(spark, weight):
+    rng = np.random.default_rng(2)
+    segs = [["".join(rng.choice(list("abcdef"), 3))] for _ in range(8)]
+    df = spark.createDataFrame([(i, "np"[i % 2], [list(x) for x in row]) for i, row in enumerate(segs)], "series_id long, cls string, segs array<array<string>>")
+    s = Settings(theta=1, weight=weight, max_iter=1, tol=0)
+    a, b = L.fit(df, s, "local"), L.fit(df, s, "distributed")
+    assert list(a.betas[1]) == list(b.betas[1]) and a.alphabet == b.alphabet
+    assert list(a.betas[1].values()) == pytest.approx(list(b.betas[1].values()), abs=1e-6)
+
+
+def test_limits_of_the_distributed_mode_come_from_the_data(spark):
+    df = spark.createDataFrame([(0, "n", [["a"] * 34]), (1, "p", [["f"] * 40, []])], "series_id long, cls string, segs array<array<string>>")
+    made = L.DistributedFit(df, ["p"], Settings(theta=1))
+    assert (made.word, made.letters) == (40, 6)
+
+
 def test_theta_zero_is_exact_and_saved_models_score_the_same(spark, tmp_path):
     train = S.cbf(spark, 24, 40)
     fitted = L.SeriesClassifier(settings=Settings(max_iter=4)).fit(train)
