@@ -1,7 +1,11 @@
 """Connected components of a table of links, by alternating large and small stars.
 
 Every round is two aggregations and joins; tables between rounds are written to the shared folder. A node that holds
-many links meets them through a broadcast of at most HOT_KEYS rows."""
+many links meets them through a broadcast of at most HOT_KEYS rows. Rounds go on until no link changes, which takes
+about the logarithm of the longest chain.
+
+Defined cases: loops and repeated links do not matter; links with a null end are left out; an empty table gives an empty
+result; other columns are not looked at."""
 
 from __future__ import annotations
 
@@ -10,9 +14,6 @@ from pyspark.sql import functions as F
 
 from .work import join_grouped, settle
 
-#: Rounds until no link changes grow with the logarithm of the longest chain; so many are never needed.
-ROUNDS = 60
-
 
 def _star(links: DataFrame, total: int, large: bool) -> DataFrame:
     """links: (a, b), a < b. large: each node's larger neighbours move to the smallest of all; else its smaller ones."""
@@ -30,7 +31,7 @@ def components(links: DataFrame) -> DataFrame:
     """(id, component): the smallest id that each linked id reaches. links: (a, b) in any order; loops do not matter."""
     now = settle(links.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).where("a < b").distinct())
     state = None
-    for _ in range(ROUNDS):
+    while True:
         total, fresh = now.count(), now.agg(F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first()[0]
         if total == 0 or state == (total, fresh):
             break

@@ -4,8 +4,11 @@ Documents are dealt to memtables; each flushes a run of (digest, survivor, count
 Bloom filter per run. Compaction merges only entries that another run's filter may hold. Groups of two or more then
 have their bytes compared before a document counts as a copy.
 
-Defined cases: a null text is the empty text; rows with a null id never survive a group that has an id; a repeated
-row is a copy of itself; an empty table gives an empty result; other columns of the input are not looked at.
+One row of a group stays, whatever ids repeat: of rows with the surviving id, the first of the table.
+
+Defined cases: a null text is the empty text, and a very long one is digested whole; a row without an id stays only where
+no row of its group has one; a repeated row is a copy of itself, and one of them stays; an empty table gives an empty
+result; other columns of the input, whatever their names, are not looked at.
 """
 
 from __future__ import annotations
@@ -13,7 +16,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .work import HOT_KEYS, documents, join_grouped, settle, without
+from .work import HOT_KEYS, documents, join_grouped, numbered, settle, without
 
 #: Bits of filter for each entry of a run.
 FILTER_BITS = 16
@@ -33,19 +36,23 @@ class DigestIndex:
     def __init__(self, docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", keep: str = "smallest", memtables: int = 4, digest=None):
         if keep not in ("smallest", "largest"):
             raise ValueError(f"keep: {keep!r}")
-        self.pick = F.min if keep == "smallest" else F.max
         self.memtables = memtables
-        text = F.coalesce(F.col(text_col), F.lit(""))
+        self.docs, self.row = numbered(docs)
+        text = F.coalesce(F.col(f"`{text_col}`").cast("string"), F.lit(""))
         digest = digest or (lambda c: F.unhex(F.sha2(c, 256)))
-        self.source = docs.select(F.col(id_col).alias("id"), text.alias("text"), digest(text).alias("digest"), F.xxhash64(text).alias("fp"))
-        self.entries = settle(self.source.select("id", "digest", "fp"))
+        self.source = self.docs.select(F.col(f"`{id_col}`").alias("id"), F.col(self.row).alias("row"), text.alias("text"), digest(text).alias("digest"), F.xxhash64(text).alias("fp"))
+        self.entries = settle(self.source.select("id", "row", "digest", "fp"))
+        # The survivor comes first or last in this order; null ids come last, and of one id's rows the first wins.
+        some, place = (F.col("id").isNull(), F.col("row")) if keep == "smallest" else (F.col("id").isNotNull(), -F.col("row"))
+        self.order = F.struct(some.alias("some"), F.col("id").alias("id"), place.alias("place"), F.col("row").alias("row"))
+        self.pick = F.min if keep == "smallest" else F.max
         self.total = self.entries.count()
 
     def flush(self) -> None:
         """Memtables to sorted runs, with a filter each: words of 64 bits, two bits for an entry."""
-        table = F.pmod(F.xxhash64("id"), F.lit(self.memtables)).cast("int").alias("run")
+        table = F.pmod(F.xxhash64("row"), F.lit(self.memtables)).cast("int").alias("run")
         self.runs = settle(
-            self.entries.groupBy(table, "digest", "fp").agg(self.pick("id").alias("keep"), F.count("*").alias("n")).sortWithinPartitions("run", "digest")
+            self.entries.groupBy(table, "digest", "fp").agg(self.pick(self.order).alias("keep"), F.count("*").alias("n")).sortWithinPartitions("run", "digest")
         )
         self.keyed = self.runs.withColumns(_places(max(self.total * FILTER_BITS // 64, 64)))
         self.filters = self.keyed.groupBy("run", "word").agg(F.bit_or("bits").alias("held"))
@@ -67,7 +74,7 @@ class DigestIndex:
         # A filter of the hits, of bounded size, keeps nearly all other texts out of the shuffle.
         places = _places(min(max(self.total * FILTER_BITS // 64, 64), SENT_WORDS))
         held = hits.withColumns(places).groupBy("word").agg(F.bit_or("bits").alias("held"))
-        texts = self.source.drop("id").withColumns(places).join(F.broadcast(held), "word").where(F.col("held").bitwiseAND(F.col("bits")) == F.col("bits")).drop("word", "bits", "held")
+        texts = self.source.drop("id", "row").withColumns(places).join(F.broadcast(held), "word").where(F.col("held").bitwiseAND(F.col("bits")) == F.col("bits")).drop("word", "bits", "held")
         rows = texts.join(hot, ["digest", "fp"]).unionByName(texts.join(hot, ["digest", "fp"], "left_anti").join(cold, ["digest", "fp"]))
         texts_of = rows.groupBy("digest", "fp", "text").agg(F.count("*").alias("n")).groupBy("digest", "fp").agg(F.count("*").alias("texts"), F.sum("n").alias("seen"))
         checked = hits.join(texts_of, ["digest", "fp"]).withColumn(
@@ -76,11 +83,12 @@ class DigestIndex:
         return settle(checked.select("digest", "fp", "keep", "n"))
 
     def classes(self) -> DataFrame:
-        """A row per document: id, digest, keep, n, kept."""
+        """A row per document: id, row, digest, keep, n, kept."""
         self.flush()
         groups = self.verify(self.compact())
         rows = join_grouped(self.entries, groups, ["digest", "fp"], "n", self.total)
-        return rows.select("id", "digest", F.coalesce("keep", "id").alias("keep"), F.coalesce("n", F.lit(1)).cast("long").alias("n")).withColumn("kept", F.coalesce(F.col("id") == F.col("keep"), F.col("n") == 1))
+        alone = F.col("keep").isNull()
+        return rows.select("id", "row", "digest", F.when(alone, F.col("id")).otherwise(F.col("keep.id")).alias("keep"), F.coalesce("n", F.lit(1)).cast("long").alias("n"), (alone | (F.col("row") == F.col("keep.row"))).alias("kept"))
 
 
 def exact_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", keep: str = "smallest", memtables: int = 4) -> DataFrame:
@@ -90,8 +98,10 @@ def exact_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
 
 
 def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", keep: str = "smallest") -> DataFrame:
-    """The documents whose text no other of smaller (or larger) id has, with all their columns; rows that repeat an id stay together."""
-    return without(docs, settle(exact_dedup(docs, id_col, text_col, keep).where("not kept").select(id_col)), id_col)
+    """One row of each text, the one with the smallest (or largest) id, with all its columns."""
+    index = DigestIndex(docs, id_col, text_col, keep)
+    gone = settle(index.classes().where("not kept").select(F.col("row").alias(index.row)))
+    return without(index.docs, gone, index.row)
 
 
 def op2(spark: SparkSession, sf_dir: str) -> DataFrame:

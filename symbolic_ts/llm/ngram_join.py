@@ -1,19 +1,25 @@
-"""Similarity join on word shingles with exact results: documents link at Jaccard similarity SHARE or more.
+"""Similarity join on word shingles: documents link at Jaccard similarity SHARE or more.
 
-1. A document becomes the sorted array of its shingles' hashes; documents with equal sets are one class.
+1. A document becomes the sorted array of its shingles' hashes, made once and kept; documents with equal sets are one class.
 2. In an order that all documents share (shingles that are frequent last, else by hash) two linked sets have one of
-   their first n - ceil(SHARE n) + 1 shingles in common. A tile holds the classes of one such shingle; in it, only
-   classes of the same or the next band of sizes meet.
-   The places of that shingle in either order bound the overlap too.
+   their first n - ceil(SHARE n) + 1 shingles in common. A tile holds the classes of one such shingle in the order of
+   their sizes; in it, a class meets those up to the size bound. The places of that shingle in either order bound the overlap too.
 3. A class also has a bitmap, the parity of its shingles' hashes modulo the width. Bits in which two bitmaps differ are at most
    as many as shingles in one set only, which bounds the overlap from above; pairs that cannot reach SHARE go.
 4. The rest intersect their sorted arrays.
 
-Large groups of near copies do not yield all their pairs: classes that agree in a short sketch first link to the least
-of them, and tiles compare only classes that these links have not joined.
+Large groups of near copies do not yield all their pairs: classes that agree in a short sketch first link to the most typical
+of them, and tiles compare only classes that these links have not joined. A tile of a frequent shingle is split: the
+classes of its largest group in blocks of TILE, each of which meets the other classes, in blocks of TILE as well.
+All rows are told apart by a number of their own, never by id.
+
+Shingles are compared by hashes of 64 bits and classes by two sums of them; a wrong link needs equal hashes among the
+shingles of one pair of texts, with a chance below n * m / 2**64 for sets of n and m.
 
 Defined cases: null or empty texts have empty sets and link with nothing; fewer words than a shingle are one shingle;
-repeated rows are equal sets; an empty table gives an empty result.
+repeated rows, and rows that share an id or have none, are documents of their own, and component_id is the smallest id that is not
+null (null if there is none); a very long text is one block; an empty table gives an empty result; other columns,
+whatever their names, are not looked at.
 """
 
 from __future__ import annotations
@@ -27,7 +33,7 @@ from pyspark.sql import functions as F
 
 from .bytescan import Powers, Rolling, blocks, columns, mix
 from .components import components
-from .work import documents, join_grouped, likely, settle, without
+from .work import documents, fresh, join_grouped, numbered, settle, without
 
 U = np.uint64
 WORDS = 5
@@ -38,16 +44,19 @@ FREQUENT, SENT = 24, 300_000
 #: Counted are so many times the shingles that the prefix takes.
 EXTRA = 1.25
 SKETCHES = 4
+#: Classes in a block of a split tile; bytes of text that are hashed at a time; pairs that a task holds before it hands them on.
+TILE, BLOCK, HELD = 4096, 1 << 19, 250_000
 SEPARATOR = np.zeros(256, dtype=bool)
 SEPARATOR[[0x20, 0x09, 0x0A, 0x0B, 0x0C, 0x0D]] = True
 LOWER = np.arange(256, dtype=np.uint8)
 LOWER[0x41:0x5B] += 32
+NONE = np.zeros(0, dtype=U)
 
 
-def shingle_sets(batch: pa.RecordBatch, text: int, powers: Powers, words: int = WORDS) -> Iterator[np.ndarray]:
-    """The sorted distinct shingle hashes of each row's text."""
+def shingle_sets(batch: pa.RecordBatch, text: int, powers: Powers, words: int = WORDS) -> Iterator[tuple[int, list[np.ndarray]]]:
+    """(first row, the sorted distinct shingle hashes of each row) of blocks of the batch's rows."""
     data, offsets = columns(batch, text)
-    for first, last in blocks(offsets):
+    for first, last in blocks(offsets, BLOCK):
         lo, hi = int(offsets[first]), int(offsets[last])
         block, cuts = LOWER[data[lo:hi]], (offsets[first : last + 1] - lo).astype(np.int64)
         rolling = Rolling(block, powers)
@@ -64,17 +73,19 @@ def shingle_sets(batch: pa.RecordBatch, text: int, powers: Powers, words: int =
         for k in range(min(words, n)):
             joined[: n - k] = mix(joined[: n - k] * U(0x100000001B3) + w[k:]) if k else w
         of_row = np.searchsorted(starts, cuts)
+        sets = []
         for i in range(last - first):
             a, b = int(of_row[i]), int(of_row[i + 1])
             if b - a >= words:
-                yield np.unique(joined[a : b - words + 1])
+                sets.append(np.unique(joined[a : b - words + 1]))
             elif b > a:
                 h = U(b - a)
                 for x in w[a:b]:
-                    h = mix(np.array([h * U(0x100000001B3) + x], dtype=U))[0]
-                yield np.array([h ^ U(0x5DEECE66D)], dtype=U)
+                    h = mix(np.array([h], dtype=U) * U(0x100000001B3) + x)[0]
+                sets.append(np.array([h ^ U(0x5DEECE66D)], dtype=U))
             else:
-                yield np.zeros(0, dtype=U)
+                sets.append(NONE)
+        yield first, sets
 
 
 def bitmap(hashes: np.ndarray) -> bytes:
@@ -96,41 +107,79 @@ def differing(a: bytes, b: bytes) -> int:
     return int(np.bitwise_count(x ^ y).sum())
 
 
-def _ordered_tokens(h: np.ndarray, last: np.ndarray, extra: float = 1.0) -> np.ndarray:
-    """The first shingles of a set in the common order, as many as the prefix needs (times extra)."""
-    n = len(h)
-    take = int((n - (SHARE_NUM * n + SHARE_DEN - 1) // SHARE_DEN) * extra) + 1 if n else 0
-    if len(last) and n:
-        at = np.minimum(np.searchsorted(last, h), len(last) - 1)
-        often = last[at] == h
-        if often.any():
-            h = np.concatenate([h[~often], h[often]])
-    return h[:take]
+def _known(h: np.ndarray, last: np.ndarray) -> np.ndarray:
+    return last[np.minimum(np.searchsorted(last, h), len(last) - 1)] == h if len(last) else np.zeros(len(h), bool)
+
+
+def _first(n: int, extra: float = 1.0) -> int:
+    """Shingles that the prefix of a set of n needs (times extra)."""
+    return int((n - (SHARE_NUM * n + SHARE_DEN - 1) // SHARE_DEN) * extra) + 1 if n else 0
+
+
+def _totals(flat: np.ndarray, sizes: np.ndarray, how: np.ufunc, empty: int) -> np.ndarray:
+    """how of each stretch of flat, whose sizes are given."""
+    out, full = np.full(len(sizes), empty, dtype=U), sizes > 0
+    if full.any():
+        out[full] = how.reduceat(flat, np.r_[0, np.cumsum(sizes[full])[:-1]])
+    return out
 
 
-def _frequent(docs: DataFrame) -> np.ndarray:
-    """Hashes of shingles that more than FREQUENT documents have among their first ones: the SENT most frequent of them.
+HASHED = "n int, k1 long, k2 long, sketch array<long>, bits binary, hashes binary"
+
+
+def _hashed(docs: DataFrame, id_col: str, text_col: str, row: str) -> DataFrame:
+    """A row per document: at (its number from now on), id, row, n, k1, k2, sketch, bits, hashes. The only pass over texts."""
+    keys = docs.select(F.monotonically_increasing_id().alias("at"), F.col(f"`{id_col}`").cast("long").alias("id"), F.col(row).alias("row"), F.col(f"`{text_col}`").cast("string").alias("text"))
+
+    def build(batches):
+        powers = Powers()
+        for batch in batches:
+            for first, sets in shingle_sets(batch, 3, powers):
+                sizes, flat = np.array([len(s) for s in sets]), np.concatenate(sets)
+                one = lambda k: _totals(mix(flat ^ mix(np.array([k], dtype=U))), sizes, np.minimum, 0)  # noqa: E731, B023
+                sketch = np.stack([mix(mix(one(2 * k + 1)) + one(2 * k + 2)) for k in range(SKETCHES)], axis=1)[sizes > 0].ravel().view(np.int64)
+                offsets = np.r_[0, np.cumsum((sizes > 0) * SKETCHES)].astype(np.int32)
+                made = [
+                    pa.array(sizes.astype(np.int32)),
+                    pa.array(_totals(mix(flat), sizes, np.add, 0).view(np.int64)),
+                    pa.array(_totals(mix(flat ^ U(0xA5A5A5A5A5A5A5A5)), sizes, np.add, 0).view(np.int64)),
+                    pa.ListArray.from_arrays(pa.array(offsets), pa.array(sketch)),
+                    pa.array([bitmap(s) for s in sets], pa.binary()),
+                    pa.array([s.tobytes() for s in sets], pa.binary()),
+                ]
+                kept = [batch.column(i).slice(first, len(sets)) for i in range(3)]
+                yield pa.RecordBatch.from_arrays([*kept, *made], names=["at", "id", "row", "n", "k1", "k2", "sketch", "bits", "hashes"])
+
+    return settle(keys.mapInArrow(build, f"at long, id long, row {dict(keys.dtypes)['row']}, {HASHED}"))
+
+
+def _sets(batch: pa.RecordBatch, column: int) -> Iterator[np.ndarray]:
+    for x in batch.column(column):
+        yield np.frombuffer(x.as_buffer(), dtype=U)
+
+
+def _frequent(classes: DataFrame) -> np.ndarray:
+    """Hashes of shingles that more than FREQUENT classes have among their first ones: the SENT most frequent of them.
 
     Which these are never matters for what links, only for the size of tiles."""
 
     def rows(batches, last):
-        powers, none = Powers(), np.zeros(0, dtype=U)
         for batch in batches:
             tokens = []
-            for h in shingle_sets(batch, 0, powers):
-                first = _ordered_tokens(h, none, EXTRA)
+            for h in _sets(batch, 0):
+                first = h[: _first(len(h), EXTRA)]
                 if last is None:
                     tokens.append(first)
                 # Where so many are frequent that the order's first ones were not counted, the others are.
-                elif len(first) and len(last) and (last[np.minimum(np.searchsorted(last, first), len(last) - 1)] == first).sum() > len(first) - len(_ordered_tokens(h, none)):
+                elif _known(first, last).sum() > len(first) - _first(len(h)):
                     tokens.append(h[len(first) :])
-            h, n = np.unique(np.concatenate(tokens), return_counts=True) if tokens else (none, np.zeros(0, np.int64))
+            h, n = np.unique(np.concatenate(tokens), return_counts=True) if tokens else (NONE, np.zeros(0, np.int64))
             yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(n.astype(np.int32))], names=["h", "n"])
 
     found = None
     for _ in range(2):
-        sent = docs.sparkSession.sparkContext.broadcast(found)
-        counted = docs.select("text").mapInArrow(lambda batches, sent=sent: rows(batches, sent.value), "h long, n int").repartition("h")
+        sent = classes.sparkSession.sparkContext.broadcast(found)
+        counted = classes.select("hashes").mapInArrow(lambda batches, sent=sent: rows(batches, sent.value), "h long, n int").repartition("h")
         counted = counted.groupBy("h").agg(F.sum("n").alias("n")).where(F.col("n") > FREQUENT)
         top = [r[0] for r in counted.orderBy(F.desc("n"), "h").limit(SENT).select("h").collect()]
         more = np.array(top, dtype=np.int64).view(U)
@@ -138,136 +187,189 @@ def _frequent(docs: DataFrame) -> np.ndarray:
     return found
 
 
-def _features(docs: DataFrame, frequent: np.ndarray) -> DataFrame:
-    sent = docs.sparkSession.sparkContext.broadcast(frequent)
+def _tokens(classes: DataFrame, frequent: np.ndarray) -> DataFrame:
+    """classes: (at, c, hashes). Their prefixes, a row per shingle: token, i (its place), at, n, c, often."""
+    sent = classes.sparkSession.sparkContext.broadcast(frequent)
 
     def build(batches):
-        powers, last = Powers(), sent.value
+        last = sent.value
         for batch in batches:
-            out = {k: [] for k in ("n", "k1", "k2", "prefix", "sketch", "bits")}
-            for h in shingle_sets(batch, 1, powers):
-                n = len(h)
-                out["n"].append(n)
-                out["k1"].append(int(mix(h).sum(dtype=U).view(np.int64)) if n else 0)
-                out["k2"].append(int(mix(h ^ U(0xA5A5A5A5A5A5A5A5)).sum(dtype=U).view(np.int64)) if n else 0)
-                out["prefix"].append(_ordered_tokens(h, last).view(np.int64))
-                out["sketch"].append([int(mix(mix(h ^ mix(np.array([2 * k + 1], dtype=U))).min(keepdims=True) + mix(h ^ mix(np.array([2 * k + 2], dtype=U))).min(keepdims=True))[0].view(np.int64)) for k in range(SKETCHES)] if n else [])
-                out["bits"].append(bitmap(h))
-            yield pa.RecordBatch.from_arrays(
-                [batch.column(0), pa.array(out["n"], pa.int32()), pa.array(out["k1"], pa.int64()), pa.array(out["k2"], pa.int64()), pa.array(out["prefix"], pa.list_(pa.int64())), pa.array(out["sketch"], pa.list_(pa.int64())), pa.array(out["bits"], pa.binary())],
-                names=["id", "n", "k1", "k2", "prefix", "sketch", "bits"],
-            )
-
-    return settle(docs.select("id", "text").mapInArrow(build, "id long, n int, k1 long, k2 long, prefix array<long>, sketch array<long>, bits binary"))
+            at, c = batch.column(0).to_numpy(), batch.column(1).to_numpy()
+            for a in range(0, batch.num_rows, 500):
+                parts, marks, sizes = [], [], []
+                for h in _sets(batch.slice(a, 500), 2):
+                    take, often = _first(len(h)), _known(h, last)
+                    parts.append(np.concatenate([h[~often], h[often]])[:take])
+                    marks.append(np.arange(take) >= len(h) - int(often.sum()))
+                    sizes.append((take, len(h)))
+                take, n = np.array(sizes).T
+                whose = np.repeat(np.arange(len(take)), take)
+                place = np.arange(len(whose)) - np.repeat(np.cumsum(take) - take, take)
+                yield pa.RecordBatch.from_arrays(
+                    [pa.array(np.concatenate(parts).view(np.int64)), pa.array(place.astype(np.int32)), pa.array(at[a : a + 500][whose]), pa.array(n[whose].astype(np.int32)), pa.array(c[a : a + 500][whose]), pa.array(np.concatenate(marks))],
+                    names=["token", "i", "at", "n", "c", "often"],
+                )
+
+    return classes.select("at", "c", "hashes").mapInArrow(build, "token long, i int, at long, n int, c long, often boolean")
+
+
+def _split(often: DataFrame) -> DataFrame:
+    """Rows of frequent tiles, dealt to blocks: token, part, i, at, n, c, block. Tiles of one group have nothing to compare.
+
+    The blocks of a tile's largest group are numbered first. A part is a pair of blocks, not both of that group; rows of
+    one block meet in the part of the block with itself."""
+    groups = often.groupBy("token", "c").agg(F.count("*").alias("n")).groupBy("token").agg(F.sum("n").alias("rows"), F.max(F.struct("n", "c")).alias("main"), F.count("*").alias("groups"))
+    blocks_ = lambda n: F.ceil(n / F.lit(TILE)).cast("int")
+    mixed = groups.where("groups > 1").select("token", F.col("main.c").alias("main"), blocks_(F.col("main.n")).alias("own"), blocks_(F.col("rows") - F.col("main.n")).alias("others"))
+    # At most 2 * SENT rows.
+    met = often.join(F.broadcast(mixed), "token")
+    block = F.when(F.col("c") == F.col("main"), F.pmod(F.xxhash64("at"), F.col("own"))).otherwise(F.col("own") + F.pmod(F.xxhash64("at"), F.col("others"))).cast("int")
+    partner = F.when(F.col("c") == F.col("main"), F.sequence(F.col("own"), F.col("own") + F.col("others") - 1)).otherwise(F.sequence(F.lit(0), F.col("own") + F.col("others") - 1))
+    met = met.withColumn("block", block).withColumn("partner", F.explode(partner))
+    part = F.least("block", "partner").cast("long") * F.lit(1 << 31) + F.greatest("block", "partner")
+    return met.select("token", part.alias("part"), "i", "at", "n", "c", "block")
 
 
 def _tile_pairs(rows: DataFrame) -> DataFrame:
-    """rows: (token, i, id, n, c), a class in a tile at place i of its order; pairs (a, b) of one tile that c does not join.
+    """rows: (token, i, at, n, c, often), a class in a tile at place i of its order; pairs (a, b) of one tile that c does not join.
 
     Up to the first shared shingle the order holds no other, so no more than n - i can be shared. The smaller of a
     pair must have it in its first ninth, so the larger classes of a tile do not meet each other."""
 
-    def pairs(batches):
-        # A partition of tiles as a whole: its size is the shuffle's.
-        parts = [b for b in batches if b.num_rows]
-        if not parts:
-            return
-        t = pa.Table.from_batches(parts)
-        token, place, id_, n, c = (t.column(k).to_numpy() for k in ("token", "i", "id", "n", "c"))
-        order = np.lexsort((id_, n, token))
-        token, place, id_, n, c = token[order], place[order], id_[order], n[order].astype(np.int64), c[order]
+    def met(col: list[np.ndarray]) -> Iterator[pa.RecordBatch]:
+        """Pairs of whole tiles, which lie one after the other, each in the order of n."""
+        token, part, place, at, n, c, block = col
+        n = n.astype(np.int64)
         rest, both = (SHARE_NUM + SHARE_DEN) * (n - place), 2 * SHARE_NUM * n
-        del t, parts, order
-        size, k = len(token), 1
-        left, right, held = [], [], 0
+        same = (part >> 31) == (part & 0x7FFFFFFF)
+        size, k, left, right, held = len(token), 1, [], [], 0
         # The k-th neighbour in the tile, as long as any tile has one within the size bound.
         alive = np.flatnonzero(rest >= both)
         while len(alive):
             alive = alive[alive + k < size]
             other = alive + k
-            alive = alive[(token[alive] == token[other]) & (2 * rest[alive] >= both[alive] + both[other])]
+            alive = alive[(token[alive] == token[other]) & (part[alive] == part[other]) & (2 * rest[alive] >= both[alive] + both[other])]
             other = alive + k
-            take = alive[(c[alive] != c[other]) & (2 * rest[other] >= both[alive] + both[other])]
-            left.append(id_[take])
-            right.append(id_[take + k])
+            take = alive[(c[alive] != c[other]) & (same[alive] | (block[alive] != block[other])) & (2 * rest[other] >= both[alive] + both[other])]
+            left.append(at[take])
+            right.append(at[take + k])
             held += len(take)
             k += 1
-            if held > 2_000_000 or not len(alive):
+            if held and (held > HELD or not len(alive)):
                 a, b = np.concatenate(left), np.concatenate(right)
-                met = np.unique(np.stack([np.minimum(a, b), np.maximum(a, b)]), axis=1) if len(a) else np.zeros((2, 0), np.int64)
-                yield pa.RecordBatch.from_arrays([pa.array(met[0]), pa.array(met[1])], names=["a", "b"])
+                a, b = np.minimum(a, b), np.maximum(a, b)
+                order = np.lexsort((b, a))
+                a, b = a[order], b[order]
+                new = np.r_[True, (a[1:] != a[:-1]) | (b[1:] != b[:-1])]
+                yield pa.RecordBatch.from_arrays([pa.array(a[new]), pa.array(b[new])], names=["a", "b"])
                 left, right, held = [], [], 0
 
-    return rows.repartition("token").mapInArrow(pairs, "a long, b long").distinct()
-
-
-def _bounded(pairs: DataFrame, features: DataFrame) -> DataFrame:
+    def pairs(batches):
+        # Tiles come sorted; the last one of a batch may go on in the next.
+        kept = None
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            col = [batch.column(i).to_numpy(zero_copy_only=False) for i in range(7)]
+            col = col if kept is None else [np.concatenate(x) for x in zip(kept, col, strict=True)]
+            open_ = np.searchsorted((col[0][::-1] != col[0][-1]) | (col[1][::-1] != col[1][-1]), True)
+            whole = len(col[0]) - int(open_)
+            kept = [x[whole:].copy() for x in col]
+            if whole:
+                yield from met([x[:whole] for x in col])
+        if kept is not None:
+            yield from met(kept)
+
+    none = F.lit(0)
+    whole = rows.where("not often").select("token", none.cast("long").alias("part"), "i", "at", "n", "c", none.cast("int").alias("block"))
+    every = whole.unionByName(_split(rows.where("often")))
+    return every.repartition("token", "part").sortWithinPartitions("token", "part", "n", "at").mapInArrow(pairs, "a long, b long").distinct()
+
+
+def _bounded(pairs: DataFrame, hashed: DataFrame) -> DataFrame:
     """The pairs whose bitmaps allow SHARE."""
-    side = lambda x: features.select(F.col("id").alias(x), F.col("n").alias(f"n{x}"), F.col("bits").alias(f"bits{x}"))
+    side = lambda x: hashed.select(F.col("at").alias(x), F.col("n").alias(f"n{x}"), F.col("bits").alias(f"bits{x}"))
 
     def keep(batches):
         for batch in batches:
             na, nb = batch.column(2).to_pylist(), batch.column(3).to_pylist()
             x, y = batch.column(4), batch.column(5)
-            mask = [(SHARE_NUM + SHARE_DEN) * (p + q - differing(x[i].as_py(), y[i].as_py())) >= 2 * SHARE_NUM * (p + q) for i, (p, q) in enumerate(zip(na, nb, strict=True))]
+            mask = [(SHARE_NUM + SHARE_DEN) * (p + q - differing(x[i].as_buffer(), y[i].as_buffer())) >= 2 * SHARE_NUM * (p + q) for i, (p, q) in enumerate(zip(na, nb, strict=True))]
             yield batch.select([0, 1]).filter(pa.array(mask, pa.bool_()))
 
     return pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", "na", "nb", "bitsa", "bitsb").mapInArrow(keep, "a long, b long")
 
 
-def verified(pairs: DataFrame, features: DataFrame, docs: DataFrame) -> DataFrame:
+def verified(pairs: DataFrame, hashed: DataFrame) -> DataFrame:
     """Pairs (a, b) of classes that link: bound by bitmaps, then intersection of the arrays of those that are left."""
-    left = settle(_bounded(pairs, features), after=True)
-    needed = left.select(F.col("a").alias("id")).unionByName(left.select(F.col("b").alias("id"))).distinct()
-
-    def sets(batches):
-        powers = Powers()
-        for batch in batches:
-            made = [s.tobytes() for s in shingle_sets(batch, 1, powers)]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(made, pa.binary())], names=["id", "hashes"])
-
-    needed = settle(needed)
-    arrays = settle(likely(docs.select("id", "text"), needed, "id").join(needed, "id", "left_semi").dropDuplicates(["id"]).mapInArrow(sets, "id long, hashes binary"), after=True)
-    side = lambda x: arrays.select(F.col("id").alias(x), F.col("hashes").alias(f"hashes{x}"))
+    left = settle(_bounded(pairs, hashed), after=True)
+    needed = settle(left.select(F.col("a").alias("at")).unionByName(left.select(F.col("b").alias("at"))).distinct())
+    arrays = settle(hashed.select("at", "hashes").join(needed, "at", "left_semi"), after=True)
+    side = lambda x: arrays.select(F.col("at").alias(x), F.col("hashes").alias(f"hashes{x}"))
 
     def link(batches):
         for batch in batches:
-            x, y, mask = batch.column(2), batch.column(3), []
-            for i in range(batch.num_rows):
-                p, q = np.frombuffer(x[i].as_buffer(), dtype=U), np.frombuffer(y[i].as_buffer(), dtype=U)
+            mask = []
+            for p, q in zip(_sets(batch, 2), _sets(batch, 3), strict=True):
                 if len(p) > len(q):
                     p, q = q, p
-                both = int((q[np.minimum(np.searchsorted(q, p), len(q) - 1)] == p).sum()) if len(p) else 0
+                both = int(_known(p, q).sum()) if len(p) else 0
                 mask.append(both > 0 and SHARE_DEN * both >= SHARE_NUM * (len(p) + len(q) - both))
             yield batch.select([0, 1]).filter(pa.array(mask, pa.bool_()))
 
     return settle(left.join(side("a"), "a").join(side("b"), "b").select("a", "b", "hashesa", "hashesb").mapInArrow(link, "a long, b long"), after=True)
 
 
-def similarity_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """A row per document: id_col, n_shingles, component_id."""
-    docs = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
-    every = _features(docs, _frequent(docs))
+def _stars(classes: DataFrame, total: int) -> DataFrame:
+    """Pairs of classes that agree in a sketch: each with the most typical of its sketch, the one whose sketches most classes have."""
+    keyed = classes.select("at", F.explode("sketch").alias("key"))
+    sizes = keyed.groupBy("key").agg(F.count("*").alias("members")).where("members > 1")
+    met = settle(join_grouped(keyed, sizes, ["key"], "members", SKETCHES * total).where("members > 1"))
+    typical = met.join(met.groupBy("at").agg(F.sum("members").alias("score")), "at")
+    centre = typical.groupBy("key").agg(F.max(F.struct("score", (-F.col("at")).alias("at"))).alias("x"), F.count("*").alias("members")).select("key", (-F.col("x.at")).alias("centre"), "members")
+    pairs = join_grouped(met.drop("members"), centre, ["key"], "members", SKETCHES * total).where("at <> centre")
+    return pairs.select(F.least("at", "centre").alias("a"), F.greatest("at", "centre").alias("b")).distinct()
+
+
+def _classes(docs: DataFrame, id_col: str, text_col: str, row: str) -> DataFrame:
+    """A row per document: at, id, row, n, best (struct of its group's document that stays: null ids last, then id, then at)."""
+    hashed = _hashed(docs, id_col, text_col, row)
+    own = F.struct(F.col("id").isNull().alias("none"), F.col("id").alias("id"), F.col("at").alias("at"))
+    every = hashed.select("at", "id", "row", "n", "k1", "k2", own.alias("own"))
+    full = every.where("n > 0")
     total = every.count()
-    classes = settle(every.where("n > 0").groupBy("k1", "k2").agg(F.min("id").alias("rep"), F.count("*").alias("members")))
-    reps = settle(every.where("n > 0").join(classes.select(F.col("rep").alias("id")), "id", "left_semi").dropDuplicates(["id"]), after=True)
-    # Near copies agree in a sketch, mostly; each links to the least of its sketch.
-    sketched = reps.select("id", F.explode("sketch").alias("key"))
-    least = sketched.groupBy("key").agg(F.min("id").alias("a"), F.count("*").alias("members")).where("members > 1")
-    stars = join_grouped(sketched, least, ["key"], "members", SKETCHES * total).where("a < id").select("a", F.col("id").alias("b")).distinct()
-    sure = verified(stars, reps.select("id", "n", "bits"), docs)
+    classes = settle(full.groupBy("k1", "k2", "n").agg(F.min("own").alias("best"), F.count("*").alias("members")))
+    copies = join_grouped(full, classes.where("members > 1"), ["k1", "k2", "n"], "members", total).where("best.at <> at").select("at")
+    empty = every.where("n = 0").select("at")
+    firsts = without(hashed.withColumn("_at", F.col("at")), settle(copies.unionByName(empty)).withColumnRenamed("at", "_at"), "_at")
+    sure = verified(_stars(firsts, total), hashed)
     joined = settle(components(sure))
-    tiles = reps.select("id", "n", "prefix").join(joined, "id", "left").select("id", "n", F.coalesce("component", "id").alias("c"), F.posexplode("prefix").alias("i", "token"))
-    more = verified(settle(_tile_pairs(tiles), after=True), reps.select("id", "n", "bits"), docs)
+    frequent = _frequent(firsts)
+    grouped = firsts.select("at", "hashes").join(joined.withColumnRenamed("id", "at"), "at", "left").select("at", F.coalesce("component", "at").alias("c"), "hashes")
+    more = verified(settle(_tile_pairs(_tokens(grouped, frequent)), after=True), hashed)
     found = settle(components(sure.unionByName(more)))
-    named = classes.join(found, classes["rep"] == found["id"], "left").select("k1", "k2", "members", F.coalesce("component", "rep").alias("component"))
-    rows = join_grouped(every.select("id", "n", "k1", "k2"), named, ["k1", "k2"], "members", total)
-    return rows.select(F.col("id").alias(id_col), F.col("n").cast("long").alias("n_shingles"), F.coalesce("component", "id").alias("component_id"))
+    found = found.unionByName(found.select(F.col("component").alias("id"), "component").distinct())
+    # The group's best document, over its classes; classes without links are their own group.
+    met = classes.select("k1", "k2", "n", "members", "best", F.col("best.at").alias("id")).join(found, "id", "left").drop("id")
+    groups = met.where("component is not null").groupBy("component").agg(F.min("best").alias("least"), F.count("*").alias("classes"))
+    linked = join_grouped(met.where("component is not null"), groups, ["component"], "classes", total).select("k1", "k2", "n", "members", F.col("least").alias("best"))
+    named = settle(linked.unionByName(met.where("component is null").select("k1", "k2", "n", "members", "best")))
+    rows = join_grouped(full.drop("own"), named, ["k1", "k2", "n"], "members", total)
+    return rows.select("at", "id", "row", "n", "best").unionByName(every.where("n = 0").select("at", "id", "row", "n", F.col("own").alias("best")))
+
+
+def similarity_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """A row per document: id_col, n_shingles, component_id."""
+    return _classes(docs.withColumn(row := fresh(docs), F.lit(None).cast("int")), id_col, text_col, row).select(F.col("id").alias(id_col), F.col("n").cast("long").alias("n_shingles"), F.col("best.id").alias("component_id"))
 
 
 def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The documents without those that reach a document of smaller id, with all their columns."""
-    return without(docs, settle(similarity_classes(docs, id_col, text_col).where(F.col("component_id") != F.col(id_col)).select(id_col)), id_col)
+    """One document of each group, the one of smallest id, and all that link with nothing, with all their columns.
+
+    Of rows with one id and one text the first is kept; a row without an id goes where its group has one with an id."""
+    told, row = numbered(docs)
+    gone = settle(_classes(told, id_col, text_col, row).where("best.at <> at").select(F.col("row").alias(row)))
+    return without(told, gone, row)
 
 
 def op5(spark: SparkSession, sf_dir: str) -> DataFrame:
