@@ -4,8 +4,13 @@ Documents of a source are shuffled by a hash of their id. A copy's virtual finis
 including it, over the source's target; all copies sorted by that time and cut at the budget are the mix. Running sums
 and the cut are made over hash ranges, so no source and no time range lies in one task.
 
-Defined cases: a null text has no words; a null source is a source, the last; documents without words are in the
-result and add nothing; repeated rows are documents of their own; an empty table gives an empty mix.
+There is a row per source in one task (targets are filled like vessels, in the order of their caps), so sources are meant
+to be far fewer than documents.
+
+Defined cases: a null text has no words, and a very long one is one document; a null source is a source, the last;
+documents without words are in the result and add nothing; rows are told apart by their place, so repeated rows, and rows
+that share an id or have none, are documents of their own; ties in the shuffled order go by id, size, place; an empty
+table gives an empty mix; other columns are not looked at, and fair_order() keeps them, whatever their names.
 """
 
 from __future__ import annotations
@@ -15,7 +20,7 @@ from collections.abc import Sequence
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .work import documents, settle
+from .work import documents, fresh, numbered, settle
 
 WORD = r"[^\x20\x09-\x0D]+"
 #: Ranges that a pass of the search for the cut counts; so many sums come to the driver.
@@ -48,8 +53,9 @@ class FairMix:
 
     def __init__(self, docs: DataFrame, weights: Sequence[int] = (1,), share: tuple[int, int] = (1, 1), epochs: int = 1, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", seed: str = "mix"):
         self.epochs, (self.num, self.den) = epochs, share
-        key = F.md5(F.concat(F.lit(f"{seed}:"), F.coalesce(F.col(id_col).cast("string"), F.lit(""))))
-        sized = settle(docs.select(F.col(id_col).alias("id"), F.col(source_col).cast("string").alias("source"), word_count(text_col).alias("size"), key.alias("key")))
+        self.docs, self.row = numbered(docs)
+        key = F.md5(F.concat(F.lit(f"{seed}:"), F.coalesce(F.col(f"`{id_col}`").cast("string"), F.lit(""))))
+        sized = settle(self.docs.select(F.col(self.row).alias("row"), F.col(f"`{id_col}`").alias("id"), F.col(f"`{source_col}`").cast("string").alias("source"), word_count(F.col(f"`{text_col}`")).alias("size"), key.alias("key")))
         sizes = sized.groupBy("source").agg(F.sum("size").alias("source_size"))
         self.sources = settle(targets(sizes, weights, self.num, self.den, epochs))
         # Ranges of the shuffled order: two levels of 4096, as hexadecimal digits of the hash.
@@ -60,10 +66,10 @@ class FairMix:
         coarse = coarse.select("source", "coarse", F.coalesce(F.sum("held").over(upto("source", "coarse")), F.lit(0)).alias("before_coarse"))
         fine = fine.select("source", "coarse", "fine", F.coalesce(F.sum("held").over(upto("source", "coarse", "fine")), F.lit(0)).alias("before_fine"))
         offsets = self._join(fine, coarse, ["source", "coarse"]).select("source", "coarse", "fine", (F.col("before_coarse") + F.col("before_fine")).alias("before"))
-        inside = Window.partitionBy("source", "coarse", "fine").orderBy("key", "id", "size").rowsBetween(Window.unboundedPreceding, 0)
+        inside = Window.partitionBy("source", "coarse", "fine").orderBy("key", "id", "size", "row").rowsBetween(Window.unboundedPreceding, 0)
         summed = self._join(ranged.withColumn("within", F.sum("size").over(inside)), offsets, ["source", "coarse", "fine"])
         summed = self._join(summed, F.broadcast(self.sources), ["source"])
-        self.rows = settle(summed.select("id", "source", "size", "source_size", "rank", "target", (F.col("before") + F.col("within")).alias("upto")))
+        self.rows = settle(summed.select("row", "id", "source", "size", "source_size", "rank", "target", (F.col("before") + F.col("within")).alias("upto")))
         self.total = self.sources.agg(F.sum("source_size")).first()[0] or 0
 
     @staticmethod
@@ -105,9 +111,13 @@ class FairMix:
         return (fits["finish"], fits["rank"]) if fits else (lo, -1)
 
     def mix(self) -> DataFrame:
-        """The copies that the mix takes: id, source, epoch, finish, rank. Sort by finish and rank for its order."""
+        """The copies that the mix takes: row, id, source, epoch, finish, rank. Sort by finish and rank for its order."""
         cut, copies = self.cut(), self.copies()
-        return copies if cut is None else copies.where((F.col("finish") < cut[0]) | ((F.col("finish") == cut[0]) & (F.col("rank") <= cut[1])))
+        return copies if cut is None else copies.where(self._inside(F.col("finish"), cut))
+
+    @staticmethod
+    def _inside(finish: F.Column, cut: tuple[float, int] | None) -> F.Column:
+        return F.lit(True) if cut is None else (finish < cut[0]) | ((finish == cut[0]) & (F.col("rank") <= cut[1]))
 
     def summary(self) -> DataFrame:
         """A row per document: id, size, source_size, target, taken."""
@@ -115,15 +125,23 @@ class FairMix:
         taken = F.lit(0)
         for epoch in range(self.epochs):
             finish = (F.col("source_size") * epoch + F.col("upto")).cast("double") / F.when(F.col("target") > 0, F.col("target"))
-            inside = F.lit(True) if cut is None else (finish < cut[0]) | ((finish == cut[0]) & (F.col("rank") <= cut[1]))
-            taken = taken + F.when((F.col("size") > 0) & inside, 1).otherwise(0)
+            taken = taken + F.when((F.col("size") > 0) & self._inside(finish, cut), 1).otherwise(0)
         return self.rows.select("id", "size", "source_size", "target", (F.col("size") * taken).cast("long").alias("taken"))
 
 
-def fair_order(docs: DataFrame, mix: DataFrame, id_col: str = "doc_id") -> DataFrame:
-    """The mixed documents in queue order, range-sorted by virtual finish time, with epoch and mix_finish."""
-    picked = mix.select(F.col("id").alias("_id"), F.col("epoch").alias("mix_epoch"), F.col("finish").alias("mix_finish"), F.col("rank").alias("_rank"))
-    return docs.join(picked, docs[id_col] == picked["_id"]).drop("_id").orderBy("mix_finish", "_rank").drop("_rank")
+def fair_order(mixed: FairMix) -> DataFrame:
+    """The mixed documents in queue order, range-sorted by virtual finish time, with mix_epoch and mix_finish.
+
+    A document meets its finish times once, by its place, and is copied only on the way to their ranges."""
+    docs, cut, rank = mixed.docs, mixed.cut(), fresh(mixed.docs, "_rank")
+    at = fresh(docs, "_at")
+    finish = lambda e: (F.col("source_size") * e + F.col("upto")).cast("double") / F.col("target")
+    copies = [F.when(mixed._inside(finish(e), cut), F.struct(F.lit(e).alias("epoch"), finish(e).alias("finish"))) for e in range(mixed.epochs)]
+    taken = mixed.rows.where((F.col("size") > 0) & (F.col("target") > 0)).select(F.col("row").alias(mixed.row), F.col("rank").alias(rank), F.filter(F.array(*copies), lambda x: x.isNotNull()).alias(at))
+    met = docs.join(taken.where(F.size(at) > 0), mixed.row).withColumn(at, F.explode(at))
+    time = fresh(docs, "mix_finish")
+    out = met.select(*[f"`{c}`" for c in docs.columns if c != mixed.row], F.col(f"{at}.epoch").alias(fresh(docs, "mix_epoch")), F.col(f"{at}.finish").alias(time), rank)
+    return out.orderBy(time, rank).drop(rank)
 
 
 def op7(spark: SparkSession, sf_dir: str) -> DataFrame:
