@@ -1,11 +1,13 @@
-"""Benchmark decontamination: a broadcast set of normalised benchmark n-grams, checked against every window of every document.
+"""Benchmark decontamination: a broadcast hash set of normalised benchmark n-grams, met by the windows of every document.
 
 A window is n consecutive words of an item, or all words of a shorter item. Short grams at spaced places of a document
 are looked up first: with a gram of g words every (m - g + 1) words, each window of m words holds one of them whole, so a document in
 which none is known has no hit. In the others each window's hash is looked up, and hits are verified word by word.
+Sets of up to SENT hashes are broadcast; of a larger one, only the join's strategy differs.
 
 Defined cases: null texts and items have no words and no windows; an item without an id counts for words, not for
-items; repeated rows are handled each on its own; empty tables give no hits; other columns are not looked at.
+items; rows are told apart by their place, so repeated rows and rows that share an id or have none are handled each on its own; a very
+long text is looked up whole; empty tables give no hits; other columns, whatever their names, are not looked at and stay.
 """
 
 from __future__ import annotations
@@ -13,14 +15,14 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .work import documents, settle, without
+from .work import documents, fresh, likely, numbered, settle, without
 
 WORD = r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+"
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 #: Words of the grams that are looked up first.
 GRAM = 4
-#: The most windows whose hashes are sent with the plan; a larger benchmark is joined by shuffle.
-INLINE = 40_000
+#: The most rows of a set that is broadcast.
+SENT = 2_000_000
 
 
 def normalised_words(text: Column) -> Column:
@@ -29,9 +31,19 @@ def normalised_words(text: Column) -> Column:
     return F.regexp_extract_all(F.when(plain, F.lower(text)).otherwise(F.translate(text, UPPER, LOWER)), F.lit(WORD), F.lit(0))
 
 
-def _hash(words: Column, start: Column, n: int) -> Column:
-    """Hash of n words from the 0-based start."""
-    return F.xxhash64(*[F.get(words, start + i) for i in range(n)])
+def word_count(text: Column) -> Column:
+    return F.coalesce(F.regexp_count(F.translate(text, UPPER, LOWER), F.lit(WORD)), F.lit(0)).cast("long")
+
+
+def _hash(words: Column, start: Column, n: int, m: int) -> Column:
+    """Hash of n words from the 0-based start, as part of a window of m."""
+    return F.xxhash64(F.lit(m), *[F.get(words, start + i) for i in range(n)])
+
+
+def _sent(rows: DataFrame) -> DataFrame:
+    """rows, settled; marked for broadcast where they are few enough."""
+    rows = settle(rows)
+    return F.broadcast(rows) if rows.count() <= SENT else rows
 
 
 def benchmark_windows(items: DataFrame, n: int, id_col: str, text_col: str) -> DataFrame:
@@ -39,66 +51,40 @@ def benchmark_windows(items: DataFrame, n: int, id_col: str, text_col: str) -> D
     words = items.select(F.col(id_col).cast("string").alias("item"), normalised_words(F.col(text_col)).alias("words")).where(F.size("words") > 0)
     m = F.least(F.size("words"), F.lit(n))
     each = words.select("item", m.alias("m"), F.explode(F.transform(F.sequence(F.lit(1), F.size("words") - m + 1), lambda i: F.slice("words", i, m))).alias("window"))
-    return each.groupBy("m", "window").agg(F.collect_set("item").alias("items")).select("m", "window", F.array_join("window", " ").alias("words"), F.xxhash64("window").alias("hash"), "items")
-
-
-CANDIDATES = "array<struct<m:int,at:int,words:string>>"
-
-
-def _candidates(words: Column, windows: DataFrame, m: int) -> Column:
-    """Places of words at which the hash of a window of m words is known, where a gram of it is known as well."""
-    g = min(GRAM, m)
-    each = F.explode(F.transform(F.sequence(F.lit(0), F.lit(m - g)), lambda i: _hash(F.col("window"), i, g)))
-    grams = [r[0] for r in windows.select(each).distinct().collect()]
-    hashes = [r[0] for r in windows.select(_hash(F.col("window"), F.lit(0), m)).distinct().collect()]
-    known = F.exists(F.sequence(F.lit(0), F.size(words) - g, F.lit(m - g + 1)), lambda i: _hash(words, i, g).isin(grams))
-    found = F.filter(F.sequence(F.lit(0), F.size(words) - m, F.lit(1)), lambda i: _hash(words, i, m).isin(hashes))
-    whole = F.transform(found, lambda i: F.struct(F.lit(m).alias("m"), i.alias("at"), F.array_join(F.slice(words, i + 1, m), " ").alias("words")))
-    return F.when((F.size(words) >= m) & known, whole).otherwise(F.from_json(F.lit("[]"), CANDIDATES))
+    return each.groupBy("m", "window").agg(F.collect_set("item").alias("items")).select("m", "window", F.array_join("window", " ").alias("words"), "items")
 
 
 class Decontamination:
     """hits: verified windows of documents; report(): a row per document."""
 
-    def __init__(self, docs: DataFrame, items: DataFrame, n: int = 10, id_col: str = "doc_id", text_col: str = "text", item_id: str = "item_id", item_text: str = "text", inline: int = INLINE):
+    def __init__(self, docs: DataFrame, items: DataFrame, n: int = 10, id_col: str = "doc_id", text_col: str = "text", item_id: str = "item_id", item_text: str = "text"):
+        self.docs, self.row = numbered(docs)
+        self.id, self.text = F.col(f"`{id_col}`"), F.col(f"`{text_col}`").cast("string")
         windows = settle(benchmark_windows(items, n, item_id, item_text))
         lengths = sorted(r[0] for r in windows.select("m").distinct().collect())
-        small = windows.count() <= inline
-        rows = docs.select(F.monotonically_increasing_id().alias("row"), F.col(id_col).alias("id"), normalised_words(F.col(text_col)).alias("words"))
-        scan = self._inline if small else self._shuffled
-        self.rows, found = scan(rows, windows, lengths, n)
-        windows = windows.select("m", "words", "items")
-        self.hits = found.join(F.broadcast(windows) if small else windows, ["m", "words"])
-
-    @staticmethod
-    def _inline(rows: DataFrame, windows: DataFrame, lengths: list[int], n: int):
-        cand = F.from_json(F.lit("[]"), CANDIDATES)
+        words, size = F.col("words"), F.size("words")
+        rows = self.docs.select(F.col(self.row).alias("row"), normalised_words(self.text).alias("words"))
+        at = lambda last, step: F.sequence(F.lit(0), F.greatest(last, F.lit(0)), F.lit(step))
+        known, grams, whole, hashes = None, F.array().cast("array<bigint>"), None, F.array().cast("array<struct<m:int,at:int,hash:bigint>>")
         for m in lengths:
-            cand = F.concat(cand, _candidates(F.col("words"), windows.where(F.col("m") == m), m))
-        done = settle(rows.select("row", "id", F.size("words").cast("long").alias("n_words"), cand.alias("cand")))
-        return done.select("row", "id", "n_words"), done.select("row", F.inline("cand"))
-
-    @staticmethod
-    def _shuffled(rows: DataFrame, windows: DataFrame, lengths: list[int], n: int):
-        """For a benchmark too large to send: hashes of grams, then of windows, meet by shuffle, salted by place."""
-        salts = F.explode(F.sequence(F.lit(0), F.lit(15))).alias("salt")
-        base = settle(rows)
-        found = None
-        for m in lengths:
-            g = min(GRAM, m)
-            own = windows.where(F.col("m") == m)
-            at = base.where(F.size("words") >= m)
-            grams = own.select(F.explode(F.transform(F.sequence(F.lit(0), F.lit(m - g)), lambda i: _hash(F.col("window"), i, g))).alias("hash")).distinct().select("hash", salts)
-            places = at.select("row", F.explode(F.transform(F.sequence(F.lit(0), F.size("words") - g, F.lit(m - g + 1)), lambda i: F.struct(_hash(F.col("words"), i, g).alias("hash"), F.pmod(i + F.col("row"), F.lit(16)).cast("int").alias("salt")))).alias("p")).select("row", "p.*")
-            known = places.join(grams, ["hash", "salt"], "left_semi").select("row").distinct()
-            whole = F.explode(F.transform(F.sequence(F.lit(0), F.size("words") - m), lambda i: F.struct(_hash(F.col("words"), i, m).alias("hash"), i.alias("at"), F.pmod(i + F.col("row"), F.lit(16)).cast("int").alias("salt"), F.array_join(F.slice("words", i + 1, m), " ").alias("words")))).alias("p")
-            each = at.join(known, "row", "left_semi").select("row", whole).select("row", "p.*")
-            hashes = own.select(_hash(F.col("window"), F.lit(0), m).alias("hash")).distinct().select("hash", salts)
-            some = each.join(hashes, ["hash", "salt"], "left_semi").select("row", F.lit(m).alias("m"), "at", "words")
-            found = some if found is None else found.unionByName(some)
-        if found is None:
-            found = base.select("row", F.lit(0).alias("m"), F.lit(0).alias("at"), F.lit("").alias("words")).where(F.lit(False))
-        return base.select("row", "id", F.size("words").cast("long").alias("n_words")), settle(found)
+            g, own = min(GRAM, m), windows.where(F.col("m") == m)
+            some = own.select(F.explode(F.transform(F.sequence(F.lit(0), F.lit(m - g)), lambda i: _hash(F.col("window"), i, g, m))).alias("hash"))
+            known = some if known is None else known.unionByName(some)
+            some = own.select(_hash(F.col("window"), F.lit(0), m, m).alias("hash"))
+            whole = some if whole is None else whole.unionByName(some)
+            spaced = F.transform(at(size - g, m - g + 1), lambda i: _hash(words, i, g, m))
+            every = F.transform(at(size - m, 1), lambda i: F.struct(F.lit(m).alias("m"), i.alias("at"), _hash(words, i, m, m).alias("hash")))
+            grams = F.concat(grams, F.when(size >= m, spaced).otherwise(F.array().cast("array<bigint>")))
+            hashes = F.concat(hashes, F.when(size >= m, every).otherwise(F.array().cast("array<struct<m:int,at:int,hash:bigint>>")))
+        if known is None:
+            known = whole = windows.select(F.lit(0).cast("long").alias("hash"))
+        seen = settle(rows.select("row", F.explode(grams).alias("hash")).join(_sent(known.distinct()), "hash", "left_semi").select("row").distinct())
+        met = settle(likely(rows, seen, "row").join(seen, "row", "left_semi"))
+        found = met.select("row", F.explode(hashes).alias("x")).select("row", "x.*").join(_sent(whole.distinct()), "hash", "left_semi")
+        found = met.join(found.groupBy("row").agg(F.collect_list(F.struct("m", "at")).alias("found")), "row")
+        texts = F.transform("found", lambda x: F.struct(x["m"].alias("m"), x["at"].alias("at"), F.array_join(F.slice(words, x["at"] + 1, x["m"]), " ").alias("words")))
+        found = found.select("row", F.explode(texts).alias("x")).select("row", "x.*")
+        self.hits = settle(found.join(_sent(windows.drop("window")), ["m", "words"]).select("row", "m", "at", "items"))
 
     def _by_row(self) -> DataFrame:
         reach = F.array_sort(F.collect_set(F.struct("at", "m")))
@@ -114,27 +100,26 @@ class Decontamination:
     def report(self) -> DataFrame:
         """id, n_words, n_hit, items (sorted strings), reach (sorted word ranges at, m)."""
         none = F.from_json(F.lit("[]"), "array<string>")
-        rows = self.rows.join(self._by_row(), "row", "left")
+        rows = self.docs.select(F.col(self.row).alias("row"), self.id.alias("id"), word_count(self.text).alias("n_words")).join(self._by_row(), "row", "left")
         return rows.select("id", "n_words", F.coalesce("n_hit", F.lit(0)).cast("long").alias("n_hit"), F.coalesce("items", none).alias("items"), "reach")
 
-    def hit_ids(self) -> DataFrame:
-        return self.rows.join(self.hits.select("row").distinct(), "row", "left_semi").select("id").distinct()
-
 
 def remove_documents(docs: DataFrame, items: DataFrame, n: int = 10, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The documents in which no window of the benchmark occurs, with all their columns."""
-    return without(docs, settle(Decontamination(docs, items, n, id_col, text_col).hit_ids()), id_col)
+    found = Decontamination(docs, items, n, id_col, text_col)
+    return without(found.docs, settle(found.hits.select(F.col("row").alias(found.row)).distinct()), found.row)
 
 
 def remove_spans(docs: DataFrame, items: DataFrame, n: int = 10, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The documents with the words of hits taken out of their texts, each with the characters up to the next word."""
-    reach = Decontamination(docs, items, n, id_col, text_col).report().where(F.col("reach").isNotNull()).select(F.col("id").alias("_hit"), "reach")
-    reach = reach.groupBy("_hit").agg(F.flatten(F.collect_set("reach")).alias("_reach"))
-    parts = F.regexp_extract_all(F.col(text_col), F.lit(r"(?s)([^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+)[\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]*"), F.lit(0))
-    lead = F.regexp_extract(F.col(text_col), r"^[\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]*", 0)
-    kept = F.filter(parts, lambda w, i: ~F.exists("_reach", lambda r: (i >= r["at"]) & (i < r["at"] + r["m"])))
-    left = docs.join(reach, docs[id_col] == reach["_hit"], "left")
-    return left.withColumn(text_col, F.when(F.col("_reach").isNull(), F.col(text_col)).otherwise(F.concat(lead, F.array_join(kept, "")))).drop("_hit", "_reach")
+    """All documents, with the words of hits taken out of their texts, each with the characters up to the next word."""
+    found = Decontamination(docs, items, n, id_col, text_col)
+    reach, text = fresh(found.docs, "_reach"), F.col(f"`{text_col}`")
+    ranges = found._by_row().select(F.col("row").alias(found.row), F.col("reach").alias(reach))
+    parts = F.regexp_extract_all(text, F.lit(r"(?s)([^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+)[\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]*"), F.lit(0))
+    lead = F.regexp_extract(text, r"^[\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]*", 0)
+    kept = F.filter(parts, lambda w, i: ~F.exists(reach, lambda r: (i >= r["at"]) & (i < r["at"] + r["m"])))
+    left = found.docs.join(ranges, found.row, "left")
+    return left.withColumn(text_col, F.when(F.col(reach).isNull(), text).otherwise(F.concat(lead, F.array_join(kept, "")))).select(*[f"`{c}`" for c in docs.columns])
 
 
 def op10(spark: SparkSession, sf_dir: str) -> DataFrame:
