@@ -14,7 +14,8 @@ U = np.uint64
 BASE = 0x9E3779B97F4A7C15 | 1
 #: Bytes that are hashed at a time; a longer text is a block of its own.
 BLOCK = 2_000_000
-TABLE = np.random.Generator(np.random.PCG64(20240229)).integers(1, 2**63, 256, dtype=np.uint64) * U(2) + U(1)
+#: Values of bytes, two independent sets.
+TABLES = np.random.Generator(np.random.PCG64(20240229)).integers(1, 2**63, (2, 256), dtype=np.uint64) * U(2) + U(1)
 
 
 def mix(x: np.ndarray) -> np.ndarray:
@@ -44,12 +45,12 @@ class Powers:
 
 
 class Rolling:
-    """Hashes of stretches [s, e) of one block of bytes."""
+    """Hashes of stretches [s, e) of one block of bytes; table: which of the independent ones."""
 
-    def __init__(self, data: np.ndarray, powers: Powers):
+    def __init__(self, data: np.ndarray, powers: Powers, table: int = 0):
         self.powers = powers.upto(len(data) + 1)
         self.sums = np.zeros(len(data) + 1, dtype=U)
-        np.cumsum(TABLE[data] * self.powers.up[: len(data)], out=self.sums[1:])
+        np.cumsum(TABLES[table][data] * self.powers.up[: len(data)], out=self.sums[1:])
 
     def each(self, n: int) -> np.ndarray:
         """Hashes of all stretches of n bytes."""

@@ -1,20 +1,23 @@
 """Removal of repeated passages: every byte under a string of LENGTH bytes that also starts earlier goes.
 
 Prefix doubling ranks positions by ever longer strings and lets go of positions whose rank is unique. Over every byte of
-a corpus that is a sort of all bytes for each doubling, so here the rounds keep to anchors, and a rank is a hash:
+a corpus that is a sort of all bytes for each doubling (prefix_doubling(), for small tables), so here the positions are anchors:
 
 1. Of the grams of GRAM bytes in a string of LENGTH bytes, the one of least hash is its anchor. Equal strings have
    equal anchors at equal places, so strings need comparing only where anchors agree. An anchor stands for a run of
-   consecutive strings. Round one: anchors meet by the rank of their gram; unique ones leave.
-2. Round two: by the rank of the whole run, up to twice LENGTH bytes; of equal runs all but the first are repeats, whole.
-3. Round three: where one gram has different runs, the first of each is ranked string by string at LENGTH bytes.
-
-A block of texts removes its own repeats before anything is shuffled, so a passage that a third of all texts hold sends a
-row per block. A gram with many different runs in a block sends those past round two, with one row that says so.
-prefix_doubling() is the plain method, for tables small enough to sort at every doubling; tests hold the two together.
-
-Defined cases: null is the empty text; texts shorter than LENGTH lose nothing; of repeated rows, which have one id, the
-one read later is the later one; an empty table gives an empty result.
+   consecutive strings. Spark sorts (rank of the gram, rank of the whole run, id, place); ranks are hashes, so they need no
+   renumbering. Anchors whose gram is unique leave; of equal pairs all but the first are repeats, whole.
+2. Where one gram has different runs, the first of each go on: Spark sorts their strings by rank at LENGTH bytes,
+   and of equal ones all but the first are repeats.
+
+Sorted rows are read as a stream; a task holds one batch and the last row before it, however many rows a gram has. A block of
+texts removes its own repeats before anything is shuffled, so a passage that a third of all texts hold sends a
+row per block. A gram with many different runs in a block sends those on to the strings, with one row that says so.
+Rank pairs and strings are compared by 128 bits of two hashes each.
+
+Defined cases: null is the empty text; texts shorter than LENGTH lose nothing; a very long text is a block of its own; rows are
+told apart by their place, so of repeated rows, and of rows that share an id, the one read later is the later one; rows without an
+id are later than all others; an empty table gives an empty result; other columns, whatever their names, are not looked at.
 """
 
 from __future__ import annotations
@@ -25,7 +28,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .bytescan import Powers, Rolling, blocks, columns, mix
-from .work import documents, likely, release, settle
+from .work import documents, likely, numbered, parted, release, settle
 
 U = np.uint64
 LENGTH, GRAM = 100, 32
@@ -36,7 +39,9 @@ MEET, REPEAT, STRINGS = 0, 1, 2
 #: deal is the gram's hash where anchors meet. run and span pack small numbers: first, strings and kind; s and e.
 ANCHORS = {"deal": "long", "whole": "long", "id": "long", "row": "long", "run": "long"}
 MET = {"row": "long", "first": "int", "last": "int", "kind": "int"}
-SPANS = {"deal": "long", "id": "long", "row": "long", "span": "long"}
+SPANS = {"deal": "long", "other": "long", "id": "long", "row": "long", "span": "long"}
+#: Stands for a null id, after all others.
+LAST = 2**63 - 1
 
 
 def _ddl(schema: dict) -> str:
@@ -92,7 +97,7 @@ def _run(first: np.ndarray, strings: np.ndarray, kind: np.ndarray) -> np.ndarray
 
 def _each_block(batch: pa.RecordBatch, powers: Powers):
     """(rolling, block, cuts, ids, rows, first row) of blocks of the batch's texts, which are column 2."""
-    ids, rows = (batch.column(i).fill_null(-1).to_numpy(zero_copy_only=False).astype(np.int64) for i in (0, 1))
+    ids, rows = (batch.column(i).fill_null(LAST).to_numpy(zero_copy_only=False).astype(np.int64) for i in (0, 1))
     data, offsets = columns(batch, 2)
     for a, b in blocks(offsets):
         lo = int(offsets[a])
@@ -129,37 +134,47 @@ def _scan(docs: DataFrame, length: int, gram: int) -> DataFrame:
     return docs.mapInArrow(build, _ddl(ANCHORS))
 
 
-def _tasks_rows(batches, schema: dict) -> dict | None:
-    """All rows of a task by column; its size is a shuffle partition's."""
-    parts = [b for b in batches if b.num_rows]
-    if not parts:
-        return None
-    t = pa.Table.from_batches(parts)
-    return {k: t.column(k).to_numpy() for k in schema}
+def _arrays(batch: pa.RecordBatch, schema: dict) -> dict:
+    return {k: batch.column(i).to_numpy() for i, k in enumerate(schema)}
 
 
 def _meet(anchors: DataFrame) -> DataFrame:
-    """Rounds one and two: repeats, and the runs that have to be ranked string by string."""
+    """Repeats, and the runs that have to be ranked string by string."""
 
     def meet(batches):
-        col = _tasks_rows(batches, ANCHORS)
-        if col is None:
-            return
-        kind, count, start = col["run"] & 3, (col["run"] >> 2) & 0xFFFF, col["run"] >> 18
-        open_ = np.flatnonzero(kind == MEET)
-        _, of, n = np.unique(col["deal"][open_], return_inverse=True, return_counts=True)
-        open_ = open_[n[of] > 1]
-        by = [x[open_] for x in (col["deal"], col["whole"], col["id"], col["row"], start)]
-        open_ = open_[np.lexsort(by[::-1])]
-        again = _later(col["deal"][open_], col["whole"][open_])
-        kind[open_[again]] = REPEAT
-        firsts = open_[~again]
-        _, of, n = np.unique(col["deal"][firsts], return_inverse=True, return_counts=True)
-        kind[firsts[n[of] > 1]] = STRINGS
-        keep = (kind != MEET) & (count > 0)
-        yield _batch(MET, row=col["row"][keep], first=start[keep], last=(start + count - 1)[keep], kind=kind[keep])
-
-    return anchors.repartition("deal").mapInArrow(meet, _ddl(MET))
+        # The last gram so far: its first row if its runs are all equal yet, else any row of it, which is done.
+        kept, done = None, True
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            col = _arrays(batch, ANCHORS)
+            loose = (col["run"] & 3) != MEET
+            some, passed = {k: v[~loose] for k, v in col.items()}, {k: v[loose] for k, v in col.items()}
+            kinds, told = [passed["run"] & 3], [passed]
+            if len(some["deal"]):
+                x = some if kept is None else {k: np.r_[kept[k], some[k]] for k in ANCHORS}
+                gram = np.r_[True, x["deal"][1:] != x["deal"][:-1]]
+                pair = gram | np.r_[True, x["whole"][1:] != x["whole"][:-1]]
+                first = np.flatnonzero(gram)
+                mixed = np.add.reduceat(pair.astype(np.int64), first) > 1
+                kind = np.where(pair, STRINGS, REPEAT)
+                kind[first] = np.where(mixed, STRINGS, MEET)
+                if kept is not None and done:
+                    # Only the rows after it count, and as its gram has different runs, or none that is first, they are sure.
+                    kind[0] = MEET
+                told.append(x)
+                kinds.append(kind)
+                last = first[-1]
+                open_ = not mixed[-1] and not (last == 0 and kept is not None and done)
+                at = last if open_ else len(gram) - 1
+                kept, done = {k: v[at : at + 1].copy() for k, v in x.items()}, not open_
+            col = {k: np.concatenate([t[k] for t in told]) for k in ANCHORS}
+            kind, count, start = np.concatenate(kinds), (col["run"] >> 2) & 0xFFFF, col["run"] >> 18
+            keep = (kind != MEET) & (count > 0)
+            yield _batch(MET, row=col["row"][keep], first=start[keep], last=(start + count - 1)[keep], kind=kind[keep])
+
+    order = [F.col("deal"), F.col("whole"), F.col("id"), F.col("row"), F.expr("shiftright(run, 18)")]
+    return anchors.repartition("deal").sortWithinPartitions(*order).mapInArrow(meet, _ddl(MET))
 
 
 def _strings(asked: DataFrame, length: int) -> DataFrame:
@@ -171,7 +186,7 @@ def _strings(asked: DataFrame, length: int) -> DataFrame:
         powers = Powers()
         for batch in batches:
             runs = batch.column(3)
-            for rolling, _, cuts, ids, rows, a in _each_block(batch, powers):
+            for rolling, block, cuts, ids, rows, a in _each_block(batch, powers):
                 at, doc = [], []
                 for i in range(len(ids)):
                     for first, last in np.frombuffer(runs[a + i].as_buffer(), dtype=np.int32).reshape(-1, 2):
@@ -182,30 +197,32 @@ def _strings(asked: DataFrame, length: int) -> DataFrame:
                 at, doc = np.concatenate(at), np.concatenate(doc)
                 order = np.lexsort((at, rows[doc], ids[doc]))
                 at, doc = at[order], doc[order]
-                h = rolling.of(at, at + length)
-                again = _later(h)
+                h, other = rolling.of(at, at + length), Rolling(block, powers, 1).of(at, at + length)
+                again = _later(h, other)
                 s = at - cuts[doc]
-                yield _batch(SPANS, deal=h[~again], id=ids[doc][~again], row=rows[doc][~again], span=s[~again])
+                yield _batch(SPANS, deal=h[~again], other=other[~again], id=ids[doc][~again], row=rows[doc][~again], span=s[~again])
                 s, e, own = _merged(doc[again], s[again], s[again] + length)
-                yield _batch(SPANS, deal=mix(rows[own].view(U)), id=ids[own], row=rows[own], span=e << 31 | s)
+                yield _batch(SPANS, deal=mix(rows[own].view(U)), other=rows[own], id=ids[own], row=rows[own], span=e << 31 | s)
 
     def meet(batches):
-        col = _tasks_rows(batches, SPANS)
-        if col is None:
-            return
-        start, stop = col["span"] & 0x7FFFFFFF, col["span"] >> 31
-        open_ = np.flatnonzero(stop == 0)
-        _, of, n = np.unique(col["deal"][open_], return_inverse=True, return_counts=True)
-        open_ = open_[n[of] > 1]
-        by = [x[open_] for x in (col["deal"], col["id"], col["row"], start)]
-        open_ = open_[np.lexsort(by[::-1])]
-        later = open_[_later(col["deal"][open_])]
-        done = np.flatnonzero(stop > 0)
-        rows, s, e = np.r_[col["row"][done], col["row"][later]], np.r_[start[done], start[later]], np.r_[stop[done], start[later] + length]
-        s, e, rows = _merged(rows, s, e)
-        yield pa.RecordBatch.from_arrays([pa.array(rows), pa.array(s.astype(np.int32)), pa.array(e.astype(np.int32))], names=["row", "s", "e"])
-
-    return asked.mapInArrow(build, _ddl(SPANS)).repartition("deal").mapInArrow(meet, "row long, s int, e int")
+        before = (0, 0, False)
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            col = _arrays(batch, SPANS)
+            start, stop = col["span"] & 0x7FFFFFFF, col["span"] >> 31
+            open_, done = np.flatnonzero(stop == 0), np.flatnonzero(stop > 0)
+            again = np.zeros(0, bool)
+            if len(open_):
+                h, other = col["deal"][open_], col["other"][open_]
+                again = np.r_[before == (int(h[0]), int(other[0]), True), (h[1:] == h[:-1]) & (other[1:] == other[:-1])]
+                before = (int(h[-1]), int(other[-1]), True)
+            later = open_[again]
+            s, e, rows = _merged(np.r_[col["row"][done], col["row"][later]], np.r_[start[done], start[later]], np.r_[stop[done], start[later] + length])
+            yield pa.RecordBatch.from_arrays([pa.array(rows), pa.array(s.astype(np.int32)), pa.array(e.astype(np.int32))], names=["row", "s", "e"])
+
+    order = ["deal", "other", "id", "row", "span"]
+    return asked.mapInArrow(build, _ddl(SPANS)).repartition("deal").sortWithinPartitions(*order).mapInArrow(meet, "row long, s int, e int")
 
 
 def _merged(own: np.ndarray, s: np.ndarray, e: np.ndarray):
@@ -222,10 +239,6 @@ def _merged(own: np.ndarray, s: np.ndarray, e: np.ndarray):
     return s[new], reach[stop] - rank[stop], own[new]
 
 
-def _numbered(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    return docs.select(F.col(id_col).cast("long").alias("id"), F.monotonically_increasing_id().alias("row"), F.col(text_col).cast("binary").alias("text"))
-
-
 def _packed(spans: DataFrame, s: str, e: str, out: str) -> DataFrame:
     """A row per text: its pairs of s and e as bytes of int32, in no order."""
 
@@ -251,8 +264,9 @@ def repeats(docs: DataFrame, length: int = LENGTH, gram: int = GRAM) -> DataFram
 
 def remove_repeats(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """A row per text: id_col, n_bytes, n_removed, n_spans, kept (the bytes that stay)."""
-    numbered = _numbered(docs, id_col, text_col)
-    found = repeats(numbered, length, gram)
+    told, row = numbered(docs)
+    told = told.select(F.col(f"`{id_col}`").cast("long").alias("id"), F.col(row).alias("row"), F.col(f"`{text_col}`").cast("string").cast("binary").alias("text"))
+    found = repeats(told, length, gram)
     spans = _packed(found, "s", "e", "spans")
 
     def cut(batches):
@@ -275,8 +289,9 @@ def remove_repeats(docs: DataFrame, length: int = LENGTH, gram: int = GRAM, id_c
             yield pa.RecordBatch.from_arrays([batch.column(0), *[pa.array(out[k], pa.int64()) for k in ("n_bytes", "n_removed", "n_spans")], pa.array(out["kept"], pa.binary())], names=["id", *out])
 
     # Texts without a repeat need not move to meet their spans.
-    whole = likely(numbered, found, "row", others=True).select("id", "text", F.lit(None).cast("binary").alias("spans"))
-    rows = likely(numbered, found, "row").join(spans, "row", "left").select("id", "text", "spans").unionByName(whole)
+    some, others = parted(told, found, "row")
+    whole = others.select("id", "text", F.lit(None).cast("binary").alias("spans"))
+    rows = some.join(spans, "row", "left").select("id", "text", "spans").unionByName(whole)
     return rows.mapInArrow(cut, "id long, n_bytes long, n_removed long, n_spans long, kept binary").withColumnRenamed("id", id_col)
 
 
