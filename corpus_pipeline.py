@@ -1,7 +1,12 @@
 """A corpus through toxicity, exact deduplication, near duplicates, decontamination and mixing.
 
 Each stage takes (spark, docs, sf_dir) and works on all that the one before it kept. All but the last return the columns of
-documents; the last returns them with the copy's epoch and virtual finish time."""
+documents; the last returns them with the copy's epoch and virtual finish time.
+
+Defined cases, in every stage: rows are told apart by their place in the table, so a decision about one row never touches
+another of the same id, and rows without an id are kept or dropped like others. Null and empty texts are not toxic, are copies of each
+other (one stays), link with nothing, hold no window and no words (so the mix leaves them out). Other columns pass through, whatever
+their names; an empty table stays empty."""
 
 from __future__ import annotations
 
@@ -33,8 +38,7 @@ def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Sources by name weigh 3, 1, 2, repeating, and share 150 % of all words; a document is taken twice at most."""
-    mixed = mixing.FairMix(docs, weights=(3, 1, 2), share=(3, 2), epochs=2)
-    return mixing.fair_order(docs, mixed.mix())
+    return mixing.fair_order(mixing.FairMix(docs, weights=(3, 1, 2), share=(3, 2), epochs=2))
 
 
 STAGES = [
