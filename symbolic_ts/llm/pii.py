@@ -6,8 +6,11 @@ confirm, come to the driver: at most VECTORS rows, whatever the input. Trees are
 lowest score at which PRECISION of the candidates are confirmed, and the trees become one expression. Accepted
 candidates that overlap no strict span are added to the strict ones.
 
-Defined cases: a null text is empty and has no spans; repeated rows are handled each on its own; an empty table gives
-an empty result; other columns are not looked at.
+The threshold is calibrated on rows that the trees have not seen (a fifth, by a hash of the row's place).
+
+Defined cases: a null text is empty and has no spans; rows are told apart by their place, so repeated rows, and rows that share an id
+or have none, are handled each on its own; a very long text is scanned whole; an empty table gives an empty result; other columns,
+whatever their names, are not looked at, and redact() keeps them (a null text stays null).
 """
 
 from __future__ import annotations
@@ -17,8 +20,8 @@ import math
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .spans import SPAN, digits, find, listed, luhn, unmarked
-from .work import documents, settle
+from .spans import SPAN, digits, find, listed, luhn, overlapping, replaced, unmarked
+from .work import documents, fresh, numbered, settle
 
 KINDS = ["email", "ip", "card", "phone"]
 #: The strict patterns. Written without backtracking, so that long runs cost no more than their length.
@@ -32,11 +35,13 @@ NUMERIC = r"[+(]?[0-9](?:[\x20()./-]{0,3}[0-9]){6,39}+"
 MAILISH = r"(?:\G|(?<![A-Za-z0-9._%+-]))[A-Za-z0-9._%+-]{1,64}+\x20?(?:@|\(at\)|\[at\])\x20?[A-Za-z0-9-]{1,63}+(?:\x20?(?:\.|\(dot\)|\[dot\])\x20?[A-Za-z0-9-]{1,63}+){1,8}+"
 #: Words before a candidate that speak for one.
 CUES = r"(?i)(?:tel|phone|call|fax|mobile|card|visa|account|mail|contact|write|reach)[a-z]*[\x20:.=-]*$"
-#: Characters before a candidate in which a cue is sought.
+#: Characters before a candidate, after the one before it, in which a cue is sought.
 CONTEXT = 24
 FEATURES = {"n_digits": 21, "n_seps": 6, "plus": 2, "paren": 2, "at": 2, "cue": 2, "dots": 4}
 VECTORS = math.prod(FEATURES.values())
 ROUNDS, DEPTH, RATE, PRECISION = 20, 3, 0.3, 0.95
+#: One row in so many is held out for the threshold; characters of a range in which candidates meet strict spans.
+HELD_OUT, SCOPE = 5, 256
 
 
 def strict_spans(text: Column) -> dict[str, Column]:
@@ -51,9 +56,7 @@ def strict_spans(text: Column) -> dict[str, Column]:
 
 
 def candidates(text: Column) -> Column:
-    proposed = F.concat(find(text, NUMERIC, "numeric", text.rlike("[0-9]")), find(text, MAILISH, "email", text.rlike(r"@|\(at\)|\[at\]")))
-    before = lambda x: F.substring(text, F.greatest(x["s"] - CONTEXT, F.lit(0)) + 1, F.least(x["s"], F.lit(CONTEXT)))
-    return F.transform(proposed, lambda x: F.struct(x["kind"].alias("kind"), x["s"].alias("s"), x["e"].alias("e"), x["hit"].alias("hit"), before(x).alias("before")))
+    return F.concat(find(text, NUMERIC, "numeric", text.rlike("[0-9]"), context=CONTEXT), find(text, MAILISH, "email", text.rlike(r"@|\(at\)|\[at\]"), context=CONTEXT))
 
 
 def features(hit: Column, before: Column) -> dict[str, Column]:
@@ -131,18 +134,25 @@ def expression(tree, columns: list[Column]) -> Column:
 
 
 def find_personal_data(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """A row per document: id, base and added (arrays of struct(kind, s, e, hit)), strict spans by kind in n."""
+    """A row per document: row (its place), id, base and added (arrays of struct(kind, s, e, hit))."""
+    return _find(*numbered(docs), id_col, text_col)
+
+
+def _find(docs: DataFrame, row: str, id_col: str, text_col: str) -> DataFrame:
     text = F.col("text")
-    whole = docs.select(F.monotonically_increasing_id().alias("row"), F.col(id_col).alias("id"), unmarked(F.col(text_col)).alias("text"))
+    whole = docs.select(F.col(row).alias("row"), F.col(f"`{id_col}`").alias("id"), unmarked(F.col(f"`{text_col}`").cast("string")).alias("text"))
     strict = strict_spans(text)
     scanned = settle(whole.select("row", "id", F.concat(*[strict[k] for k in KINDS]).alias("base"), candidates(text).alias("proposed")))
-    each = scanned.where(F.size("proposed") > 0).select("row", "base", F.explode("proposed").alias("c")).select("row", "base", "c.*")
-    overlaps = F.exists("base", lambda b: (b["s"] < F.col("e")) & (b["e"] > F.col("s")))
-    scored = each.select("row", "kind", "s", "e", "hit", overlaps.alias("confirmed"), *[c.alias(k) for k, c in features(F.col("hit"), F.col("before")).items()])
-    counts = scored.groupBy(*FEATURES).agg(F.sum(F.col("confirmed").cast("long")).alias("p"), F.count("*").alias("n")).collect()
-    table = sorted((tuple(r[: len(FEATURES)]), r["p"], r["n"]) for r in counts)
-    base, trees = boost(table)
-    bar = calibrated(table, base, trees) if table else math.inf
+    each = scanned.select("row", F.posexplode("proposed").alias("nr", "c")).select("row", "nr", "c.*")
+    each = settle(each.select("row", "nr", "kind", "s", "e", "hit", *[c.alias(k) for k, c in features(F.col("hit"), F.col("before")).items()]))
+    known = scanned.where(F.size("proposed") > 0).select("row", F.explode("base").alias("x")).select("row", F.col("x.s").alias("s"), F.col("x.e").alias("e"))
+    sure = overlapping(each.select("row", F.col("nr").alias("at"), "s", "e"), known, SCOPE).select("row", F.col("at").alias("nr"), F.lit(True).alias("sure"))
+    scored = settle(each.join(sure, ["row", "nr"], "left").withColumn("confirmed", F.col("sure").isNotNull()).drop("sure"))
+    held = (F.pmod(F.xxhash64("row"), F.lit(HELD_OUT)) == 0).alias("held")
+    counts = scored.groupBy(held, *FEATURES).agg(F.sum(F.col("confirmed").cast("long")).alias("p"), F.count("*").alias("n")).collect()
+    table = {part: sorted((tuple(r[1:-2]), r["p"], r["n"]) for r in counts if r["held"] == part) for part in (False, True)}
+    base, trees = boost(table[False])
+    bar = calibrated(table[True], base, trees)
     score = F.lit(base)
     for tree in trees:
         score = score + expression(tree, [F.col(k) for k in FEATURES])
@@ -150,23 +160,17 @@ def find_personal_data(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     added = scored.where(~F.col("confirmed") & (score >= F.lit(bar) - 1e-9)).select("row", F.struct(kind.alias("kind"), "s", "e", "hit").alias("x"))
     added = added.groupBy("row").agg(F.collect_set("x").alias("added"))
     none = F.from_json(F.lit("[]"), SPAN)
-    return scanned.select("row", "id", "base").join(added, "row", "left").select("id", "base", F.coalesce("added", none).alias("added"))
+    return scanned.select("row", "id", "base").join(added, "row", "left").select("row", "id", "base", F.coalesce("added", none).alias("added"))
 
 
 def redact(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """docs with each span of text_col replaced by its kind in brackets; overlapping spans become one."""
-    found = find_personal_data(docs, id_col, text_col).where(F.size("base") + F.size("added") > 0)
-    found = found.select(F.col("id").alias("_hit"), F.array_sort(F.transform(F.concat("base", "added"), lambda x: F.struct(x["s"].alias("s"), x["e"].alias("e"), x["kind"].alias("kind")))).alias("_spans"))
-    found = found.groupBy("_hit").agg(F.first("_spans").alias("_spans"))
-    text = F.col(text_col)
-    start = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
-
-    def step(acc, x):
-        fresh = F.concat(acc["out"], F.substring(text, acc["at"] + 1, F.greatest(x["s"] - acc["at"], F.lit(0))), F.lit("["), x["kind"], F.lit("]"))
-        return F.struct(F.greatest(acc["at"], x["e"]).alias("at"), F.when(x["s"] >= acc["at"], fresh).otherwise(acc["out"]).alias("out"))
-
-    clean = F.aggregate("_spans", start, step, lambda acc: F.concat(acc["out"], F.substring(text, acc["at"] + 1, F.length(text))))
-    return docs.join(found, docs[id_col] == found["_hit"], "left").withColumn(text_col, F.when(F.col("_spans").isNull(), text).otherwise(clean)).drop("_hit", "_spans")
+    """docs with each span of text_col replaced by its kind in brackets; overlapping spans become one, named after the first."""
+    told, row = numbered(docs)
+    found, spans, text = _find(told, row, id_col, text_col).where(F.size("base") + F.size("added") > 0), fresh(told, "_spans"), F.col(f"`{text_col}`")
+    ordered = F.array_sort(F.transform(F.concat("base", "added"), lambda x: F.struct(x["s"].alias("s"), x["e"].alias("e"), x["kind"].alias("kind"))))
+    found = found.select(F.col("row").alias(row), ordered.alias(spans))
+    clean = replaced(text, F.col(spans), lambda x: F.concat(F.lit("["), x["kind"], F.lit("]")))
+    return told.join(found, row, "left").withColumn(text_col, F.when(F.col(spans).isNull(), text).otherwise(clean)).select(*[f"`{c}`" for c in docs.columns])
 
 
 def op3(spark: SparkSession, sf_dir: str) -> DataFrame:
