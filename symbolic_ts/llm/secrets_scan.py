@@ -5,8 +5,8 @@ document within SCOPE characters. Parts are dealt to ranges of SCOPE characters,
 weak part asks in every range that it lies in, so it meets its complements by document, range and distance: an interval
 join without all pairs of a document. Parts go through it without their text, as a long one is in many ranges.
 
-Defined cases: a null text is empty and has no spans; repeated rows are handled each on its own; an empty table gives
-an empty result; other columns are not looked at.
+Defined cases: a null text is empty and has no spans; repeated rows, and rows that share an id or have none, are handled each on
+its own; a very long text is scanned whole; an empty table gives an empty result; other columns, whatever their names, are not looked at.
 """
 
 from __future__ import annotations
@@ -14,7 +14,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .spans import SPAN, find, listed, unmarked
+from .spans import SPAN, find, listed, overlapping, unmarked
 from .work import documents, settle
 
 BASE, WEAK = ["assign", "access", "hex"], ["key_id", "opaque", "endpoint"]
@@ -48,29 +48,25 @@ def parts(text: Column) -> tuple[Column, Column]:
 
 
 def linked(scanned: DataFrame, scope: int = SCOPE) -> DataFrame:
-    """Weak parts that have a complement in scope: row, at (place in the row's weak parts); a part may come more than once."""
+    """Weak parts that overlap no strict one and have a complement in scope: row, at (place in the row's weak parts)."""
     role = F.create_map(*[F.lit(v) for kv in ROLE.items() for v in kv])
-    weak = scanned.where(F.size("weak") > 0)
-    every = weak.select("row", F.explode(F.concat("base", "weak")).alias("x")).select("row", role[F.col("x.kind")].alias("role"), F.col("x.s").alias("s"), F.col("x.e").alias("e"))
-    reach = F.sequence(F.floor((F.col("s") - scope) / scope), F.floor((F.col("e") + scope) / scope))
-    covers = every.withColumn("range", F.explode(reach)).distinct().alias("c")
-    asked = weak.select("row", F.posexplode("weak").alias("at", "x")).select("row", "at", role[F.col("x.kind")].alias("role"), F.col("x.s").alias("s"), F.col("x.e").alias("e"))
-    asked = asked.withColumn("range", F.explode(F.sequence(F.floor(F.col("s") / scope), F.floor(F.col("e") / scope)))).alias("w")
-    near = (F.col("w.row") == F.col("c.row")) & (F.col("w.range") == F.col("c.range")) & (F.col("w.role") != F.col("c.role"))
-    near = near & (F.col("c.s") <= F.col("w.e") + scope) & (F.col("c.e") >= F.col("w.s") - scope)
-    return asked.join(covers, near, "left_semi").select("row", "at")
+    part = [role[F.col("x.kind")].alias("role"), F.col("x.s").alias("s"), F.col("x.e").alias("e")]
+    rows = scanned.where(F.size("weak") > 0)
+    strict = rows.select("row", F.explode("base").alias("x")).select("row", *part)
+    weak = rows.select("row", F.posexplode("weak").alias("at", "x")).select("row", "at", *part)
+    weak = settle(weak.join(overlapping(weak.drop("role"), strict.drop("role"), scope), ["row", "at"], "left_anti"))
+    return overlapping(weak, strict.unionByName(weak.drop("at")), scope, scope, F.col("a.role") != F.col("b.role"))
 
 
 def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", scope: int = SCOPE) -> DataFrame:
     """A row per document: id, base and added (arrays of struct(kind, s, e, hit))."""
     strict, weak = parts(F.col("text"))
-    whole = docs.select(F.monotonically_increasing_id().alias("row"), F.col(id_col).alias("id"), unmarked(F.col(text_col)).alias("text"))
-    inside = lambda x: F.exists("base", lambda b: (b["s"] < x["e"]) & (b["e"] > x["s"]))
-    scanned = settle(whole.select("row", "id", strict.alias("base"), weak.alias("weak")).withColumn("weak", F.filter("weak", lambda x: ~inside(x))))
-    places = linked(scanned, scope).groupBy("row").agg(F.array_sort(F.collect_set("at")).alias("places"))
+    whole = docs.select(F.monotonically_increasing_id().alias("row"), F.col(f"`{id_col}`").alias("id"), unmarked(F.col(f"`{text_col}`").cast("string")).alias("text"))
+    scanned = settle(whole.select("row", "id", strict.alias("base"), weak.alias("weak")))
     none = F.from_json(F.lit("[]"), SPAN)
-    added = F.transform("places", lambda at: F.get("weak", at))
-    return scanned.join(places, "row", "left").select("id", "base", F.coalesce(added, none).alias("added"))
+    weak_parts = scanned.select("row", F.posexplode("weak").alias("at", "x"))
+    added = weak_parts.join(linked(scanned, scope), ["row", "at"]).groupBy("row").agg(F.collect_list("x").alias("added"))
+    return scanned.join(added, "row", "left").select("id", "base", F.coalesce("added", none).alias("added"))
 
 
 def op6(spark: SparkSession, sf_dir: str) -> DataFrame:
