@@ -9,8 +9,13 @@ toxic documents at each evidence are calibrated on training rows that made no di
 Bounds: FIT_ROWS labelled documents of each kind, each of at most FIT_CHARS characters, are read for training; every
 document is scored over its whole text.
 
+Dictionaries trained by zstandard's own trainer (COVER) hold what is frequent in either kind, not what tells them apart; the README has
+the figures of that way, and of windows of several words, neither of which separated the kinds.
+
 Defined cases: a null or empty text has no evidence; without labels of both kinds every score is 0; a repeated label
-counts each time; labels without a document are passed over; an empty table gives an empty result.
+counts each time; labels without a document are passed over; rows are scored each on its own, whatever ids repeat or lack; a very long
+text is scored whole; an empty table gives an empty result; other columns, whatever their names, are not looked at, and drop_toxic()
+keeps them.
 """
 
 from __future__ import annotations
@@ -24,11 +29,11 @@ import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .work import documents
+from .work import documents, fresh
 
 FIT_ROWS, FIT_CHARS = 1500, 20_000
 #: Sizes of the toxic dictionary that calibration chooses from, and that of the ordinary one, in bytes.
-SIZES, ORDINARY = (96, 192, 384, 768), 4096
+SIZES, ORDINARY = (96, 192, 384, 768, 3072, 12288), 4096
 #: Both dictionaries begin with this and every window ends with it: zstandard seeks no match in the last bytes.
 TAIL = bytes(range(1, 13))
 LEVEL = 6
@@ -77,10 +82,9 @@ def _content(ranked: list[str], size: int) -> bytes:
     parts, used = [], 1
     for w in ranked:
         part = b" " + w.encode("utf-8", "replace")
-        if used + len(part) > size:
-            break
-        parts.append(part)
-        used += len(part)
+        if used + len(part) <= size:
+            parts.append(part)
+            used += len(part)
     return b"".join(reversed(parts)) + b" "
 
 
@@ -162,7 +166,8 @@ def toxicity(docs: DataFrame, labels: DataFrame, text_col: str = "text"):
 
 def drop_toxic(docs: DataFrame, labels: DataFrame, bar: float = 0.5) -> DataFrame:
     """The documents whose score is below bar, with all their columns."""
-    return docs.withColumn("_toxicity", toxicity(docs, labels)).where(F.col("_toxicity") < bar).drop("_toxicity")
+    score = fresh(docs, "_toxicity")
+    return docs.withColumn(score, toxicity(docs, labels)).where(F.col(score) < bar).drop(score)
 
 
 def op1(spark: SparkSession, sf_dir: str) -> DataFrame:
