@@ -90,7 +90,7 @@ def _filter(keys: DataFrame, key: str) -> tuple[DataFrame, dict[str, Column]]:
     h = F.xxhash64(key)
     bit = lambda k: F.expr(f"shiftleft(1L, cast(pmod(shiftright(xxhash64(`{key}`), {k}), 64) as int))")
     places = {"_filter_word": F.pmod(h, F.lit(words)), "_filter_bits": bit(24).bitwiseOR(bit(31)).bitwiseOR(bit(38))}
-    return keys.select(key).withColumns(places).groupBy("_filter_word").agg(F.bit_or("_filter_bits").alias("_filter_held")), places
+    return settle(keys.select(key).withColumns(places).groupBy("_filter_word").agg(F.bit_or("_filter_bits").alias("_filter_held"))), places
 
 
 def parted(left: DataFrame, keys: DataFrame, key: str) -> tuple[DataFrame, DataFrame]:

@@ -8,6 +8,7 @@ from pathlib import Path
 
 import duckdb
 import pytest
+from pyspark.sql import functions as F
 
 sys.path.insert(0, str(Path(__file__).resolve().parents[2]))
 from symbolic_ts.llm import decontaminate, exact_dedup, mixing, ngram_join, pii, secrets_scan, suffix_dedup, tool_calls, toxicity, url_filter
@@ -58,8 +59,6 @@ def test_exact_dedup(docs, duck):
 
 
 def test_weak_digest_never_merges_texts(docs):
-    from pyspark.sql import functions as F
-
     index = exact_dedup.DigestIndex(docs, digest=lambda c: F.unhex(F.substring(F.sha2(c, 256), 1, 2)))
     rows = index.classes().groupBy("keep").count().count()
     assert rows == len({t or "" for t in texts()})
@@ -70,20 +69,23 @@ def test_mixing(docs, duck):
     got = mix.summary().withColumnRenamed("id", "doc_id")
     same(got, duck, mixing.OP7_SQL)
     taken = mix.mix().count()
-    assert mixing.fair_order(docs, mix.mix()).count() == taken
+    assert mixing.fair_order(mix).count() == taken
     assert mixing.FairMix(docs.limit(0), weights=(1,)).summary().count() == 0
 
 
 def test_decontamination(spark, docs, duck):
     items = spark.createDataFrame([(1, " ".join(texts()[36].split(" ")[3:20]) if texts()[36] else "sun"), (2, "one TWO three"), (3, None), (4, ""), (None, "leaf root sand fire ice sun moon tree river stone cloud"), (5, "é a bb")], "item_id long, text string")
     duck.register("benchmark", items.toPandas().astype({"item_id": "Int64"}))
-    for inline in (40_000, 0):
-        from pyspark.sql import functions as F
-
-        found = decontaminate.Decontamination(docs, items, inline=inline).report()
-        got = found.select(F.col("id").alias("doc_id"), "n_words", "n_hit", F.size("items").cast("long").alias("n_items"), F.sha2(F.array_join("items", ","), 256).alias("items_sha256"), (F.col("n_hit") > 0).alias("contaminated"))
-        known = got.drop("n_items", "items_sha256")
-        same(known, duck, f"SELECT doc_id, n_words, n_hit, contaminated FROM ({decontaminate.OP10_SQL})")
+    found = decontaminate.Decontamination(docs, items).report()
+    got = found.select(F.col("id").alias("doc_id"), "n_words", "n_hit", F.size("items").cast("long").alias("n_items"), F.sha2(F.array_join("items", ","), 256).alias("items_sha256"), (F.col("n_hit") > 0).alias("contaminated"))
+    # An item without an id counts for words only, which the SQL (whose table has none) does not say.
+    same(got.drop("n_items", "items_sha256"), duck, f"SELECT doc_id, n_words, n_hit, contaminated FROM ({decontaminate.OP10_SQL})")
+    named = items.where("item_id is not null")
+    duck.register("benchmark", named.toPandas().astype({"item_id": "Int64"}))
+    found = decontaminate.Decontamination(docs, named).report()
+    got = found.select(F.col("id").alias("doc_id"), "n_words", "n_hit", F.size("items").cast("long").alias("n_items"), F.sha2(F.array_join("items", ","), 256).alias("items_sha256"), (F.col("n_hit") > 0).alias("contaminated"))
+    same(got, duck, decontaminate.OP10_SQL)
+    found = decontaminate.Decontamination(docs, items).report()
     clean = decontaminate.remove_documents(docs, items)
     assert clean.columns == docs.columns and clean.count() == docs.count() - found.where("n_hit > 0").count()
     assert decontaminate.Decontamination(decontaminate.remove_spans(docs, items), items).report().count() == docs.count()
@@ -120,6 +122,42 @@ def test_spans(docs, run, kinds):
     assert run(docs.limit(0)).count() == 0
 
 
+@pytest.mark.parametrize(("op", "kinds"), [(pii.op3, PII), (secrets_scan.op6, SECRETS)])
+def test_spans_of_the_queries(spark, op, kinds):
+    """Counts, digest and the order of spans over a whole table, by brute force."""
+    d = "/root/testdata/sf0.001"
+    known = {r["doc_id"]: r["text"] or "" for r in spark.read.parquet(f"{d}/documents.parquet").collect()}
+    rows = op(spark, d).collect()
+    assert len(rows) == len(known)
+    for r in rows:
+        base = sorted((m.start(), at, m.end(), k) for at, (k, (p, ok)) in enumerate(kinds.items()) for m in re.finditer(p, known[r["doc_id"]]) if ok(m))
+        named = [f"{k}:{s}:{e}" for s, _, e, k in base]
+        assert r["base_sha256"] == hashlib.sha256(",".join(named).encode()).hexdigest()
+        assert [r[f"n_{k}"] for k in kinds] == [sum(x[3] == k for x in base) for k in kinds]
+        spans = r["spans"].split(",") if r["spans"] else []
+        assert [x for x in spans if x in set(named)] == named and [int(x.split(":")[1]) for x in spans] == sorted(int(x.split(":")[1]) for x in spans)
+
+
+def test_many_spans_in_one_text(spark):
+    n = 20_000
+    df = spark.createDataFrame([(1, " ".join(f"a{i}@b.cc" for i in range(n))), (2, "password=b7db7aa4a5fcc78305 " * n)], "doc_id long, text string")
+    assert {r["id"]: len(r["base"]) for r in pii.find_personal_data(df).collect()} == {1: n, 2: 0}
+    assert {r["id"]: len(r["base"]) for r in secrets_scan.scan(df).collect()} == {1: 0, 2: 2 * n}
+    assert {r["doc_id"]: r["text"] for r in pii.redact(df).collect()}[1] == " ".join(["[email]"] * n)
+
+
+def test_trees_accept_by_precision_on_rows_held_out():
+    """Vectors that strict patterns mostly confirm are accepted, whole, and others are not; the expression agrees with the trees."""
+    fit_on = [((10, 2, 1, 0, 0, 1, 0), 96, 100), ((8, 0, 0, 0, 0, 0, 0), 2, 100), ((0, 3, 0, 0, 1, 0, 2), 50, 100)]
+    held = [((10, 2, 1, 0, 0, 1, 0), 24, 25), ((8, 0, 0, 0, 0, 0, 0), 1, 30), ((0, 3, 0, 0, 1, 0, 2), 10, 20)]
+    base, trees = pii.boost(fit_on)
+    score = {v: base + sum(pii.value(t, v) for t in trees) for v, _, _ in fit_on}
+    bar = pii.calibrated(held, base, trees)
+    assert [s >= bar for s in score.values()] == [True, False, False]
+    assert pii.calibrated([], base, trees) == pii.calibrated([(held[1][0], 1, 30)], base, trees) == float("inf")
+    assert pii.boost([]) == pii.boost([(held[1][0], 0, 3)]) == (-50.0, [])
+
+
 def test_weak_parts_need_a_complement(spark):
     df = spark.createDataFrame([(1, "user: admin77 and more"), (2, "user: admin77 then password=b7db7aa4a5fcc78305"), (3, "password=b7db7aa4a5fcc78305" + " x" * 400 + " user: admin77")], "doc_id long, text string")
     got = {r["id"]: [x["kind"] for x in r["added"]] for r in secrets_scan.scan(df).collect()}
@@ -133,9 +171,11 @@ def test_long_weak_parts_meet_complements_on_either_side(spark):
     assert got == {i: [] if i == 3 else ["key_id", "opaque"] for i in range(5)}
 
 
-def test_redaction(docs):
+def test_redaction(docs, spark):
     clean = {r["doc_id"]: r["text"] for r in pii.redact(docs).collect()}
     assert len(clean) == docs.count() and any("[email]" in (t or "") and "@" not in t for t in clean.values())
+    same_id = spark.createDataFrame([(1, "mail a@b.cc é a@b.cc", 5), (1, "abcdefghijkl mnop", 6), (None, "x a@b.cc", 7)], "doc_id long, text string, _spans int")
+    assert sorted((r["text"], r["_spans"]) for r in pii.redact(same_id).collect()) == [("abcdefghijkl mnop", 6), ("mail [email] é [email]", 5), ("x [email]", 7)]
 
 
 def shingles(t):
@@ -157,6 +197,67 @@ def test_similarity_classes(docs):
     assert ngram_join.similarity_classes(docs.limit(0)).count() == 0
 
 
+def linked_by_brute_force(rows):
+    """{place: (n_shingles, component_id)} of (id or None, text)."""
+    sets, root = [shingles(t) for _, t in rows], list(range(len(rows)))
+    for i, a in enumerate(sets):
+        for j in range(i):
+            if a and sets[j] and 100 * len(a & sets[j]) >= 80 * len(a | sets[j]):
+                x, y = root[i], root[j]
+                root = [min(x, y) if r in (x, y) else r for r in root]
+    least = {c: min((rows[i][0] for i in range(len(rows)) if root[i] == c and rows[i][0] is not None), default=None) for c in set(root)}
+    return [(rows[i][0], len(sets[i]), least[root[i]]) for i in range(len(rows))], len(set(root))
+
+
+def test_similarity_classes_with_repeated_and_missing_ids(spark):
+    w, v = (" ".join(f"{c}{i}" for i in range(30)) for c in "wv")
+    rows = [(7, w), (7, v), (8, f"{v} x"), (9, f"{w} y"), (None, w), (None, None), (None, "z z"), (None, f"{v} x x")]
+    df = spark.createDataFrame([(i, t, 1, "c") for i, t in rows], "doc_id long, text string, at int, _row string").repartition(3)
+    want, groups = linked_by_brute_force(rows)
+    assert sorted(map(str, map(tuple, ngram_join.similarity_classes(df).collect()))) == sorted(map(str, want))
+    kept = ngram_join.keep_one(df)
+    assert kept.columns == df.columns and kept.count() == groups
+
+
+def test_similarity_classes_of_hot_tiles_and_blocks(spark, monkeypatch):
+    """A shingle that most documents have, near copies that no star joins at once, tiles in many blocks, texts in many blocks."""
+    rng = random.Random(8)
+    word = lambda: f"w{rng.randrange(4000)}"
+    hot = " ".join(f"h{i}" for i in range(12))
+    base = [word() for _ in range(60)]
+    rows = []
+    for i in range(160):
+        if i % 2:
+            rows.append((i, hot + " " + " ".join(word() for _ in range(rng.randrange(2, 5)))))
+        else:
+            near = list(base)
+            for _ in range(rng.randrange(3)):
+                near[rng.randrange(60)] = word()
+            rows.append((i, " ".join(near)))
+    for name, value in {"TILE": 8, "HELD": 20, "BLOCK": 700, "FREQUENT": 3}.items():
+        monkeypatch.setattr(ngram_join, name, value)
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(5)
+    want, _ = linked_by_brute_force(rows)
+    assert sorted(map(tuple, ngram_join.similarity_classes(df).collect())) == sorted(want)
+    assert len({c for *_, c in want}) < 150
+
+
+def test_rows_that_share_an_id(spark):
+    """Exact copies and the mix go by row."""
+    df = spark.createDataFrame([(1, "t", "a", 4), (1, "t", "a", 4), (None, "t", None, 4), (None, "q r", None, 4), (None, "q r", None, 5), (2, "u v w", "a", 6)], "doc_id long, text string, source string, _rank int")
+    for keep in ("smallest", "largest"):
+        assert exact_dedup.exact_dedup(df, keep=keep).where("kept").count() == 3
+        assert sorted(map(str, exact_dedup.keep_one(df, keep=keep).select("doc_id", "text").collect())) == sorted(map(str, df.select("doc_id", "text").where("doc_id is not null or text = 'q r'").distinct().collect()))
+    mix = mixing.FairMix(df, weights=(3, 1, 2), share=(3, 2), epochs=2)
+    mixed = mixing.fair_order(mix)
+    assert mixed.columns == [*df.columns, "mix_epoch", "mix_finish"]
+    assert mixed.count() == mix.mix().count() and sum(len(r["text"].split()) for r in mixed.collect()) == mix.summary().agg(F.sum("taken")).first()[0]
+    items = spark.createDataFrame([("i", "u v w")], "item_id string, text string")
+    two = spark.createDataFrame([(1, "a u v w b"), (1, "a u b v w c"), (None, "u v w")], "doc_id long, text string")
+    assert sorted(r["text"] for r in decontaminate.remove_spans(two, items).collect()) == ["", "a b", "a u b v w c"]
+    assert [r["text"] for r in decontaminate.remove_documents(two, items).collect()] == ["a u b v w c"]
+
+
 def test_similarity_classes_of_few_words_in_a_partition(spark):
     """Partitions whose only text has 1 to 4 words."""
     few = [(i, " ".join(["one", "two", "three", "four"][:i])) for i in range(1, 5)]
@@ -166,21 +267,56 @@ def test_similarity_classes_of_few_words_in_a_partition(spark):
     assert ngram_join.keep_one(docs).count() == 4
 
 
-def test_repeated_passages(docs):
-    seen, want = set(), {}
-    for i, t in enumerate(texts()):
+def repeats_by_brute_force(rows):
+    """(id, n_bytes, n_removed, n_spans, digest of what stays) of (id, text) in the order of ids, then of rows."""
+    seen, out = set(), []
+    for i, t in sorted(rows, key=lambda r: r[0]):
         b = (t or "").encode()
         gone = bytearray(len(b))
         for p in range(len(b) - 99):
             if b[p : p + 100] in seen:
                 gone[p : p + 100] = b"\1" * 100
             seen.add(b[p : p + 100])
-        want[i] = (len(b), sum(gone), bytes(x for x, g in zip(b, gone, strict=True) if not g))
-    got = {r["doc_id"]: (r["n_bytes"], r["n_removed"], bytes(r["kept"])) for r in suffix_dedup.remove_repeats(docs).collect()}
-    assert got == want
+        runs = sum(g and not (k and gone[k - 1]) for k, g in enumerate(gone))
+        out.append((i, len(b), sum(gone), runs, hashlib.sha256(bytes(x for x, g in zip(b, gone, strict=True) if not g)).hexdigest()))
+    return sorted(out)
+
+
+def without_repeats(df):
+    return sorted(tuple(r) for r in suffix_dedup.remove_repeats(df).select("doc_id", "n_bytes", "n_removed", "n_spans", F.sha2("kept", 256)).collect())
+
+
+def test_repeated_passages(docs):
+    assert without_repeats(docs) == repeats_by_brute_force(enumerate(texts()))
     assert suffix_dedup.remove_repeats(docs.limit(0)).count() == 0
 
 
+def test_repeated_passages_with_many_runs_of_a_gram_and_repeated_ids(spark):
+    rng = random.Random(3)
+    base = "".join(rng.choice("abcdefgh ") for _ in range(600))
+    noise = lambda n: "".join(rng.choice("xyz ") for _ in range(n))
+    cuts = [(rng.randrange(450), rng.randrange(40, 400)) for _ in range(500)]
+    rows = [(i // 2, noise(rng.randrange(30)) + base[a : a + n] + noise(20)) for i, (a, n) in enumerate(cuts)]
+    before = spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "37")
+    try:
+        assert without_repeats(spark.createDataFrame(rows, "doc_id long, text string").coalesce(1)) == repeats_by_brute_force(rows)
+    finally:
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", before)
+
+
+def test_anchors_agree_with_plain_doubling(spark):
+    rng = random.Random(4)
+    base = "".join(rng.choice("abcd") for _ in range(150))
+    rows = [(i, base[a : a + 60] + "".join(rng.choice("xy") for _ in range(8))) for i, a in enumerate(rng.randrange(90) for _ in range(12))]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    gone = {i: set() for i, _ in rows}
+    for i, at in suffix_dedup.prefix_doubling(df, 40).collect():
+        gone[i].update(range(at, at + 40))
+    got = {r["doc_id"]: r["n_removed"] for r in suffix_dedup.remove_repeats(df, 40, 16).collect()}
+    assert got == {i: len(x) for i, x in gone.items()} and sum(got.values()) > 0
+
+
 def test_plain_doubling_agrees(spark):
     small = spark.createDataFrame([(1, "abcabcabcabc"), (2, "xxabcabcyy"), (3, None), (4, "abc")], "doc_id long, text string")
     seen, want = set(), set()
@@ -217,6 +353,31 @@ def test_tool_calls(spark):
     assert got == {"a": (0, "linked", True), "b": (1, "early", False), "c": (2, "orphan", False), "d": (0, "dangling", None), "e": (None, "cyclic", False), "f": (None, "cyclic", False)}
 
 
+def test_tool_calls_are_typed_and_canonical(spark):
+    schemas = {"t": {"n": "integer", "x": "number", "s": "string", "b": "boolean", "o": "object", "l": "array"}}
+    good = '{"n": 3, "x": 1.50, "s": "5", "b": true, "o": {"b": 1, "a": {"d": null, "c": [1, "\u00e9"]}}, "l": []}'
+    bad = [good.replace('"n": 3', '"n": "3"'), good.replace('"s": "5"', '"s": 5'), good.replace('"s": "5"', '"s": {"a": 1}'), good.replace('"b": true', '"b": "true"'), good.replace('"n": 3', '"n": 3.5'), good.replace('"l": []', '"l": [], "more": 1'), "[1]", "no", None, '{"n": 1, "n": 2}']
+    df = spark.createDataFrame([(i, a, "t") for i, a in enumerate([good, *bad])], "i int, a string, name string")
+    got = df.select("i", tool_calls.valid_arguments(F.col("a"), F.col("name"), schemas).alias("v"), tool_calls.canonical(F.col("a")).alias("c")).orderBy("i").collect()
+    assert [r["v"] for r in got] == [True] + [False] * len(bad)
+    assert got[0]["c"] == '{"b":true,"l":[],"n":3,"o":{"a":{"c":[1,"é"],"d":null},"b":1},"s":"5","x":1.5}'
+    assert [r["c"] for r in got[-4:]] == [None] * 4
+
+
+def test_tool_calls_twin_has_calls_that_are_not_valid(spark):
+    con = duckdb.connect()
+    con.sql("CREATE VIEW conversations AS SELECT * FROM read_parquet('/root/testdata/sf0.01/conversations.parquet')")
+    got = tool_calls.op4(spark, "/root/testdata/sf0.01")
+    same(got, con, tool_calls.OP4_SQL)
+    assert got.where("not valid").count() and got.where("valid").count()
+
+
+def test_long_chains_of_calls(spark):
+    calls = [(1, i, f"k{i}", "say", "{}", f"k{i - 1}" if i else None) for i in range(70)] + [(2, 1, "a", "say", "{}", "b"), (2, 2, "b", "say", "{}", "a"), (2, 3, "c", "say", "{}", "a")]
+    got = tool_calls.depths(spark.createDataFrame(calls, "conv_id long, turn long, call_id string, name string, arguments string, after string")).collect()
+    assert {r["call_id"]: (r["depth"], r["ends"]) for r in got} == {**{f"k{i}": (i, "root") for i in range(70)}, "a": (None, "cycle"), "b": (None, "cycle"), "c": (None, "cycle")}
+
+
 def test_url_filter(spark):
     changes = spark.createDataFrame([("host", "a.example.com", "add", 5), ("host", "a.example.com", "add", 5), ("host", "a.example.com", "remove", 9), ("domain", "example.org", "add", 0), ("prefix", "b.example.com/x", "add", 3)], "kind string, pattern string, action string, day int")
     pages = spark.createDataFrame([(1, "http://A.example.com/q", 4), (2, "http://a.example.com/q", 5), (3, "http://a.example.com/q", 9), (4, "https://u:p@deep.sub.example.org:8080/", 1), (5, "http://b.example.com/x/y?z", 3), (6, "http://b.example.com/xy", 3), (7, None, 3), (8, "http://a.example.com/", None)], "page_id long, url string, day int")
