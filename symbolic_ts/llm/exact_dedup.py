@@ -16,12 +16,10 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .work import HOT_KEYS, documents, join_grouped, numbered, settle, without
+from .work import FILTER_WORDS, documents, join_grouped, numbered, settle, without
 
 #: Bits of filter for each entry of a run.
 FILTER_BITS = 16
-#: The most words of the filter that is sent to all executors.
-SENT_WORDS = 1 << 18
 
 
 def _places(words: int) -> dict:
@@ -67,15 +65,10 @@ class DigestIndex:
 
     def verify(self, hits: DataFrame) -> DataFrame:
         """Compare the bytes of each group of hits; two texts under one digest and fingerprint stop the job."""
-        bar = max(self.total // HOT_KEYS, 1)
-        keys = hits.select("digest", "fp", "n")
-        hot = F.broadcast(keys.where(F.col("n") > bar).drop("n"))
-        cold = keys.where(F.col("n") <= bar).drop("n")
-        # A filter of the hits, of bounded size, keeps nearly all other texts out of the shuffle.
-        places = _places(min(max(self.total * FILTER_BITS // 64, 64), SENT_WORDS))
+        # A filter of the hits, of bounded size, keeps nearly all other texts out of the shuffle; of a group, each task sends one row.
+        places = _places(min(max(self.total * FILTER_BITS // 64, 64), FILTER_WORDS[1]))
         held = hits.withColumns(places).groupBy("word").agg(F.bit_or("bits").alias("held"))
-        texts = self.source.drop("id", "row").withColumns(places).join(F.broadcast(held), "word").where(F.col("held").bitwiseAND(F.col("bits")) == F.col("bits")).drop("word", "bits", "held")
-        rows = texts.join(hot, ["digest", "fp"]).unionByName(texts.join(hot, ["digest", "fp"], "left_anti").join(cold, ["digest", "fp"]))
+        rows = self.source.select("digest", "fp", "text").withColumns(places).join(F.broadcast(held), "word").where(F.col("held").bitwiseAND(F.col("bits")) == F.col("bits")).drop("word", "bits", "held")
         texts_of = rows.groupBy("digest", "fp", "text").agg(F.count("*").alias("n")).groupBy("digest", "fp").agg(F.count("*").alias("texts"), F.sum("n").alias("seen"))
         checked = hits.join(texts_of, ["digest", "fp"]).withColumn(
             "n", F.when((F.col("texts") == 1) & (F.col("seen") == F.col("n")), F.col("n")).otherwise(F.raise_error(F.lit("texts differ under one digest")))
