@@ -132,13 +132,14 @@ class FairMix:
 def fair_order(mixed: FairMix) -> DataFrame:
     """The mixed documents in queue order, range-sorted by virtual finish time, with mix_epoch and mix_finish.
 
-    A document meets its finish times once, by its place, and is copied only on the way to their ranges."""
+    A document meets its finish times once, by its place, and is copied only on the way to their ranges. The times grow
+    with the documents, so they are never broadcast."""
     docs, cut, rank = mixed.docs, mixed.cut(), fresh(mixed.docs, "_rank")
     at = fresh(docs, "_at")
     finish = lambda e: (F.col("source_size") * e + F.col("upto")).cast("double") / F.col("target")
     copies = [F.when(mixed._inside(finish(e), cut), F.struct(F.lit(e).alias("epoch"), finish(e).alias("finish"))) for e in range(mixed.epochs)]
     taken = mixed.rows.where((F.col("size") > 0) & (F.col("target") > 0)).select(F.col("row").alias(mixed.row), F.col("rank").alias(rank), F.filter(F.array(*copies), lambda x: x.isNotNull()).alias(at))
-    met = docs.join(taken.where(F.size(at) > 0), mixed.row).withColumn(at, F.explode(at))
+    met = docs.join(taken.where(F.size(at) > 0).hint("merge"), mixed.row).withColumn(at, F.explode(at))
     time = fresh(docs, "mix_finish")
     out = met.select(*[f"`{c}`" for c in docs.columns if c != mixed.row], F.col(f"{at}.epoch").alias(fresh(docs, "mix_epoch")), F.col(f"{at}.finish").alias(time), rank)
     return out.orderBy(time, rank).drop(rank)
