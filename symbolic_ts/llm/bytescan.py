@@ -5,12 +5,14 @@ A stretch's hash is a polynomial over a random value for each byte, modulo 2**64
 
 from __future__ import annotations
 
+import ctypes
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
 
 U = np.uint64
+LIBC = ctypes.CDLL(None)
 BASE = 0x9E3779B97F4A7C15 | 1
 #: Bytes that are hashed at a time; a longer text is a block of its own.
 BLOCK = 2_000_000
@@ -27,6 +29,13 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> U(31))
 
 
+def trim() -> None:
+    """Give memory that this worker has freed back to the system; workers live on between tasks."""
+    pa.default_memory_pool().release_unused()
+    if hasattr(LIBC, "malloc_trim"):
+        LIBC.malloc_trim(0)
+
+
 class Powers:
     """BASE**i and BASE**-i, as far as needed so far."""
 

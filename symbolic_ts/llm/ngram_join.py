@@ -31,9 +31,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .bytescan import Powers, Rolling, blocks, columns, mix
+from .bytescan import Powers, Rolling, blocks, columns, mix, trim
 from .components import components
-from .work import documents, fresh, join_grouped, numbered, settle, without
+from .work import discard, documents, fresh, join_grouped, likely, numbered, parted, settle, small_batches, without
 
 U = np.uint64
 WORDS = 5
@@ -46,6 +46,8 @@ EXTRA = 1.25
 SKETCHES = 4
 #: Classes in a block of a split tile; bytes of text that are hashed at a time; pairs that a task holds before it hands them on.
 TILE, BLOCK, HELD = 4096, 1 << 19, 250_000
+#: A group of more classes than this is large.
+LARGE = 32
 SEPARATOR = np.zeros(256, dtype=bool)
 SEPARATOR[[0x20, 0x09, 0x0A, 0x0B, 0x0C, 0x0D]] = True
 LOWER = np.arange(256, dtype=np.uint8)
@@ -149,6 +151,7 @@ def _hashed(docs: DataFrame, id_col: str, text_col: str, row: str) -> DataFrame:
                 ]
                 kept = [batch.column(i).slice(first, len(sets)) for i in range(3)]
                 yield pa.RecordBatch.from_arrays([*kept, *made], names=["at", "id", "row", "n", "k1", "k2", "sketch", "bits", "hashes"])
+        trim()
 
     return settle(keys.mapInArrow(build, f"at long, id long, row {dict(keys.dtypes)['row']}, {HASHED}"))
 
@@ -175,15 +178,16 @@ def _frequent(classes: DataFrame) -> np.ndarray:
                     tokens.append(h[len(first) :])
             h, n = np.unique(np.concatenate(tokens), return_counts=True) if tokens else (NONE, np.zeros(0, np.int64))
             yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(n.astype(np.int32))], names=["h", "n"])
+        trim()
 
     found = None
     for _ in range(2):
         sent = classes.sparkSession.sparkContext.broadcast(found)
         counted = classes.select("hashes").mapInArrow(lambda batches, sent=sent: rows(batches, sent.value), "h long, n int").repartition("h")
         counted = counted.groupBy("h").agg(F.sum("n").alias("n")).where(F.col("n") > FREQUENT)
-        top = [r[0] for r in counted.orderBy(F.desc("n"), "h").limit(SENT).select("h").collect()]
-        more = np.array(top, dtype=np.int64).view(U)
+        more = counted.orderBy(F.desc("n"), "h").limit(SENT).select("h").toArrow().column("h").to_numpy().view(U)
         found = np.sort(more if found is None else np.union1d(found, more))
+        sent.destroy()
     return found
 
 
@@ -209,6 +213,7 @@ def _tokens(classes: DataFrame, frequent: np.ndarray) -> DataFrame:
                     [pa.array(np.concatenate(parts).view(np.int64)), pa.array(place.astype(np.int32)), pa.array(at[a : a + 500][whose]), pa.array(n[whose].astype(np.int32)), pa.array(c[a : a + 500][whose]), pa.array(np.concatenate(marks))],
                     names=["token", "i", "at", "n", "c", "often"],
                 )
+        trim()
 
     return classes.select("at", "c", "hashes").mapInArrow(build, "token long, i int, at long, n int, c long, often boolean")
 
@@ -279,6 +284,7 @@ def _tile_pairs(rows: DataFrame) -> DataFrame:
                 yield from met([x[:whole] for x in col])
         if kept is not None:
             yield from met(kept)
+        trim()
 
     none = F.lit(0)
     whole = rows.where("not often").select("token", none.cast("long").alias("part"), "i", "at", "n", "c", none.cast("int").alias("block"))
@@ -288,7 +294,7 @@ def _tile_pairs(rows: DataFrame) -> DataFrame:
 
 def _bounded(pairs: DataFrame, hashed: DataFrame) -> DataFrame:
     """The pairs whose bitmaps allow SHARE."""
-    side = lambda x: hashed.select(F.col("at").alias(x), F.col("n").alias(f"n{x}"), F.col("bits").alias(f"bits{x}"))
+    side = lambda x: some.select(F.col("at").alias(x), F.col("n").alias(f"n{x}"), F.col("bits").alias(f"bits{x}"))
 
     def keep(batches):
         for batch in batches:
@@ -296,7 +302,10 @@ def _bounded(pairs: DataFrame, hashed: DataFrame) -> DataFrame:
             x, y = batch.column(4), batch.column(5)
             mask = [(SHARE_NUM + SHARE_DEN) * (p + q - differing(x[i].as_buffer(), y[i].as_buffer())) >= 2 * SHARE_NUM * (p + q) for i, (p, q) in enumerate(zip(na, nb, strict=True))]
             yield batch.select([0, 1]).filter(pa.array(mask, pa.bool_()))
+        trim()
 
+    needed = settle(pairs.select(F.col("a").alias("at")).unionByName(pairs.select(F.col("b").alias("at"))).distinct())
+    some = likely(hashed.select("at", "n", "bits"), needed, "at")
     return pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", "na", "nb", "bitsa", "bitsb").mapInArrow(keep, "a long, b long")
 
 
@@ -304,7 +313,7 @@ def verified(pairs: DataFrame, hashed: DataFrame) -> DataFrame:
     """Pairs (a, b) of classes that link: bound by bitmaps, then intersection of the arrays of those that are left."""
     left = settle(_bounded(pairs, hashed), after=True)
     needed = settle(left.select(F.col("a").alias("at")).unionByName(left.select(F.col("b").alias("at"))).distinct())
-    arrays = settle(hashed.select("at", "hashes").join(needed, "at", "left_semi"), after=True)
+    arrays = settle(likely(hashed.select("at", "hashes"), needed, "at").join(needed, "at", "left_semi"), after=True)
     side = lambda x: arrays.select(F.col("at").alias(x), F.col("hashes").alias(f"hashes{x}"))
 
     def link(batches):
@@ -316,8 +325,11 @@ def verified(pairs: DataFrame, hashed: DataFrame) -> DataFrame:
                 both = int(_known(p, q).sum()) if len(p) else 0
                 mask.append(both > 0 and SHARE_DEN * both >= SHARE_NUM * (len(p) + len(q) - both))
             yield batch.select([0, 1]).filter(pa.array(mask, pa.bool_()))
+        trim()
 
-    return settle(left.join(side("a"), "a").join(side("b"), "b").select("a", "b", "hashesa", "hashesb").mapInArrow(link, "a long, b long"), after=True)
+    out = settle(left.join(side("a"), "a").join(side("b"), "b").select("a", "b", "hashesa", "hashesb").mapInArrow(link, "a long, b long"), after=True)
+    discard(left, arrays)
+    return out
 
 
 def _stars(classes: DataFrame, total: int) -> DataFrame:
@@ -333,7 +345,11 @@ def _stars(classes: DataFrame, total: int) -> DataFrame:
 
 def _classes(docs: DataFrame, id_col: str, text_col: str, row: str) -> DataFrame:
     """A row per document: at, id, row, n, best (struct of its group's document that stays: null ids last, then id, then at)."""
-    hashed = _hashed(docs, id_col, text_col, row)
+    with small_batches(docs.sparkSession):
+        return _linked(_hashed(docs, id_col, text_col, row))
+
+
+def _linked(hashed: DataFrame) -> DataFrame:
     own = F.struct(F.col("id").isNull().alias("none"), F.col("id").alias("id"), F.col("at").alias("at"))
     every = hashed.select("at", "id", "row", "n", "k1", "k2", own.alias("own"))
     full = every.where("n > 0")
@@ -343,10 +359,16 @@ def _classes(docs: DataFrame, id_col: str, text_col: str, row: str) -> DataFrame
     empty = every.where("n = 0").select("at")
     firsts = without(hashed.withColumn("_at", F.col("at")), settle(copies.unionByName(empty)).withColumnRenamed("at", "_at"), "_at")
     sure = verified(_stars(firsts, total), hashed)
+    # In tiles, only the members of large groups need to know their group; few pairs within a small one are met again.
     joined = settle(components(sure))
+    large = joined.groupBy("component").agg(F.count("*").alias("n")).where(F.col("n") > LARGE)
+    joined = settle(join_grouped(joined, large, ["component"], "n", total).where("n is not null").select(F.col("id").alias("at"), F.col("component").alias("c")))
     frequent = _frequent(firsts)
-    grouped = firsts.select("at", "hashes").join(joined.withColumnRenamed("id", "at"), "at", "left").select("at", F.coalesce("component", "at").alias("c"), "hashes")
-    more = verified(settle(_tile_pairs(_tokens(grouped, frequent)), after=True), hashed)
+    some, others = parted(firsts.select("at", "hashes"), joined, "at")
+    grouped = others.select("at", F.col("at").alias("c"), "hashes").unionByName(some.join(joined, "at", "left").select("at", F.coalesce("c", "at").alias("c"), "hashes"))
+    pairs = settle(_tile_pairs(_tokens(grouped, frequent)), after=True)
+    more = verified(pairs, hashed)
+    discard(pairs)
     found = settle(components(sure.unionByName(more)))
     found = found.unionByName(found.select(F.col("component").alias("id"), "component").distinct())
     # The group's best document, over its classes; classes without links are their own group.
@@ -355,7 +377,9 @@ def _classes(docs: DataFrame, id_col: str, text_col: str, row: str) -> DataFrame
     linked = join_grouped(met.where("component is not null"), groups, ["component"], "classes", total).select("k1", "k2", "n", "members", F.col("least").alias("best"))
     named = settle(linked.unionByName(met.where("component is null").select("k1", "k2", "n", "members", "best")))
     rows = join_grouped(full.drop("own"), named, ["k1", "k2", "n"], "members", total)
-    return rows.select("at", "id", "row", "n", "best").unionByName(every.where("n = 0").select("at", "id", "row", "n", F.col("own").alias("best")))
+    out = settle(rows.select("at", "id", "row", "n", "best").unionByName(every.where("n = 0").select("at", "id", "row", "n", F.col("own").alias("best"))), after=True)
+    discard(hashed)
+    return out
 
 
 def similarity_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

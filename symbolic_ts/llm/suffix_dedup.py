@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .bytescan import Powers, Rolling, blocks, columns, mix
+from .bytescan import Powers, Rolling, blocks, columns, mix, trim
 from .work import documents, likely, numbered, parted, release, settle
 
 U = np.uint64
@@ -130,6 +130,7 @@ def _scan(docs: DataFrame, length: int, gram: int) -> DataFrame:
                     one = open_[n[of] >= MANY][one]
                     told = {k: v[one] for k, v in out.items()} | {"deal": g[one], "run": np.full(len(one), MEET), "whole": mix(g[one])}
                     yield _batch(ANCHORS, **told)
+        trim()
 
     return docs.mapInArrow(build, _ddl(ANCHORS))
 
@@ -203,6 +204,7 @@ def _strings(asked: DataFrame, length: int) -> DataFrame:
                 yield _batch(SPANS, deal=h[~again], other=other[~again], id=ids[doc][~again], row=rows[doc][~again], span=s[~again])
                 s, e, own = _merged(doc[again], s[again], s[again] + length)
                 yield _batch(SPANS, deal=mix(rows[own].view(U)), other=rows[own], id=ids[own], row=rows[own], span=e << 31 | s)
+        trim()
 
     def meet(batches):
         before = (0, 0, False)

@@ -5,11 +5,15 @@ from __future__ import annotations
 import gc
 import tempfile
 import uuid
+from collections.abc import Iterator
+from contextlib import contextmanager
 
 from pyspark.errors import AnalysisException
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from .bytescan import trim
+
 #: A key is hot when it holds more than one row in so many; there are at most so many hot keys.
 HOT_KEYS = 1000
 #: Words of 64 bits of a filter that is sent to all executors: a word for so many keys, and bounds (32 MB of words at most).
@@ -41,16 +45,37 @@ def settle(df: DataFrame, after: bool = False) -> DataFrame:
         release(spark)
     path = scratch(spark)
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out.scratch_path = path
+    return out
+
+
+def discard(*settled: DataFrame) -> None:
+    """Free the storage of tables from settle() that nothing reads any more; an empty table takes their place."""
+    for df in settled:
+        df.sparkSession.range(0).write.mode("overwrite").parquet(df.scratch_path)
 
 
 def release(spark: SparkSession) -> None:
     """Have Spark delete the shuffle files of steps that nothing refers to any more."""
     spark.range(1).collect()  # the scheduler holds on to its last job
     gc.collect()
+    trim()
     spark.sparkContext._jvm.System.gc()
 
 
+@contextmanager
+def small_batches(spark: SparkSession, rows: int = 2000) -> Iterator[None]:
+    """Within it, Python workers get Arrow batches of so many rows at most, which bounds their memory where rows are large."""
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    before = spark.conf.get(name)
+    spark.conf.set(name, str(min(rows, int(before)) if int(before) > 0 else rows))
+    try:
+        yield
+    finally:
+        spark.conf.set(name, before)
+
+
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/documents.parquet")
 
