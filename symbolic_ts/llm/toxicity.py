@@ -29,7 +29,8 @@ import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .work import documents, fresh
+from .bytescan import trim
+from .work import documents, numbered, settle, small_batches, without
 
 FIT_ROWS, FIT_CHARS = 1500, 20_000
 #: Sizes of the toxic dictionary that calibration chooses from, and that of the ordinary one, in bytes.
@@ -40,7 +41,7 @@ LEVEL = 6
 #: Gains are counted in such parts of a window's length.
 UNIT = 10
 #: The most evidence that is told apart, and the most windows whose gain a worker remembers.
-MOST, REMEMBERED = 4, 400_000
+MOST, REMEMBERED = 4, 100_000
 
 
 def windows(text: str | None) -> set[str]:
@@ -133,12 +134,12 @@ def fit(texts: list[tuple[str, int]], toxic_share: float = 0.5) -> dict | None:
     return best[1]
 
 
-def training_texts(docs: DataFrame, labels: DataFrame, rows: int = FIT_ROWS) -> tuple[list[tuple[str, int]], float]:
+def training_texts(docs: DataFrame, labels: DataFrame, text_col: str = "text", rows: int = FIT_ROWS) -> tuple[list[tuple[str, int]], float]:
     """(text, label) pairs and the toxic share of all labels. Labelled texts whose crc32(doc_id) mod 5 is not 0, at most rows of each kind, by a hash of their id."""
     usable = labels.where(F.col("toxic").isin(0, 1) & F.col("doc_id").isNotNull() & ~held_out("doc_id")).select("doc_id", "toxic")
     order = [F.xxhash64(F.col("doc_id").cast("string")), F.col("doc_id")]
     chosen = usable.where("toxic = 0").orderBy(*order).limit(rows).unionByName(usable.where("toxic = 1").orderBy(*order).limit(rows))
-    found = docs.select("doc_id", "text").where(F.length("text") <= FIT_CHARS).join(F.broadcast(chosen), "doc_id")
+    found = docs.select("doc_id", F.col(f"`{text_col}`").cast("string").alias("text")).where(F.length("text") <= FIT_CHARS).join(F.broadcast(chosen), "doc_id")
     share = usable.agg(F.avg("toxic")).first()[0]
     return [(t, y) for t, y, _ in sorted(((r["text"], r["toxic"], r["doc_id"]) for r in found.collect()), key=lambda x: (str(x[2])[::-1], x[1], x[0]))], share
 
@@ -155,22 +156,32 @@ def scorer(model: dict | None):
         gain = Gain(model["toxic"], model["ordinary"]) if model else None
         for texts in batches:
             yield pd.Series([model["share"][min(gain.evidence(windows(t), model["bar"]), MOST)] if gain else 0.0 for t in texts], dtype="float64")
+        del gain
+        trim()
 
     return score
 
 
 def toxicity(docs: DataFrame, labels: DataFrame, text_col: str = "text"):
     """A column with the score of text_col, by a model trained on the labelled documents."""
-    return scorer(fit(*training_texts(docs, labels)))(F.col(text_col))
+    model = fit(*training_texts(docs, labels, text_col))
+    trim()
+    return scorer(model)(F.col(f"`{text_col}`").cast("string"))
 
 
-def drop_toxic(docs: DataFrame, labels: DataFrame, bar: float = 0.5) -> DataFrame:
+def scored(docs: DataFrame, labels: DataFrame, text_col: str, *cols) -> DataFrame:
+    """cols and score of every row, written to the scratch folder in batches of bounded size."""
+    with small_batches(docs.sparkSession):
+        return settle(docs.select(*cols, toxicity(docs, labels, text_col).alias("score")))
+
+
+def drop_toxic(docs: DataFrame, labels: DataFrame, bar: float = 0.5, text_col: str = "text") -> DataFrame:
     """The documents whose score is below bar, with all their columns."""
-    score = fresh(docs, "_toxicity")
-    return docs.withColumn(score, toxicity(docs, labels)).where(F.col(score) < bar).drop(score)
+    told, row = numbered(docs)
+    gone = scored(told, labels, text_col, row).where(F.col("score") >= bar).select(row)
+    return without(told, settle(gone), row)
 
 
 def op1(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs, labels = documents(spark, sf_dir), spark.read.parquet(f"{sf_dir}/labels.parquet")
-    scored = docs.select("doc_id", held_out("doc_id").alias("held_out"), toxicity(docs, labels).alias("score"))
-    return scored.withColumn("predicted", (F.col("score") >= 0.5).cast("int"))
+    return scored(docs, labels, "text", "doc_id", held_out("doc_id").alias("held_out")).withColumn("predicted", (F.col("score") >= 0.5).cast("int"))
