@@ -4,7 +4,7 @@
 2. In an order that all documents share (shingles that are frequent last, else by hash) two linked sets have one of
    their first n - ceil(SHARE n) + 1 shingles in common. A tile holds the classes of one such shingle in the order of
    their sizes; in it, a class meets those up to the size bound. The places of that shingle in either order bound the overlap too.
-3. A class also has a bitmap, the parity of its shingles' hashes modulo the width. Bits in which two bitmaps differ are at most
+3. A class also has a bitmap, the parity of its shingles' hashes modulo the width (and a narrow one that goes into large tiles). Bits in which two bitmaps differ are at most
    as many as shingles in one set only, which bounds the overlap from above; pairs that cannot reach SHARE go.
 4. The rest intersect their sorted arrays.
 
@@ -43,11 +43,11 @@ SHARE_NUM, SHARE_DEN = 80, 100
 FREQUENT, SENT = 24, 300_000
 #: Counted are so many times the shingles that the prefix takes.
 EXTRA = 1.25
-SKETCHES = 4
+SKETCHES, MIXED = 4, 3
 #: Classes in a block of a split tile; bytes of text that are hashed at a time; pairs that a task holds before it hands them on.
 TILE, BLOCK, HELD = 4096, 1 << 19, 250_000
-#: A group of more classes than this is large.
-LARGE = 32
+#: Bits of the signatures in tiles of frequent shingles.
+SIGNED = 256
 SEPARATOR = np.zeros(256, dtype=bool)
 SEPARATOR[[0x20, 0x09, 0x0A, 0x0B, 0x0C, 0x0D]] = True
 LOWER = np.arange(256, dtype=np.uint8)
@@ -192,7 +192,9 @@ def _frequent(classes: DataFrame) -> np.ndarray:
 
 
 def _tokens(classes: DataFrame, frequent: np.ndarray) -> DataFrame:
-    """classes: (at, c, hashes). Their prefixes, a row per shingle: token, i (its place), at, n, c, often."""
+    """classes: (at, c, hashes). Their prefixes, a row per shingle: token, i (its place), at, n, c, often, and sign.
+
+    sign: parity of all hashes modulo SIGNED, in rows of frequent shingles, whose tiles are large; null in others."""
     sent = classes.sparkSession.sparkContext.broadcast(frequent)
 
     def build(batches):
@@ -200,22 +202,24 @@ def _tokens(classes: DataFrame, frequent: np.ndarray) -> DataFrame:
         for batch in batches:
             at, c = batch.column(0).to_numpy(), batch.column(1).to_numpy()
             for a in range(0, batch.num_rows, 500):
-                parts, marks, sizes = [], [], []
+                parts, marks, sizes, signs = [], [], [], []
                 for h in _sets(batch.slice(a, 500), 2):
                     take, often = _first(len(h)), _known(h, last)
                     parts.append(np.concatenate([h[~often], h[often]])[:take])
                     marks.append(np.arange(take) >= len(h) - int(often.sum()))
+                    sign = np.packbits((np.bincount((h % U(SIGNED)).astype(np.int64), minlength=SIGNED) & 1).astype(np.uint8)).tobytes()
+                    signs.extend(sign if x else None for x in marks[-1])
                     sizes.append((take, len(h)))
                 take, n = np.array(sizes).T
                 whose = np.repeat(np.arange(len(take)), take)
                 place = np.arange(len(whose)) - np.repeat(np.cumsum(take) - take, take)
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(np.concatenate(parts).view(np.int64)), pa.array(place.astype(np.int32)), pa.array(at[a : a + 500][whose]), pa.array(n[whose].astype(np.int32)), pa.array(c[a : a + 500][whose]), pa.array(np.concatenate(marks))],
-                    names=["token", "i", "at", "n", "c", "often"],
+                    [pa.array(np.concatenate(parts).view(np.int64)), pa.array(place.astype(np.int32)), pa.array(at[a : a + 500][whose]), pa.array(n[whose].astype(np.int32)), pa.array(c[a : a + 500][whose]), pa.array(np.concatenate(marks)), pa.array(signs, pa.binary())],
+                    names=["token", "i", "at", "n", "c", "often", "sign"],
                 )
         trim()
 
-    return classes.select("at", "c", "hashes").mapInArrow(build, "token long, i int, at long, n int, c long, often boolean")
+    return classes.select("at", "c", "hashes").mapInArrow(build, "token long, i int, at long, n int, c long, often boolean, sign binary")
 
 
 def _split(often: DataFrame) -> DataFrame:
@@ -232,18 +236,18 @@ def _split(often: DataFrame) -> DataFrame:
     partner = F.when(F.col("c") == F.col("main"), F.sequence(F.col("own"), F.col("own") + F.col("others") - 1)).otherwise(F.sequence(F.lit(0), F.col("own") + F.col("others") - 1))
     met = met.withColumn("block", block).withColumn("partner", F.explode(partner))
     part = F.least("block", "partner").cast("long") * F.lit(1 << 31) + F.greatest("block", "partner")
-    return met.select("token", part.alias("part"), "i", "at", "n", "c", "block")
+    return met.select("token", part.alias("part"), "i", "at", "n", "c", "block", "sign")
 
 
 def _tile_pairs(rows: DataFrame) -> DataFrame:
-    """rows: (token, i, at, n, c, often), a class in a tile at place i of its order; pairs (a, b) of one tile that c does not join.
+    """rows: (token, i, at, n, c, often, sign), a class in a tile at place i of its order; pairs (a, b) of one tile that c does not join.
 
     Up to the first shared shingle the order holds no other, so no more than n - i can be shared. The smaller of a
     pair must have it in its first ninth, so the larger classes of a tile do not meet each other."""
 
     def met(col: list[np.ndarray]) -> Iterator[pa.RecordBatch]:
         """Pairs of whole tiles, which lie one after the other, each in the order of n."""
-        token, part, place, at, n, c, block = col
+        token, part, place, at, n, c, block, sign = col
         n = n.astype(np.int64)
         rest, both = (SHARE_NUM + SHARE_DEN) * (n - place), 2 * SHARE_NUM * n
         same = (part >> 31) == (part & 0x7FFFFFFF)
@@ -256,6 +260,10 @@ def _tile_pairs(rows: DataFrame) -> DataFrame:
             alive = alive[(token[alive] == token[other]) & (part[alive] == part[other]) & (2 * rest[alive] >= both[alive] + both[other])]
             other = alive + k
             take = alive[(c[alive] != c[other]) & (same[alive] | (block[alive] != block[other])) & (2 * rest[other] >= both[alive] + both[other])]
+            if len(take):
+                # Bits in which signatures differ are at most the shingles that only one of the two has.
+                apart, whole = np.bitwise_count(sign[take] ^ sign[take + k]).sum(axis=1, dtype=np.int64), n[take] + n[take + k]
+                take = take[(SHARE_NUM + SHARE_DEN) * (whole - apart) >= 2 * SHARE_NUM * whole]
             left.append(at[take])
             right.append(at[take + k])
             held += len(take)
@@ -276,6 +284,8 @@ def _tile_pairs(rows: DataFrame) -> DataFrame:
             if not batch.num_rows:
                 continue
             col = [batch.column(i).to_numpy(zero_copy_only=False) for i in range(7)]
+            signs = batch.column(7).fill_null(bytes(SIGNED // 8))
+            col.append(np.frombuffer(b"".join(signs.to_pylist()), dtype=U).reshape(-1, SIGNED // 64))
             col = col if kept is None else [np.concatenate(x) for x in zip(kept, col, strict=True)]
             open_ = np.searchsorted((col[0][::-1] != col[0][-1]) | (col[1][::-1] != col[1][-1]), True)
             whole = len(col[0]) - int(open_)
@@ -287,7 +297,7 @@ def _tile_pairs(rows: DataFrame) -> DataFrame:
         trim()
 
     none = F.lit(0)
-    whole = rows.where("not often").select("token", none.cast("long").alias("part"), "i", "at", "n", "c", none.cast("int").alias("block"))
+    whole = rows.where("not often").select("token", none.cast("long").alias("part"), "i", "at", "n", "c", none.cast("int").alias("block"), "sign")
     every = whole.unionByName(_split(rows.where("often")))
     return every.repartition("token", "part").sortWithinPartitions("token", "part", "n", "at").mapInArrow(pairs, "a long, b long").distinct()
 
@@ -333,13 +343,20 @@ def verified(pairs: DataFrame, hashed: DataFrame) -> DataFrame:
 
 
 def _stars(classes: DataFrame, total: int) -> DataFrame:
-    """Pairs of classes that agree in a sketch: each with the most typical of its sketch, the one whose sketches most classes have."""
+    """Pairs of classes that agree in a sketch: each with the most typical of its sketch, the one whose sketches most classes have,
+    and with one of each handful that the sketch's classes are dealt to, MIXED times, at random: near copies that link with
+    many others but not with the typical one are joined through these."""
     keyed = classes.select("at", F.explode("sketch").alias("key"))
     sizes = keyed.groupBy("key").agg(F.count("*").alias("members")).where("members > 1")
     met = settle(join_grouped(keyed, sizes, ["key"], "members", SKETCHES * total).where("members > 1"))
     typical = met.join(met.groupBy("at").agg(F.sum("members").alias("score")), "at")
     centre = typical.groupBy("key").agg(F.max(F.struct("score", (-F.col("at")).alias("at"))).alias("x"), F.count("*").alias("members")).select("key", (-F.col("x.at")).alias("centre"), "members")
     pairs = join_grouped(met.drop("members"), centre, ["key"], "members", SKETCHES * total).where("at <> centre")
+    dealt = met.withColumn("salt", F.explode(F.array(*[F.lit(k) for k in range(MIXED)])))
+    dealt = dealt.withColumn("hand", F.pmod(F.xxhash64("at", "salt"), F.ceil(F.col("members") / 4)))
+    hands = dealt.groupBy("key", "salt", "hand").agg(F.collect_list("at").alias("x")).where(F.size("x") > 1)
+    near = hands.select(F.explode("x").alias("at"), F.array_min("x").alias("centre")).where("at <> centre")
+    pairs = pairs.select("at", "centre").unionByName(near)
     return pairs.select(F.least("at", "centre").alias("a"), F.greatest("at", "centre").alias("b")).distinct()
 
 
@@ -359,13 +376,11 @@ def _linked(hashed: DataFrame) -> DataFrame:
     empty = every.where("n = 0").select("at")
     firsts = without(hashed.withColumn("_at", F.col("at")), settle(copies.unionByName(empty)).withColumnRenamed("at", "_at"), "_at")
     sure = verified(_stars(firsts, total), hashed)
-    # In tiles, only the members of large groups need to know their group; few pairs within a small one are met again.
-    joined = settle(components(sure))
-    large = joined.groupBy("component").agg(F.count("*").alias("n")).where(F.col("n") > LARGE)
-    joined = settle(join_grouped(joined, large, ["component"], "n", total).where("n is not null").select(F.col("id").alias("at"), F.col("component").alias("c")))
+    # Classes that stars have joined learn their group, which grows with the documents and so is never broadcast.
+    joined = settle(components(sure).select(F.col("id").alias("at"), F.col("component").alias("c")))
     frequent = _frequent(firsts)
     some, others = parted(firsts.select("at", "hashes"), joined, "at")
-    grouped = others.select("at", F.col("at").alias("c"), "hashes").unionByName(some.join(joined, "at", "left").select("at", F.coalesce("c", "at").alias("c"), "hashes"))
+    grouped = others.select("at", F.col("at").alias("c"), "hashes").unionByName(some.join(joined.hint("merge"), "at", "left").select("at", F.coalesce("c", "at").alias("c"), "hashes"))
     pairs = settle(_tile_pairs(_tokens(grouped, frequent)), after=True)
     more = verified(pairs, hashed)
     discard(pairs)
