@@ -418,8 +418,14 @@ def best_shapelet_bruteforce(train: DataFrame, length: int, stride: int = 1) ->
     return best
 
 
+#: Distance of windows that a shorter series does not have.
+FAR = 1e6
+
+
 def learned_shapelets(train: DataFrame, test: DataFrame, n: int = 4, length: int = 16, rounds: int = 200, rate: float = 0.05, seed: int = 7) -> DataFrame:
-    """Shapelets and a logistic model by gradient descent on soft minima of distances; one task per class, for small sets."""
+    """Shapelets and a logistic model by gradient descent on soft minima of distances; one task per class, for small sets.
+
+    Every window of every series counts; series may differ in length, and one shorter than a shapelet is a single window, filled up with 0."""
     classes = [r[0] for r in train.select("cls").distinct().orderBy("cls").collect()]
     both = train.select(F.lit("train").alias("part"), "series_id", "cls", "values").unionByName(test.select(F.lit("test").alias("part"), "series_id", "cls", "values"))
     jobs = both.withColumn("target", F.explode(F.array(*map(F.lit, classes))))
@@ -427,27 +433,31 @@ def learned_shapelets(train: DataFrame, test: DataFrame, n: int = 4, length: int
     def one(pdf: pd.DataFrame) -> pd.DataFrame:
         pdf = pdf.sort_values(["part", "series_id"], ascending=[False, True])
         z = [fast.znorm(np.asarray(v, float)) for v in pdf["values"]]
-        view = np.stack([np.lib.stride_tricks.sliding_window_view(v, length)[:: max(1, len(v) // 64)][: min(64, 1 + (min(map(len, z)) - length) // max(1, len(v) // 64))] for v in z])
+        windows = [np.lib.stride_tricks.sliding_window_view(np.pad(v, (0, max(0, length - len(v)))), length) for v in z]
+        view = np.zeros((len(z), max(map(len, windows)), length))
+        gap = np.full(view.shape[:2] + (1,), FAR)
+        for i, v in enumerate(windows):
+            view[i, : len(v)], gap[i, : len(v)] = v, 0.0
         is_train = (pdf["part"] == "train").to_numpy()
         y = (pdf["cls"] == pdf["target"]).to_numpy().astype(float)
         rng = np.random.default_rng(seed)
-        flat = view[is_train].reshape(-1, length)
+        flat = np.concatenate([v for v, t in zip(windows, is_train, strict=True) if t])
         s, w, b = flat[rng.choice(len(flat), n)].copy(), rng.normal(0, 0.1, n), 0.0
         alpha = -20.0
 
-        def soft(v):
-            d = ((v[:, :, None, :] - s[None, None]) ** 2).mean(axis=3)
+        def soft(v, gap):
+            d = ((v[:, :, None, :] - s[None, None]) ** 2).mean(axis=3) + gap
             e = np.exp(alpha * (d - d.min(axis=1, keepdims=True)))
             psi = e / e.sum(axis=1, keepdims=True)
             return (d * psi).sum(axis=1), d, psi
 
         for _ in range(rounds):
-            m, d, psi = soft(view[is_train])
+            m, d, psi = soft(view[is_train], gap[is_train])
             err = 1 / (1 + np.exp(-(m @ w + b))) - y[is_train]
             dd = psi * (1 + alpha * (d - m[:, None, :]))
             gs = np.einsum("i,k,ijk,ijkl->kl", err, w, dd, 2 * (s[None, None] - view[is_train][:, :, None, :]) / length, optimize=True)
             w, b, s = w - rate * (m.T @ err), b - rate * err.sum(), s - rate * gs / len(err) * 10
-        m, _, _ = soft(view[~is_train])
+        m, _, _ = soft(view[~is_train], gap[~is_train])
         return pd.DataFrame({"series_id": pdf["series_id"][~is_train], "cls": pdf["cls"][~is_train], "target": pdf["target"][~is_train], "p": m @ w + b})
 
     scored = jobs.groupBy("target").applyInPandas(one, "series_id long, cls string, target string, p double")

@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from ..sources.datasets import WEEKS, convseq, evtseq, page_tags, table, weekly
+from ..sources.datasets import convseq, evtseq, page_tags, table, weekly
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 SQL: dict[str, str] = {}
@@ -46,7 +46,7 @@ def _(s, d):
     return table(s, d, "events").groupBy("user_id").agg(F.count("*").alias("n"), F.transform(g, lambda x: x["value"]).alias("v"))
 
 
-@query("q_weekly_revenue", f"WITH w AS (SELECT l_suppkey, datediff('day', DATE '1995-01-01', l_shipdate::DATE) // 7 AS week, sum(round(l_extendedprice * 100)::BIGINT) AS c FROM lineitem GROUP BY ALL), g AS (SELECT l_suppkey, week FROM (SELECT DISTINCT l_suppkey FROM w), range(0, {WEEKS}) t(week)) SELECT l_suppkey, list(coalesce(c, 0)::DOUBLE / 100 ORDER BY week) AS \"values\" FROM g LEFT JOIN w USING (l_suppkey, week) GROUP BY l_suppkey")
+@query("q_weekly_revenue", "WITH w AS (SELECT l_suppkey, datediff('day', DATE '1995-01-01', l_shipdate::DATE) // 7 AS week, sum(round(l_extendedprice * 100)::BIGINT) AS c FROM lineitem GROUP BY ALL), g AS (SELECT l_suppkey, week FROM (SELECT DISTINCT l_suppkey FROM w), range(least(0, (SELECT min(week) FROM w)), greatest(0, (SELECT max(week) FROM w)) + 1) t(week)) SELECT l_suppkey, list(coalesce(c, 0)::DOUBLE / 100 ORDER BY week) AS \"values\" FROM g LEFT JOIN w USING (l_suppkey, week) GROUP BY l_suppkey")
 def _(s, d):
     return weekly(s, d)
 
@@ -122,10 +122,10 @@ def _(s, d):
     return e.join(r, "user_id").select("event_id", F.round(F.col("value") - F.col("a") - F.col("b") * F.col("t"), 4).alias("x"))
 
 
-@query("q_doc_wordlen", "SELECT doc_id, list_transform(list_filter(regexp_split_to_array(text, '[ \\t\\n\\r]+'), lambda w: w <> '')[1:32], lambda w: length(w)) AS v FROM documents")
+@query("q_doc_wordlen", "SELECT doc_id, list_transform(list_filter(regexp_split_to_array(text, '[ \\t\\n\\r]+'), lambda w: w <> ''), lambda w: length(w)) AS v FROM documents")
 def _(s, d):
     w = F.filter(F.split("text", r"[ \t\n\r]+"), lambda x: x != "")
-    return table(s, d, "documents").select("doc_id", F.transform(F.slice(w, 1, 32), lambda x: F.length(x).cast("long")).alias("v"))
+    return table(s, d, "documents").select("doc_id", F.transform(w, lambda x: F.length(x).cast("long")).alias("v"))
 
 
 @query("q_page_tags", "SELECT page_id AS series_id, regexp_extract_all(html, '<([a-z][a-z0-9]*)', 1) AS tokens FROM pages")

@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 
 from ..functions.discretize import znorm
 
+#: Weeks over which planted bumps are spread.
 WEEKS = 357
 P31 = 2**31 - 1
 
@@ -45,12 +46,15 @@ def user(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def weekly(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Weekly revenue of suppliers over a fixed calendar, weeks without lines at 0: suppkey, values. Cents are summed, so the order does not matter."""
+    """Weekly revenue of suppliers from 1995 on, or the table's first week if that is earlier, to its last; weeks without lines at 0: suppkey, values.
+
+    Cents are summed, so the order does not matter."""
     week = F.floor(F.datediff(F.col("l_shipdate"), F.lit("1995-01-01").cast("date")) / 7).cast("int")
     cents = F.round(F.col("l_extendedprice") * 100).cast("long")
     sums = table(spark, sf_dir, "lineitem").groupBy("l_suppkey", week.alias("week")).agg(F.sum(cents).alias("cents"))
-    by_week = sums.where(F.col("week").between(0, WEEKS - 1)).groupBy("l_suppkey").agg(F.map_from_entries(F.collect_list(F.struct("week", "cents"))).alias("m"))
-    values = F.transform(F.sequence(F.lit(0), F.lit(WEEKS - 1)), lambda w: F.coalesce(F.col("m")[w], F.lit(0)) / 100.0)
+    first, last = sums.agg(F.least(F.min("week"), F.lit(0)), F.greatest(F.max("week"), F.lit(0))).first()
+    by_week = sums.where("week is not null").groupBy("l_suppkey").agg(F.map_from_entries(F.collect_list(F.struct("week", "cents"))).alias("m"))
+    values = F.transform(F.sequence(F.lit(first), F.lit(last)), lambda w: F.coalesce(F.col("m")[w], F.lit(0)) / 100.0)
     return by_week.select("l_suppkey", values.alias("values"))
 
 

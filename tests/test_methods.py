@@ -175,3 +175,33 @@ def test_empty_and_short_series(spark):
     df = spark.createDataFrame([(1, "a", "train", [1.0]), (2, "b", "train", [1.0, 5.0])], "series_id long, cls string, split string, values array<double>")
     assert L.SeriesClassifier(settings=Settings(max_iter=2)).fit(df).predict(df).count() == 2
     assert L.fit(L.prepare(df.limit(0), "words"), Settings()).classes == []
+
+
+def test_learned_shapelets_see_every_window(spark):
+    """A bump anywhere in series of three lengths, all longer than 64 values."""
+    import math
+    import random
+
+    from symbolic_ts.operators import baselines
+
+    rng, rows = random.Random(2), []
+    for i in range(80):
+        v = [rng.gauss(0, 0.4) for _ in range(rng.choice([150, 200, 260]))]
+        if i % 2:
+            at = rng.randrange(len(v) - 16)
+            for k in range(16):
+                v[at + k] += 4 * math.sin(k / 15 * math.pi)
+        rows.append((i, str(i % 2), v))
+    df = spark.createDataFrame(rows, "series_id long, cls string, values array<double>")
+    got = baselines.learned_shapelets(df.where("series_id < 50"), df.where("series_id >= 50")).collect()
+    assert len(got) == 30 and sum(r["cls"] == r["predicted"] for r in got) >= 29
+
+
+def test_weekly_series_hold_every_line(spark):
+    from pyspark.sql import functions as F
+    from symbolic_ts.sources.datasets import weekly
+
+    d = "/root/testdata/sf0.001"
+    total = spark.read.parquet(f"{d}/lineitem.parquet").agg(F.sum(F.round(F.col("l_extendedprice") * 100).cast("long"))).first()[0]
+    got = weekly(spark, d).select(F.aggregate("values", F.lit(0.0), lambda a, x: a + x).alias("s")).agg(F.sum("s")).first()[0]
+    assert abs(got * 100 - total) < 1
