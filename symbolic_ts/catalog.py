@@ -472,13 +472,9 @@ def _(spark, d):
     return B.nn_euclidean(*split(S.emb(spark, d))).select("series_id", "cls", "predicted")
 
 
-def _small(spark, d):
-    return S.emb(spark, d).withColumn("values", F.slice("values", 1, 16))
-
-
-@query("q_1nn_dtw_small")
+@query("q_1nn_dtw")
 def _(spark, d):
-    return B.nn_dtw(*split(_small(spark, d)))
+    return B.nn_dtw(*split(S.emb(spark, d)))
 
 
 @query("q_1nn_dtw_band")
@@ -710,6 +706,8 @@ for name, sql in {
     "q_udtf_runs": f"{CHARS} {RUNS_AT}",
     "q_sql_surface": MIND + " SELECT seq, count(*) AS n, CAST(min(d) AS INTEGER) AS d FROM q JOIN m USING (series_id) GROUP BY seq",
     "q_roundtrip_tsv": f"WITH {EMB} SELECT cls, {ROUNDED} FROM s",
+    "q_roundtrip_json": f"WITH {EMB} SELECT series_id, cls, {ROUNDED} FROM s",
+    "q_roundtrip_orc": f"WITH {EMB} SELECT series_id, cls, {ROUNDED} FROM s",
     "q_roundtrip_parquet": f"WITH {EMB} SELECT series_id, cls, {ROUNDED} FROM s WHERE series_id % 10 < 7",
 }.items():
     query(name, sql)(surface.QUERIES[name])
@@ -736,6 +734,12 @@ def _experiments():
     _workload("w_explained", W.explained)
     _workload("w_windows", lambda spark, d: W._all(spark, {"plant_XY": S.plant(spark, d)}, {k: W.learner(*v) for k, v in W.WITH_WINDOW.items()}).drop("seconds"))
     _workload("w_representations", lambda spark, d: W._all(spark, {"plant_XY": S.plant(spark, d)}, {k: W.learner(*v) for k, v in W.WITHOUT_WINDOW.items()}).drop("seconds"))
+    _workload("w_state_of_the_art", lambda spark, d: W.state_of_the_art(spark, d).drop("seconds"))
+    _workload("w_scaling", lambda spark, d: W.scaling(spark, (60, 120), (64, 128)))
+    _workload("w_fixed_or_tuned", W.fixed_or_tuned)
+    _workload("w_length_cap", lambda spark, d: W.length_cap(spark, d).drop("seconds"))
+    _workload("w_offsets", lambda spark, d: W.offsets(spark, d).drop("seconds"))
+    _workload("w_scoring_cost", lambda spark, d: W.scoring_cost(spark))
     _workload("w_tolerance", lambda spark, d: W.tolerance(spark, d).drop("seconds"))
 
 

@@ -10,8 +10,9 @@ from pyspark.sql import functions as F
 from ..functions import fast
 from ..functions.discretize import FIXED, Spec, fold, sax_words, texts, znorm
 
-#: Training series that a tile of nearest-neighbour search holds; test series meet one tile after the other.
+#: Training series in a tile of nearest-neighbour search; test series in a block, which meets one tile in a task, by the cost of a pair.
 TILE = 512
+BLOCK, WARPED_BLOCK = 4096, 32
 
 
 def majority(train: DataFrame, test: DataFrame) -> DataFrame:
@@ -39,14 +40,15 @@ def nn_euclidean(train: DataFrame, test: DataFrame, engine: str = "arrow") -> Da
     return _nearest(train, test, lambda z, ys, best: np.round(((ys - z) ** 2).sum(axis=1), 6))
 
 
-def _nearest(train: DataFrame, test: DataFrame, distances) -> DataFrame:
+def _nearest(train: DataFrame, test: DataFrame, distances, block: int = BLOCK) -> DataFrame:
     """Test series against tiles of training series, a tile and a block of test series to a task; the least of all tiles wins.
 
     distances(z, ys, best) -> array: distances of z to each row of ys, or more than best where that is certain."""
-    n = train.count()
-    tiles = max(1, -(-n // TILE))
-    dealt = train.select(F.col("series_id").alias("near"), F.col("cls").alias("predicted"), "values", F.pmod(F.xxhash64("series_id"), F.lit(tiles)).alias("tile"))
-    asked = test.select("series_id", "cls", "values", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(tiles - 1).cast("long"))).alias("tile"))
+    tiles, blocks = max(1, -(-train.count() // TILE)), max(1, -(-test.count() // block))
+    part = lambda n: F.pmod(F.xxhash64("series_id"), F.lit(n))
+    every = lambda n: F.explode(F.sequence(F.lit(0).cast("long"), F.lit(n - 1).cast("long")))
+    dealt = train.select(F.col("series_id").alias("near"), F.col("cls").alias("predicted"), "values", part(tiles).alias("tile"), every(blocks).alias("block"))
+    asked = test.select("series_id", "cls", "values", part(blocks).alias("block"), every(tiles).alias("tile"))
 
     def tile(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
         right = right.sort_values("near")
@@ -61,7 +63,7 @@ def _nearest(train: DataFrame, test: DataFrame, distances) -> DataFrame:
             out.append((sid, c, float(d[k]), near[k], cls[k]))
         return pd.DataFrame(out, columns=["series_id", "cls", "d", "near", "predicted"])
 
-    found = asked.groupBy("tile").cogroup(dealt.groupBy("tile")).applyInPandas(tile, "series_id long, cls string, d double, near long, predicted string")
+    found = asked.groupBy("tile", "block").cogroup(dealt.groupBy("tile", "block")).applyInPandas(tile, "series_id long, cls string, d double, near long, predicted string")
     best = found.groupBy("series_id", "cls").agg(F.min(F.struct("d", "near", "predicted")).alias("m"))
     return best.select("series_id", "cls", F.col("m.predicted").alias("predicted"), F.col("m.d").alias("distance"))
 
@@ -118,7 +120,7 @@ def nn_dtw(train: DataFrame, test: DataFrame, band: int | None = None, prefilter
             best = min(best, out[k])
         return out
 
-    return _nearest(train, test, distances)
+    return _nearest(train, test, distances, WARPED_BLOCK)
 
 
 def tuned_band(train: DataFrame, bands: list[int], folds: int = 2) -> int:

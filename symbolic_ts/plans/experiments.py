@@ -93,20 +93,38 @@ def explained(spark: SparkSession, sf_dir: str) -> DataFrame:
     return E.region_overlap(E.locate(worded, model, FIXED), S.plant_truth(spark, sf_dir))
 
 
-def tune_learner(train: DataFrame, grid: list[Spec], settings: Settings = DEFAULT, folds: int = 2) -> tuple[Spec, DataFrame]:
-    """The best of a grid for the within-word learner by folds of the training series, and all errors."""
+def tune_learner(train: DataFrame, grid: list[Spec], settings: Settings = DEFAULT, folds: int = 2, rep: str = "words", unit: str = "within") -> tuple[Spec, DataFrame]:
+    """The best of a grid for a learner by folds of the training series, and all errors."""
     rows = []
     for i, spec in enumerate(grid):
         wrong = n = 0
         for k in range(folds):
             held = F.pmod(F.xxhash64("series_id"), F.lit(folds)) == k
-            r = M.error_rate(learner("words", "within", settings.theta, settings, spec)(train.where(~held), train.where(held))).first()
+            r = M.error_rate(learner(rep, unit, settings.theta, settings, spec)(train.where(~held), train.where(held))).first()
             wrong, n = wrong + (r["n_wrong"] or 0), n + r["n_test"]
         rows.append((i, wrong / max(n, 1), n))
     best = min(rows, key=lambda r: (r[1], r[0]))
     return grid[best[0]], train.sparkSession.createDataFrame(rows, "param int, error double, n long")
 
 
+def fixed_or_tuned(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Errors on test series of parameters as given and as folds of the training series choose them, for words, runs in words and prototypes."""
+    train, test = (S.cbf(spark, 90).where(F.col("split") == s).persist() for s in ("train", "test"))
+    grid, rows = [FIXED, Spec(frac=0.1, w=8, a=4), Spec(frac=0.3, w=8, a=6)], []
+    settings = Settings(max_iter=5, max_len=8)
+    for unit in ("word", "within"):
+        best, _ = tune_learner(train, grid, settings, unit=unit)
+        for kind, spec in (("fixed", FIXED), ("tuned", best)):
+            rows.append((unit, kind, str(spec), learner("words", unit, 0, settings, spec)))
+    best, _ = B.tune_prototypes(train)
+    rows += [("prototypes", kind, str(spec), lambda a, b, spec=spec: B.word_prototypes(a, b, spec)) for kind, spec in (("fixed", FIXED), ("tuned", best))]
+    out = None
+    for method, kind, spec, run in rows:
+        row = M.error_rate(run(train, test)).select(F.lit(method).alias("method"), F.lit(kind).alias("kind"), F.lit(spec).alias("spec"), "n_test", "n_wrong", "error")
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
 def length_cap(spark: SparkSession, sf_dir: str, caps=(1, 2, 4, 8, 16)) -> DataFrame:
     """Errors as runs may grow longer."""
     return _all(spark, {"plant_XY": S.plant(spark, sf_dir)}, {f"max_len_{k}": learner("words", "within", 0, Settings(max_iter=20, max_len=k)) for k in caps})

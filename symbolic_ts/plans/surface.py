@@ -77,6 +77,19 @@ def _(spark, d):
     return back.select("cls", F.transform("values", lambda x: F.round(x, 6)).alias("v"))
 
 
+def _roundtrip(kind: str):
+    @query(f"q_roundtrip_{kind}")
+    def run(spark, d):
+        path = scratch(spark)
+        series_files.write_files(S.emb(spark, d), path, kind)
+        back = series_files.read_files(spark, path, kind)
+        return back.select("series_id", "cls", F.transform("values", lambda x: F.round(x, 6)).alias("v"))
+
+
+_roundtrip("json")
+_roundtrip("orc")
+
+
 @query("q_roundtrip_parquet")
 def _(spark, d):
     path = scratch(spark)

@@ -91,15 +91,15 @@ def cust(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _series(df, F.col("o_custkey"), F.col("c_mktsegment"), F.col("v"))
 
 
-def docwl(spark: SparkSession, sf_dir: str, words: int = 128) -> DataFrame:
-    """Word lengths of the first words of documents that have so many."""
-    df = table(spark, sf_dir, "documents").select("doc_id", "lang", F.filter(F.split("text", r"[ \t\n\r]+"), lambda w: w != "").alias("w")).where(F.size("w") >= words)
-    return _series(df, F.col("doc_id"), F.col("lang"), F.transform(F.slice("w", 1, words), lambda w: F.length(w).cast("double")))
+def docwl(spark: SparkSession, sf_dir: str, least: int = 128) -> DataFrame:
+    """Lengths of all words of documents that have so many at least."""
+    df = table(spark, sf_dir, "documents").select("doc_id", "lang", F.filter(F.split("text", r"[ \t\n\r]+"), lambda w: w != "").alias("w")).where(F.size("w") >= least)
+    return _series(df, F.col("doc_id"), F.col("lang"), F.transform("w", lambda w: F.length(w).cast("double")))
 
 
-def doctxt(spark: SparkSession, sf_dir: str, target: str = "lang", chars: int = 800) -> DataFrame:
-    """Letters of documents as symbols: series_id, cls, split, seq. target: lang, quality or toxic."""
-    docs = table(spark, sf_dir, "documents").select("doc_id", "lang", F.lower(F.substring("text", 1, chars)).alias("seq"))
+def doctxt(spark: SparkSession, sf_dir: str, target: str = "lang") -> DataFrame:
+    """Letters of whole documents as symbols: series_id, cls, split, seq. target: lang, quality or toxic."""
+    docs = table(spark, sf_dir, "documents").select("doc_id", "lang", F.lower("text").alias("seq"))
     if target != "lang":
         docs = docs.join(table(spark, sf_dir, "labels").select("doc_id", target), "doc_id")
     return docs.select(F.col("doc_id").alias("series_id"), F.col(target).cast("string").alias("cls"), split_of(F.col("doc_id")).alias("split"), "seq")

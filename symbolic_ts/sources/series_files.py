@@ -26,5 +26,22 @@ def write_series(series: DataFrame, path: str) -> None:
     series.write.mode("overwrite").partitionBy("split", "cls").parquet(path)
 
 
+SERIES = "series_id long, cls string, split string, values array<double>"
+
+
+def read_files(spark: SparkSession, path: str, kind: str = "json") -> DataFrame:
+    """Series as JSON lines, ORC or Parquet rows; the schema is given, so nothing is read to infer it. Columns that a file lacks are null."""
+    return spark.read.schema(SERIES).format(kind).load(path)
+
+
+def write_files(series: DataFrame, path: str, kind: str = "json") -> None:
+    series.select("series_id", "cls", "split", "values").write.mode("overwrite").format(kind).save(path)
+
+
+def write_bucketed(series: DataFrame, table: str, buckets: int = 64) -> None:
+    """A table in buckets of series_id: joins and groups by it then need no shuffle."""
+    series.write.mode("overwrite").bucketBy(buckets, "series_id").sortBy("series_id").saveAsTable(table)
+
+
 def write_results(results: DataFrame, path: str) -> None:
     results.write.mode("append").partitionBy("dataset").parquet(path)

@@ -205,3 +205,134 @@ def test_weekly_series_hold_every_line(spark):
     total = spark.read.parquet(f"{d}/lineitem.parquet").agg(F.sum(F.round(F.col("l_extendedprice") * 100).cast("long"))).first()[0]
     got = weekly(spark, d).select(F.aggregate("values", F.lit(0.0), lambda a, x: a + x).alias("s")).agg(F.sum("s")).first()[0]
     assert abs(got * 100 - total) < 1
+
+
+def _labelled(spark, n=24, length=20, seed=4):
+    rng = np.random.default_rng(seed)
+    rows = [(i, "ab"[i % 2], [float(x) for x in rng.normal(size=length) + (i % 2) * np.sin(np.arange(length))]) for i in range(n)]
+    df = spark.createDataFrame(rows, "series_id long, cls string, values array<double>")
+    return rows, df.where("series_id % 3 > 0"), df.where("series_id % 3 = 0")
+
+
+def _plain_dtw(a, b, band):
+    d = np.full((len(a) + 1, len(b) + 1), np.inf)
+    d[0, 0] = 0
+    for i in range(1, len(a) + 1):
+        for j in range(max(1, i - band), min(len(b), i + band) + 1):
+            d[i, j] = (a[i - 1] - b[j - 1]) ** 2 + min(d[i - 1, j], d[i, j - 1], d[i - 1, j - 1])
+    return d[-1, -1]
+
+
+@pytest.mark.parametrize(("band", "prefilter"), [(None, True), (3, True), (3, False)])
+def test_nearest_neighbours_over_tiles_and_blocks(spark, monkeypatch, band, prefilter):
+    """Several tiles of training series and blocks of test series give what one comparison of all gives."""
+    monkeypatch.setattr(B, "TILE", 5)
+    monkeypatch.setattr(B, "WARPED_BLOCK", 3)
+    rows, train, test = _labelled(spark)
+    z = {i: fast.znorm(np.array(v)) for i, _, v in rows}
+    want = {}
+    for i, _, _ in rows:
+        if i % 3 == 0:
+            d, near = min((round(_plain_dtw(z[i], z[j], band if band is not None else 20), 6), j) for j, _, _ in rows if j % 3)
+            want[i] = ("ab"[near % 2], d)
+    got = {r["series_id"]: (r["predicted"], r["distance"]) for r in B.nn_dtw(train, test, band, prefilter).collect()}
+    assert got.keys() == want.keys()
+    assert all(got[i][0] == want[i][0] and got[i][1] == pytest.approx(want[i][1], abs=2e-6) for i in want)
+    euclid = {r["series_id"]: r["distance"] for r in B.nn_euclidean(train, test).collect()}
+    assert all(euclid[i] == pytest.approx(min(((z[i] - z[j]) ** 2).sum() for j, _, _ in rows if j % 3), abs=2e-6) for i in want)
+
+
+def test_warped_centers_do_not_cost_more_than_means(spark):
+    rows, train, _ = _labelled(spark, 30, 16)
+    cost = lambda centers: sum(B.dtw(fast.znorm(np.array(v)), np.array(centers[c])) for i, c, v in rows if i % 3)
+    means = {r["cls"]: r["center"] for r in B.mean_centroids(train).collect()}
+    warped = {r["cls"]: r["center"] for r in B.dtw_barycenters(train, 2).collect()}
+    assert cost(warped) < cost(means)
+    # One round by hand: every value of a series goes to the places of the center that its path meets.
+    total, n = np.zeros(16), np.zeros(16)
+    for i, c, v in rows:
+        if i % 3 and c == "a":
+            for p, q in B._path(np.array(means["a"]), z := fast.znorm(np.array(v))):
+                total[p], n[p] = total[p] + z[q], n[p] + 1
+    once = {r["cls"]: r["center"] for r in B.dtw_barycenters(train, 1).collect()}
+    assert once["a"] == pytest.approx(list(total / n), abs=1e-9)
+
+
+def test_spectral_words_and_nearest_histogram(spark):
+    rows, train, test = _labelled(spark, 18, 24)
+    spec, k = D.Spec(length=8, w=4, a=4), 4
+    parts = {}
+    for i, _, v in rows:
+        z = fast.znorm(np.array(v))
+        f = np.array([np.fft.rfft(z[p : p + 8])[1 : 1 + k // 2] for p in range(len(z) - 7)])
+        parts[i] = np.stack([f.real, f.imag], axis=2).reshape(len(f), -1)
+    cuts = [r["cuts"] for r in B.fourier_bins(train, spec, k).orderBy("dim").collect()]
+    pool = np.concatenate([parts[i] for i, _, _ in rows if i % 3])
+    for d in range(k):
+        below = [(pool[:, d] <= c + 1e-12).mean() for c in cuts[d]]
+        assert below == pytest.approx([0.25, 0.5, 0.75], abs=0.02)
+    bag = {}
+    for i in parts:
+        words = ["".join("abcd"[int(np.searchsorted(cuts[d], x[d], side="right"))] for d in range(k)) for x in parts[i]]
+        kept = [w for j, w in enumerate(words) if not j or words[j - 1] != w]
+        bag[i] = {w: kept.count(w) for w in kept}
+    bins = B.fourier_bins(train, spec, k)
+    got = {}
+    for r in B.fourier_bags(train.unionByName(test), bins, spec, k).collect():
+        got.setdefault(r["series_id"], {})[r["word"]] = r["n"]
+    assert got == bag
+    near = lambda i: min((sum((n - bag[j].get(w, 0)) ** 2 for w, n in bag[i].items()), j) for j in bag if j % 3 and bag[i].keys() & bag[j].keys())[1]
+    found = {r["series_id"]: r["predicted"] for r in B.nn_fourier_histogram(train, test, spec, 4).collect()}
+    assert found == {i: "ab"[near(i) % 2] for i in bag if i % 3 == 0}
+
+
+def test_symbolic_shapelets_come_close_to_the_best_of_all(spark):
+    rng = np.random.default_rng(9)
+    rows = []
+    for i in range(16):
+        v = rng.normal(0, 0.2, 40)
+        if i % 2:
+            at = int(rng.integers(0, 28))
+            v[at : at + 12] += 4 * np.sin(np.arange(12) / 11 * np.pi)
+        rows.append((i, "np"[i % 2], [float(x) for x in v]))
+    df = spark.createDataFrame(rows, "series_id long, cls string, values array<double>")
+    best = B.best_shapelet_bruteforce(df, 12)[0]
+    spec = D.Spec(length=12, w=16, a=4)
+    shapes = B.shapelet_candidates(df, spec, [(0, 5, 9, 14), (2, 3, 7, 11), (1, 6, 8, 12), (4, 10, 13, 15)], 10)
+    y = np.array([r[1] for r in rows])
+    gains = [B._split(np.array([B._profile(fast.znorm(np.array(v)), s) for _, _, v in rows]), y)[0] for s in shapes]
+    assert 0 < max(gains) <= best + 1e-9
+
+
+def test_bound_is_tight_where_a_longer_run_has_the_rows_of_its_beginning():
+    """Runs ab and abc are in the same rows, all of one class: the bound of ab is what abc attains, and no less would hold."""
+    v, y = np.full(4, 2.0 * SCALE), np.array([1.0, 1.0, -1.0, -1.0])
+    x = np.array([1.0, 1.0, 0.0, 0.0])
+    s = Settings()
+    mu = bound((v * x)[y > 0].sum(), (v * x)[y < 0].sum(), 0.0, s.C, s.alpha)
+    assert abs(slope_at(-(y * v * x).sum() / SCALE, 0.0, s.C, s.alpha)) == pytest.approx(mu)
+
+
+def test_contributions_add_up_to_the_score(spark):
+    from symbolic_ts.operators import explain as E
+
+    series = S.cbf(spark, 30, 40)
+    fitted = L.SeriesClassifier(settings=Settings(max_iter=4, max_len=8)).fit(series)
+    cls = fitted.model.classes[0]
+    model = fitted.model.to_df(spark).where(F.col("cls") == cls).select(F.replace("feature", F.lit(L.SEPARATOR), F.lit("")).alias("feature"), "beta")
+    worded = fast.symbols(series.withColumn("n", F.size("values")), "words", D.FIXED)
+    sums = {r[0]: r[1] for r in E.contributions(E.locate(worded, model, D.FIXED)).groupBy("series_id").agg(F.sum("beta")).collect()}
+    for r in fitted.score(series).collect():
+        assert sums.get(r["series_id"], 0.0) == pytest.approx(r["scores"][cls], abs=1e-9)
+
+
+def test_series_files(spark, tmp_path):
+    from symbolic_ts.sources import series_files as files
+
+    series = S.cbf(spark, 10, 12)
+    want = sorted(map(str, series.select("series_id", "cls", "split", "values").collect()))
+    for kind in ("json", "orc", "parquet"):
+        files.write_files(series, str(tmp_path / kind), kind)
+        assert sorted(map(str, files.read_files(spark, str(tmp_path / kind), kind).collect())) == want
+    files.write_files(series.limit(0), str(tmp_path / "none"), "orc")
+    assert files.read_files(spark, str(tmp_path / "none"), "orc").count() == 0
