@@ -13,6 +13,8 @@ from ..functions.discretize import FIXED, Spec, fold, sax_words, texts, znorm
 #: Training series in a tile of nearest-neighbour search; test series in a block, which meets one tile in a task, by the cost of a pair.
 TILE = 512
 BLOCK, WARPED_BLOCK = 4096, 32
+#: Partitions of such a search at most; series that one vector operation warps at a time.
+PARTS, TOGETHER = 20_000, 128
 
 
 def majority(train: DataFrame, test: DataFrame) -> DataFrame:
@@ -63,6 +65,9 @@ def _nearest(train: DataFrame, test: DataFrame, distances, block: int = BLOCK) -
             out.append((sid, c, float(d[k]), near[k], cls[k]))
         return pd.DataFrame(out, columns=["series_id", "cls", "d", "near", "predicted"])
 
+    # The number is given, as adaptive execution would join tasks of few bytes and long work.
+    parts = min(tiles * blocks, PARTS)
+    asked, dealt = (side.repartition(parts, "tile", "block") for side in (asked, dealt))
     found = asked.groupBy("tile", "block").cogroup(dealt.groupBy("tile", "block")).applyInPandas(tile, "series_id long, cls string, d double, near long, predicted string")
     best = found.groupBy("series_id", "cls").agg(F.min(F.struct("d", "near", "predicted")).alias("m"))
     return best.select("series_id", "cls", F.col("m.predicted").alias("predicted"), F.col("m.d").alias("distance"))
@@ -90,6 +95,24 @@ def dtw(a: np.ndarray, b: np.ndarray, band: int | None = None, best: float = np.
     return float(one[n])
 
 
+def dtw_many(a: np.ndarray, bs: np.ndarray, band: int | None = None) -> np.ndarray:
+    """Squared warping costs of a series and each row of bs, all of one length; the cells of a diagonal are one operation for all rows."""
+    n, m = len(a), bs.shape[1]
+    band = max(band if band is not None else max(n, m), abs(n - m))
+    one = np.full((len(bs), n + 1), np.inf)
+    two = one.copy()
+    two[:, 0] = 0.0
+    for s in range(2, n + m + 1):
+        lo, hi = max(1, s - m, (s - band + 1) // 2), min(n, s - 1, (s + band) // 2)
+        now = np.full_like(one, np.inf)
+        if lo <= hi:
+            i = np.arange(lo, hi + 1)
+            cost = (a[i - 1] - bs[:, s - i - 1]) ** 2
+            now[:, lo : hi + 1] = cost + np.minimum(np.minimum(one[:, lo - 1 : hi], one[:, lo : hi + 1]), two[:, lo - 1 : hi])
+        one, two = now, one
+    return one[:, n]
+
+
 def envelope(v: Column, band: int) -> tuple[Column, Column]:
     """Least and greatest value within band places."""
     near = lambda f: F.transform(v, lambda x, i: f(F.slice(v, F.greatest(i - band, F.lit(0)) + 1, F.least(i + band, F.size(v) - 1) - F.greatest(i - band, F.lit(0)) + 1)))
@@ -102,6 +125,10 @@ def lower_bound(z: Column, low: Column, high: Column) -> Column:
     return fold(out)
 
 
+#: Costs are compared after rounding to 6 places, so a bound that is larger by less may still tie.
+ROUNDED = 1e-6
+
+
 def nn_dtw(train: DataFrame, test: DataFrame, band: int | None = None, prefilter: bool = True) -> DataFrame:
     """One nearest neighbour under warping; candidates in the order of their lower bound, until it passes the best cost."""
 
@@ -113,10 +140,20 @@ def nn_dtw(train: DataFrame, test: DataFrame, band: int | None = None, prefilter
             high = np.array([z[max(0, i - band) : i + band + 1].max() for i in range(n)])
             low = np.array([z[max(0, i - band) : i + band + 1].min() for i in range(n)])
             bounds = np.array([(np.clip(y - high, 0, None) ** 2 + np.clip(low - y, 0, None) ** 2).sum() for y in ys])
-        for k in np.argsort(bounds, kind="stable"):
-            if bounds[k] > best:
+        order = np.argsort(bounds, kind="stable")
+        if isinstance(ys, np.ndarray):
+            for at in range(0, len(order), TOGETHER):
+                some = order[at : at + TOGETHER]
+                some = some[bounds[some] <= best + ROUNDED]
+                if not len(some):
+                    break
+                out[some] = np.round(dtw_many(z, ys[some], band), 6)
+                best = min(best, out[some].min())
+            return out
+        for k in order:
+            if bounds[k] > best + ROUNDED:
                 break
-            out[k] = round(dtw(z, ys[k], band, best), 6)
+            out[k] = round(dtw(z, ys[k], band, best + ROUNDED), 6)
             best = min(best, out[k])
         return out
 

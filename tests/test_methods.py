@@ -171,6 +171,14 @@ def test_dtw():
         assert B.dtw(a, b, 9) <= B.dtw(a, b, 2) <= B.dtw(a, b, 0) + 1e-12
 
 
+def test_dtw_of_many_is_that_of_each():
+    rng = np.random.default_rng(2)
+    for n, m in ((9, 9), (7, 11), (1, 4), (5, 1)):
+        a, bs = rng.normal(size=n), rng.normal(size=(6, m))
+        for band in (None, 0, 2):
+            assert list(B.dtw_many(a, bs, band)) == pytest.approx([B.dtw(a, b, band) for b in bs])
+
+
 def test_empty_and_short_series(spark):
     df = spark.createDataFrame([(1, "a", "train", [1.0]), (2, "b", "train", [1.0, 5.0])], "series_id long, cls string, split string, values array<double>")
     assert L.SeriesClassifier(settings=Settings(max_iter=2)).fit(df).predict(df).count() == 2
