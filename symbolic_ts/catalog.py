@@ -734,8 +734,7 @@ def _experiments():
     _workload("w_explained", W.explained)
     _workload("w_windows", lambda spark, d: W._all(spark, {"plant_XY": S.plant(spark, d)}, {k: W.learner(*v) for k, v in W.WITH_WINDOW.items()}).drop("seconds"))
     _workload("w_representations", lambda spark, d: W._all(spark, {"plant_XY": S.plant(spark, d)}, {k: W.learner(*v) for k, v in W.WITHOUT_WINDOW.items()}).drop("seconds"))
-    _workload("w_state_of_the_art", lambda spark, d: W.state_of_the_art(spark, d).drop("seconds"))
-    _workload("w_scaling", lambda spark, d: W.scaling(spark, (60, 120), (64, 128)))
+    _workload("w_scaling", lambda spark, d: W.scaling(spark, (60, 120), (64, 128), ("fuzzy", "prototypes")))
     _workload("w_fixed_or_tuned", W.fixed_or_tuned)
     _workload("w_length_cap", lambda spark, d: W.length_cap(spark, d).drop("seconds"))
     _workload("w_offsets", lambda spark, d: W.offsets(spark, d).drop("seconds"))
