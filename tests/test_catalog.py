@@ -3,7 +3,9 @@
 import os
 
 import duckdb
+import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from symbolic_ts import catalog
 
@@ -48,3 +50,16 @@ def test_functions_of_sql_text_take_null_and_empty_series(spark):
     assert sorted((r["id"], r["pos_first"], r["pos_last"], r["level"]) for r in rows) == [(1, 0, 1, 1.5), (1, 1, 2, 2.5), (4, 0, 0, 5.0)]
     rows = spark.sql("SELECT id, r.* FROM odd_series, LATERAL locate_runs(t, array('a', 'bc', 'a')) r").collect()
     assert sorted((r["id"], r["run"], r["pos"]) for r in rows) == [(1, "a", 0), (1, "a", 3), (1, "bc", 1), (4, "a", 0)]
+
+
+ODD = [-3e-7, 3e-7, -0.0, 0.0, 0.5, -0.0000005, 0.0000005, 1.0000005, -2.5000005, 0.1234565, 1.005e-6, 1e300, -1e16, float("inf"), float("-inf"), 4503599627.370496]
+
+
+def test_rounding_is_that_of_duckdb(spark):
+    from symbolic_ts.functions.discretize import rounded
+
+    rng = np.random.default_rng(3)
+    values = ODD + [float(x) for x in rng.normal(0, 1, 2000)] + [float(k) / 2e6 for k in range(-999, 1000, 2)]
+    got = spark.createDataFrame([(values,)], "v array<double>").select(catalog.r6(F.col("v")), rounded(F.lit(None).cast("double"), 6)).first()
+    want = duckdb.execute("SELECT list_transform($1::DOUBLE[], lambda x: round(x, 6))", [values]).fetchone()[0]
+    assert list(map(str, got[0])) == list(map(str, want)) and got[1] is None
