@@ -63,3 +63,22 @@ def test_rounding_is_that_of_duckdb(spark):
     got = spark.createDataFrame([(values,)], "v array<double>").select(catalog.r6(F.col("v")), rounded(F.lit(None).cast("double"), 6)).first()
     want = duckdb.execute("SELECT list_transform($1::DOUBLE[], lambda x: round(x, 6))", [values]).fetchone()[0]
     assert list(map(str, got[0])) == list(map(str, want)) and got[1] is None
+
+
+def _twin(spark, tmp_path, name, **tables):
+    """Whether a query gives the very rows of its twin, signs of zeros included, on tables made here."""
+    con = duckdb.connect()
+    for table, rows in tables.items():
+        con.execute(f"COPY ({rows}) TO '{tmp_path}/{table}.parquet' (FORMAT parquet)")
+        con.execute(f"CREATE VIEW {table} AS SELECT * FROM '{tmp_path}/{table}.parquet'")
+    df = catalog.queries()[name](spark, str(tmp_path))
+    cols = sorted(df.columns)
+    rel = con.sql(catalog.oracle_sql()[name])
+    at = [rel.columns.index(c) for c in cols]
+    return sorted(str([r[c] for c in cols]) for r in df.collect()), sorted(str([r[i] for i in at]) for r in rel.fetchall())
+
+
+@pytest.mark.parametrize("name", ["q_roundtrip_tsv", "q_roundtrip_json", "q_roundtrip_orc", "q_roundtrip_parquet"])
+def test_files_of_numbers_below_the_last_place_keep_their_sign(spark, tmp_path, name):
+    got, want = _twin(spark, tmp_path, name, embeddings="SELECT i::BIGINT AS vec_id, [-0.0000003, 0.5 + i, 0.0000003]::FLOAT[] AS embedding, (i % 2)::INTEGER AS label FROM range(4) t(i)")
+    assert got == want and "-0.0" in got[0]
