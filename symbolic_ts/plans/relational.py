@@ -111,7 +111,8 @@ def _(s, d):
 
 @query("q_range_frame", "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY epoch(ts)::BIGINT RANGE BETWEEN 86400 PRECEDING AND CURRENT ROW) AS n FROM events")
 def _(s, d):
-    e = table(s, d, "events").withColumn("sec", F.unix_seconds(F.date_trunc("second", F.col("ts").cast("timestamp"))))
+    # DuckDB rounds the cast of seconds to whole numbers, halves to the even one.
+    e = table(s, d, "events").withColumn("sec", F.rint(F.unix_micros(F.col("ts").cast("timestamp")) / 1e6).cast("long"))
     return e.select("event_id", F.count("*").over(Window.partitionBy("user_id").orderBy("sec").rangeBetween(-86400, 0)).alias("n"))
 
 

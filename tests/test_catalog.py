@@ -82,3 +82,10 @@ def _twin(spark, tmp_path, name, **tables):
 def test_files_of_numbers_below_the_last_place_keep_their_sign(spark, tmp_path, name):
     got, want = _twin(spark, tmp_path, name, embeddings="SELECT i::BIGINT AS vec_id, [-0.0000003, 0.5 + i, 0.0000003]::FLOAT[] AS embedding, (i % 2)::INTEGER AS label FROM range(4) t(i)")
     assert got == want and "-0.0" in got[0]
+
+
+def test_range_frame_counts_by_rounded_seconds(spark, tmp_path):
+    times = ["00:00:00.4", "00:00:00.5", "00:00:01.5", "00:00:02.5", "00:00:02.6"]
+    rows = " UNION ALL ".join(f"SELECT {10 * k + i}::BIGINT AS event_id, 1::BIGINT AS user_id, TIMESTAMP '2024-01-0{k + 1} {t}' AS ts" for k in range(2) for i, t in enumerate(times))
+    got, want = _twin(spark, tmp_path, "q_range_frame", events=rows)
+    assert got == want
