@@ -89,3 +89,11 @@ def test_range_frame_counts_by_rounded_seconds(spark, tmp_path):
     rows = " UNION ALL ".join(f"SELECT {10 * k + i}::BIGINT AS event_id, 1::BIGINT AS user_id, TIMESTAMP '2024-01-0{k + 1} {t}' AS ts" for k in range(2) for i, t in enumerate(times))
     got, want = _twin(spark, tmp_path, "q_range_frame", events=rows)
     assert got == want
+
+
+@pytest.mark.parametrize("name", ["q_penalty", "q_symbol_distance"])
+def test_twins_that_read_a_table(spark, con, name):
+    df = catalog.queries()[name](spark, D)
+    assert df.inputFiles()
+    rel = con.sql(catalog.oracle_sql()[name])
+    assert sorted(map(tuple, df.select(*rel.columns).collect())) == sorted(rel.fetchall())
