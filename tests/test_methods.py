@@ -153,7 +153,7 @@ def test_theta_zero_is_exact_and_saved_models_score_the_same(spark, tmp_path):
 
 
 def test_signal_and_order_of_words(spark):
-    got = {r["method"]: r["error"] for r in W.shared_words(spark).collect()}
+    got = {r["method"]: r["error"] for r in W.shared_words(spark, "/root/testdata/sf0.01").collect()}
     assert got["words"] == 0 and got["prototypes"] > 0.2
 
 
