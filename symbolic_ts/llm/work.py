@@ -57,11 +57,21 @@ def discard(*settled: DataFrame) -> None:
 
 
 def release(spark: SparkSession) -> None:
-    """Have Spark delete the shuffle files of steps that nothing refers to any more."""
+    """Have Spark delete the shuffle files of steps that nothing refers to any more, and all JVMs give free memory back to the system."""
     spark.range(1).collect()  # the scheduler holds on to its last job
     gc.collect()
     trim()
     spark.sparkContext._jvm.System.gc()
+    if not spark.sparkContext._jsc.sc().isLocal():
+        shrink(spark)
+
+
+def shrink(spark: SparkSession) -> None:
+    """Ask the JVM of each executor for a full collection, by a task for each core.
+
+    Else a heap stays as large as its busiest step made it, beside the Python workers of later steps."""
+    cores = spark.sparkContext.defaultParallelism
+    spark.range(0, cores, 1, cores).select(F.reflect(F.lit("java.lang.System"), F.lit("gc"))).collect()
 
 
 @contextmanager

@@ -8,6 +8,7 @@ from pathlib import Path
 
 import duckdb
 import pytest
+from pyspark.errors import AnalysisException
 from pyspark.sql import functions as F
 
 sys.path.insert(0, str(Path(__file__).resolve().parents[2]))
@@ -472,3 +473,26 @@ def test_tool_calls_of_empty_tables(spark):
     results = spark.createDataFrame([(1, 2, "a", "ok")], "conv_id long, turn long, call_id string, content string")
     assert tool_calls.link(calls.limit(0), results, tool_calls.SCHEMAS).count() == 0
     assert [r["status"] for r in tool_calls.link(calls, results.limit(0), tool_calls.SCHEMAS).collect()] == ["orphan"]
+
+
+def test_executors_give_memory_back(spark):
+    from symbolic_ts.llm.work import shrink
+
+    heap, gateway = spark.sparkContext._jvm.java.lang.Runtime.getRuntime(), spark.sparkContext._gateway
+    arrays = [gateway.new_array(spark.sparkContext._jvm.long, 4_000_000) for _ in range(8)]
+    for x in arrays:
+        gateway.detach(x)
+    before = heap.totalMemory()
+    shrink(spark)
+    assert heap.totalMemory() < before
+
+
+def test_every_stage_begins_without_the_memory_of_others(spark, monkeypatch):
+    import corpus_pipeline as c
+
+    begun = []
+    monkeypatch.setattr(c, "release", begun.append)
+    for _, run_stage in c.STAGES:
+        with pytest.raises((AnalysisException, AttributeError)):
+            run_stage(spark, None, "")
+    assert begun == [spark] * len(c.STAGES)
