@@ -250,6 +250,29 @@ def test_nearest_neighbours_over_tiles_and_blocks(spark, monkeypatch, band, pref
     assert all(euclid[i] == pytest.approx(min(((z[i] - z[j]) ** 2).sum() for j, _, _ in rows if j % 3), abs=2e-6) for i in want)
 
 
+def test_a_search_shuffles_every_series_once(spark, monkeypatch):
+    """However many tasks a series meets, no copies of it are made for them; found by products of matrices, distances are those of SQL."""
+    monkeypatch.setattr(B, "BLOCK", 4)
+    monkeypatch.setattr(B, "ROWS", 3)
+    monkeypatch.setattr(B, "PAIRS", 2)
+    rows, train, test = _labelled(spark)
+    twins = train.unionByName(train.selectExpr("series_id + 100 as series_id", "'b' as cls", "values"))
+    found = B.nn_euclidean(twins, test)
+    plan = found._jdf.queryExecution().executedPlan().toString()
+    assert "Generate" not in plan and "CartesianProduct" in plan
+    both = test.select("series_id", D.znorm(F.col("values")).alias("z")).crossJoin(twins.select(F.col("series_id").alias("near"), F.col("cls").alias("c"), D.znorm(F.col("values")).alias("y")))
+    want = both.groupBy("series_id").agg(F.min(F.struct(D.rounded(B.euclidean(F.col("z"), F.col("y")), 6).alias("d"), "near", "c")).alias("m"))
+    assert {r["series_id"]: (r["predicted"], r["distance"]) for r in found.collect()} == {r["series_id"]: (r["m"]["c"], r["m"]["d"]) for r in want.collect()}
+
+
+def test_many_warped_at_once(spark):
+    rng = np.random.default_rng(8)
+    for n, m, band in ((9, 9, None), (9, 9, 0), (9, 9, 2), (6, 9, 1), (9, 5, None), (1, 4, None), (4, 1, 0)):
+        a, bs = rng.normal(size=n), rng.normal(size=(5, m))
+        wide = max(band if band is not None else 9, abs(n - m))
+        assert list(B.dtw_many(a, bs, band)) == pytest.approx([_plain_dtw(a, b, wide) for b in bs])
+
+
 def test_warped_centers_do_not_cost_more_than_means(spark):
     rows, train, _ = _labelled(spark, 30, 16)
     cost = lambda centers: sum(B.dtw(fast.znorm(np.array(v)), np.array(centers[c])) for i, c, v in rows if i % 3)
