@@ -335,6 +335,29 @@ def test_symbolic_shapelets_come_close_to_the_best_of_all(spark):
     assert 0 < max(gains) <= best + 1e-9
 
 
+def _plain_split(d, y):
+    order = np.argsort(d, kind="stable")
+    best, all_ = (0.0, np.inf), B._entropy(y)
+    for k in range(1, len(d)):
+        if d[order[k]] > d[order[k - 1]]:
+            gain = all_ - (k * B._entropy(y[order[:k]]) + (len(y) - k) * B._entropy(y[order[k:]])) / len(y)
+            if gain > best[0] + 1e-12:
+                best = (gain, float((d[order[k]] + d[order[k - 1]]) / 2))
+    return best
+
+
+def test_cuts_of_many_distances_take_no_square_of_their_number():
+    import time
+
+    rng = np.random.default_rng(6)
+    for n, places, classes in ((1, 5, 2), (2, 1, 2), (30, 6, 2), (80, 500, 3), (60, 9, 1)):
+        d, y = rng.integers(0, places, n) / 7, rng.choice(list("abc")[:classes], n)
+        assert B._split(d, y) == pytest.approx(_plain_split(d, y))
+    began = time.time()
+    B._split(rng.normal(size=100_000), rng.choice(["a", "b"], 100_000))
+    assert time.time() - began < 20
+
+
 def test_bound_is_tight_where_a_longer_run_has_the_rows_of_its_beginning():
     """Runs ab and abc are in the same rows, all of one class: the bound of ab is what abc attains, and no less would hold."""
     v, y = np.full(4, 2.0 * SCALE), np.array([1.0, 1.0, -1.0, -1.0])
