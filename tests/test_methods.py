@@ -346,6 +346,21 @@ def _plain_split(d, y):
     return best
 
 
+def test_buckets_are_counted_where_series_are_worded(spark):
+    _, train, _ = _labelled(spark, 30, 24)
+    masks, spec = [(0, 5, 9, 14), (2, 3, 7, 11)], D.Spec(length=8, w=16, a=4)
+    words = fast.symbols(train, "words", spec).select("series_id", "cls", F.explode("words").alias("x")).select("series_id", "cls", "x.word", F.col("x.pos_first").alias("at"))
+    want, first = {tuple(r) for r in B.mask_buckets(words, masks).collect()}, {}
+    for r in words.collect():
+        for i, m in enumerate(masks):
+            key = (i, "".join("_" if p in m else c for p, c in enumerate(r["word"])), r["cls"])
+            first[key] = min(first.get(key, (99, 0)), (r["series_id"], r["at"]))
+    got = B._counted(train, spec, masks)
+    # One shuffle, of counts.
+    assert got._jdf.queryExecution().executedPlan().toString().count("Exchange hashpartitioning") == 1
+    assert {(*r[:4], *r["w"]) for r in got.collect()} == {(*x, *first[x[:3]]) for x in want}
+
+
 def test_cuts_of_many_distances_take_no_square_of_their_number():
     import time
 
