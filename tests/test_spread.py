@@ -1,14 +1,18 @@
 """The search in chunks held against the search of one task: the same rounds, counts included."""
 
+import threading
+
 import numpy as np
 import pandas as pd
 import pytest
+from pyspark.sql import functions as F
 
 from symbolic_ts.functions import fast
 from symbolic_ts.functions.discretize import FIXED
 from symbolic_ts.operators import learner as L
-from symbolic_ts.operators import spread
-from symbolic_ts.operators.loss import Settings
+from symbolic_ts.operators import local, spread
+from symbolic_ts.operators.loss import SCALE, Settings
+from symbolic_ts.plans import experiments as W
 
 
 def _df(spark, seed, n, letters, length, classes="np", segments=2):
@@ -78,3 +82,34 @@ def test_texts_of_single_symbols_are_read_as_those_of_any():
             assert got is None
         else:
             assert got.tolist() == [c for seg in segs for c in [*map(ord, seg), -1]]
+
+
+@pytest.mark.parametrize("theta", [0, 1])
+def test_nodes_of_a_level_are_worked_out_at_once(theta):
+    rng = np.random.default_rng(8)
+    letters = list("abcd") if theta else [f"w{i:04d}" for i in range(3000)]
+    segs = [[[str(x) for x in rng.choice(letters, 8)] for _ in range(8)] for _ in range(40)]
+    y = np.where(np.arange(40) % 2, 1.0, -1.0)
+    s = Settings(C=0.1, theta=theta, max_len=3)
+    corpus = local.Corpus(segs, letters)
+    find = local.Searcher(corpus, s)
+    weight = np.full(40, SCALE)
+    for _ in range(2):
+        g, node, visited, _ = find.best(weight, y, {})
+    # One expansion a level, however many nodes it has, and none in the next round.
+    assert len(find.blocks) <= 1 + s.max_len and visited == len(find.parent) - 1
+    has = np.array([any(sum(abs(a - b) if theta else a != b for a, b in zip(seg[i : i + len(node.run)], node.run, strict=True)) <= theta for seg in row for i in range(len(seg) + 1 - len(node.run))) for row in [[[letters.index(x) for x in seg] for seg in row] for row in segs]])
+    assert node.series.tolist() == np.flatnonzero(has).tolist()
+    assert abs(g) == pytest.approx(abs(y[has].sum()) - s.C * s.alpha)
+
+
+def test_workloads_run_fits_side_by_side(spark):
+    meet = threading.Barrier(2, timeout=60)
+
+    def run(train, test):
+        meet.wait()
+        return test.select("series_id", "cls", F.col("cls").alias("predicted"))
+
+    series = spark.createDataFrame([(1, "a", "train"), (2, "b", "test")], "series_id long, cls string, split string")
+    rows = W._all(spark, {"one": series}, {"p": run, "q": run}, together=2).collect()
+    assert [(r["dataset"], r["method"], r["n_train"], r["n_test"], r["n_wrong"]) for r in rows] == [("one", "p", 1, 1, 0), ("one", "q", 1, 1, 0)]
