@@ -113,3 +113,23 @@ def test_workloads_run_fits_side_by_side(spark):
     series = spark.createDataFrame([(1, "a", "train"), (2, "b", "test")], "series_id long, cls string, split string")
     rows = W._all(spark, {"one": series}, {"p": run, "q": run}, together=2).collect()
     assert [(r["dataset"], r["method"], r["n_train"], r["n_test"], r["n_wrong"]) for r in rows] == [("one", "p", 1, 1, 0), ("one", "q", 1, 1, 0)]
+
+
+@pytest.mark.parametrize("cells", [1 << 24, 0])
+@pytest.mark.parametrize(("theta", "weight"), [(0, "indicator"), (1, "similarity"), (2, "indicator"), (2, "similarity_len")])
+def test_first_levels_are_bits_that_stay(spark, monkeypatch, theta, weight, cells):
+    monkeypatch.setattr(spread, "CHUNK", 60)
+    monkeypatch.setattr(spread, "DENSE", 16)
+    monkeypatch.setattr(spread, "CELLS", cells)
+    df, s = _df(spark, 7, 16, list("abcd"), 12), Settings(theta=theta, weight=weight, C=0.01, max_len=6)
+    find = spread.SpreadSearch(spread.compact(df), s)
+    rows = sorted(df.collect(), key=lambda r: r["series_id"])
+    near = local.Searcher(local.Corpus([r["segs"] for r in rows], list("abcd")), s)
+    y, rng, kept = np.where([r["cls"] == "p" for r in rows], 1.0, -1.0), np.random.default_rng(0), set()
+    for beta in ({}, {(0, 1): 0.5}, {(2,): -0.5}):
+        weights = rng.integers(1, 1 << 30, len(rows))
+        (g, a, *counts), (h, b, *same) = find.best(weights, y, beta), near.best(weights, y, beta)
+        assert (g, a.run, counts) == (h, b.run, same) and a.series.tolist() == b.series.tolist() and a.x.tolist() == b.x.tolist()
+        kept.add(id(find.bits))
+    assert len(kept) == 1 and find.kept >= 2
+    find.close()
